@@ -6,9 +6,10 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe
+from . import bpe, packing
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_mixture_packing": packing.op2_mixture_packing,
     "op6_bpe_transducer": bpe.op6_bpe_transducer,
 }
 
