@@ -6,12 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, packing, toxicity
+from . import bpe, packing, toxicity, vectors
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_mixture_packing": packing.op2_mixture_packing,
     "op4_toxicity_lexicon": toxicity.op4_toxicity_lexicon,
     "op6_bpe_transducer": bpe.op6_bpe_transducer,
+    "op9_segment_top_k": vectors.op9_segment_top_k,
+    "op10_projection_forest": vectors.op10_projection_forest,
 }
 
-ORACLE_SQL: dict[str, str] = {}
+ORACLE_SQL: dict[str, str] = {
+    "op9_segment_top_k": vectors.OP9_SQL,
+}
