@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, packing, toxicity, vectors
+from . import bpe, chat, packing, toxicity, vectors
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_mixture_packing": packing.op2_mixture_packing,
+    "op3_reply_trees": chat.op3_reply_trees,
     "op4_toxicity_lexicon": toxicity.op4_toxicity_lexicon,
     "op6_bpe_transducer": bpe.op6_bpe_transducer,
     "op9_segment_top_k": vectors.op9_segment_top_k,
