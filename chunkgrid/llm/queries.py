@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, licenses, packing, toxicity, vectors
+from . import bpe, chat, licenses, packing, substrings, toxicity, vectors
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_mixture_packing": packing.op2_mixture_packing,
     "op3_reply_trees": chat.op3_reply_trees,
     "op4_toxicity_lexicon": toxicity.op4_toxicity_lexicon,
     "op6_bpe_transducer": bpe.op6_bpe_transducer,
+    "op7_super_kmers": substrings.op7_super_kmers,
     "op8_license_join": licenses.op8_license_join,
     "op9_segment_top_k": vectors.op9_segment_top_k,
     "op10_projection_forest": vectors.op10_projection_forest,
