@@ -87,3 +87,26 @@ def clear_work(spark: SparkSession) -> None:
 
 def shuffle_partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def bitmap_of(df: DataFrame, column: str, bits: int) -> "np.ndarray":
+    """A bitmap of 2**bits bits with the bit of each value of a long column set, as unsigned 64-bit words.
+
+    At most 2**(bits - 6) rows reach the driver, whatever the data.
+    """
+    import numpy as np
+
+    low = f"({column} & {(1 << bits) - 1})"
+    words = df.groupBy(F.expr(f"cast(shiftright({low}, 6) as int)").alias("slot")).agg(F.expr(f"bit_or(shiftleft(1L, cast({low} & 63 as int)))").alias("bits"))
+    out = np.zeros(1 << (bits - 6), dtype=np.int64)
+    held = words.toArrow()
+    out[held["slot"].to_numpy()] = held["bits"].to_numpy()
+    return out.view(np.uint64)
+
+
+def in_bitmap(bitmap: "np.ndarray", values: "np.ndarray") -> "np.ndarray":
+    """Which of some unsigned 64-bit values have their bit set."""
+    import numpy as np
+
+    low = values & np.uint64(len(bitmap) * 64 - 1)
+    return (bitmap[low >> np.uint64(6)] >> (low & np.uint64(63))) & np.uint64(1) > 0

@@ -49,8 +49,8 @@ def piece_hashes(words: list[str], piece: int, level: int = 0) -> np.ndarray:
     """A hash of each run of piece words; levels give unrelated hashes."""
     h = np.fromiter(map(_hashes.__getitem__, words), dtype=np.uint64, count=len(words))
     n = len(words) - piece + 1
-    out = np.full(n, np.uint64(level + 1) * _MIX)
     with np.errstate(over="ignore"):
+        out = np.full(n, np.uint64(level + 1) * _MIX)
         for k in range(piece):
             out = (out ^ h[k : k + n]) * _ODD
             out ^= out >> np.uint64(29)
@@ -89,19 +89,14 @@ def _repeated_bitmap(keyed: DataFrame, window: int, piece: int) -> np.ndarray:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64), pa.int64())], ["v"])
 
     twice = keyed.select("text").mapInArrow(run, "v long").groupBy("v").agg(F.count("*").alias("n")).where("n > 1")
-    bit = F.col("v").bitwiseAND(F.lit((1 << BITS) - 1))
-    words = twice.groupBy(F.shiftright(bit, 6).cast("int").alias("slot")).agg(F.bit_or(F.expr(f"shiftleft(1L, cast((v & {(1 << BITS) - 1}) & 63 as int))")).alias("bits"))
-    out = np.zeros(1 << (BITS - 6), dtype=np.int64)
-    held = words.toArrow()  # 2**(BITS - 6) rows at most
-    out[held["slot"].to_numpy()] = held["bits"].to_numpy()
-    return out.view(np.uint64)
+    return common.bitmap_of(twice, "v", BITS)
 
 
 def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int) -> DataFrame:
     sent = keyed.sparkSession.sparkContext.broadcast(bitmap)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, mask = sent.value, np.uint64((1 << BITS) - 1)
+        bits = sent.value
         for batch in batches:
             for k in range(0, batch.num_rows, 256):
                 part = batch.slice(k, 256)
@@ -111,9 +106,8 @@ def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int) -> Da
                     if len(words) < window:
                         continue
                     starts, counts, values = super_kmers(words, window, piece)
-                    low = values & mask
-                    keep = (bits[low >> np.uint64(6)] >> (low & np.uint64(63))) & np.uint64(1)
-                    for a, n, v in zip(starts[keep > 0].tolist(), counts[keep > 0].tolist(), values[keep > 0].view(np.int64).tolist(), strict=True):
+                    keep = common.in_bitmap(bits, values)
+                    for a, n, v in zip(starts[keep].tolist(), counts[keep].tolist(), values[keep].view(np.int64).tolist(), strict=True):
                         rows.append((doc, key, a, v, " ".join(words[a : a + n + window - 1])))
                 if rows:
                     kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.string()]
