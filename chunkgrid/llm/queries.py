@@ -6,13 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, licenses, ngram_join, packing, substrings, toxicity, vectors
+from . import bpe, chat, licenses, ngram_join, packing, secrets, substrings, toxicity, vectors
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_jaccard": ngram_join.op1_ngram_jaccard,
     "op2_mixture_packing": packing.op2_mixture_packing,
     "op3_reply_trees": chat.op3_reply_trees,
     "op4_toxicity_lexicon": toxicity.op4_toxicity_lexicon,
+    "op5_secret_forest": secrets.op5_secret_forest,
     "op6_bpe_transducer": bpe.op6_bpe_transducer,
     "op7_super_kmers": substrings.op7_super_kmers,
     "op8_license_join": licenses.op8_license_join,
