@@ -16,6 +16,7 @@ from dataclasses import dataclass
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, LongType, StructField, StructType
 
 from . import common
 
@@ -152,21 +153,20 @@ def hits_of(rows: DataFrame, terms: dict[str, float]) -> DataFrame:
     return rows.select("doc_id", "toxic", "text").mapInArrow(run, "doc_id long, toxic int, hits array<string>, n_words long")
 
 
-def fit(labelled: DataFrame, sample_rows: int = 10_000, terms: dict[str, float] | None = None) -> Model:
-    """A model from rows with doc_id, text and toxic.
+def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 10_000, terms: dict[str, float] | None = None) -> Model:
+    """A model from docs (doc_id, text) and labels (doc_id, toxic); held-out rows are never read.
 
-    At most sample_rows rows with label 1 and as many with label 0 are used, by least crc32 of doc_id:
-    a stated bound, for only counts by term and two numbers are learned. Null labels are left out;
-    with no labels at all the weights known beforehand stand.
+    At most sample_rows labels 1 and as many labels 0 are used, by least crc32 of doc_id: a stated bound,
+    for only counts by term and two numbers are learned. So the labels sent to every executor are few,
+    and texts stay where they are. Null labels are left out; of a doc_id labelled twice the larger label
+    counts; with no labels at all the weights known beforehand stand.
     """
     terms = TERMS if terms is None else terms
-    known = hits_of(labelled.where("toxic is not null"), terms).withColumn("turn", F.crc32(F.col("doc_id").cast("string").cast("binary")))
-    rows = [
-        (r.hits, r.n_words, int(r.toxic == 1))
-        for which in ("toxic = 1", "toxic <> 1")
-        for r in known.where(which).orderBy("turn", "doc_id").limit(sample_rows).select("hits", "n_words", "toxic").collect()
-    ]
-    return fit_rows(rows, terms)
+    known = labels.where("toxic is not null and doc_id is not null").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
+    order = [F.crc32(F.col("doc_id").cast("string").cast("binary")), F.col("doc_id")]
+    picked = known.where("toxic = 1").orderBy(*order).limit(sample_rows).unionByName(known.where("toxic <> 1").orderBy(*order).limit(sample_rows))
+    rows = hits_of(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"), terms).select("hits", "n_words", "toxic").collect()
+    return fit_rows([(r.hits, r.n_words, int(r.toxic == 1)) for r in rows], terms)
 
 
 def fit_rows(rows: Iterable[tuple[list[str], int, int]], terms: dict[str, float]) -> Model:
@@ -209,26 +209,25 @@ def fit_rows(rows: Iterable[tuple[list[str], int, int]], terms: dict[str, float]
     return Model(model.terms, model.exceptions, bias, slope)
 
 
-def score(docs: DataFrame, model: Model) -> DataFrame:
-    """doc_id, n_words, n_hits, score (0 to 1) of every whole text; null and empty texts have no hits."""
+def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataFrame:
+    """doc_id, n_words, n_hits, score (0 to 1) of every whole text; null and empty texts have no hits.
+
+    keep: columns of docs to return, in place of doc_id; one that is called like a result is left out.
+    """
+    told = {"n_words": pa.int64(), "n_hits": pa.int64(), "score": pa.float64()}
+    kept = [c for c in (keep or ["doc_id"]) if c not in told]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         matcher, weights = Matcher(model), dict(model.terms)
         for batch in batches:
             found = [matcher.hits(t) for t in batch["text"].to_pylist()]
-            yield pa.RecordBatch.from_arrays(
-                [batch["doc_id"].cast(pa.int64()), pa.array([n for _, n in found], pa.int64()), pa.array([len(h) for h, _ in found], pa.int64()),
-                 pa.array([squash(model, sum(weights[t] for t in h), n) for h, n in found], pa.float64())],
-                ["doc_id", "n_words", "n_hits", "score"],
-            )
-
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_words long, n_hits long, score double")
-
+            results = [[n for _, n in found], [len(h) for h, _ in found], [squash(model, sum(weights[t] for t in h), n) for h, n in found]]
+            yield pa.RecordBatch.from_arrays([*[batch[c] for c in kept], *[pa.array(r, t) for r, t in zip(results, told.values(), strict=True)]], [*kept, *told])
 
-def training_rows(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, text, toxic of the labelled rows that aren't held out."""
-    known = labels.select("doc_id", "toxic").where("toxic is not null").where(~held_out())
-    return docs.select("doc_id", "text").join(known, "doc_id")
+    needed = docs.select(*dict.fromkeys([*kept, "text"]))
+    fields = [f for f in docs.select(*kept).schema.fields]
+    schema = StructType([*fields, StructField("n_words", LongType()), StructField("n_hits", LongType()), StructField("score", DoubleType())])
+    return needed.mapInArrow(run, schema)
 
 
 def held_out() -> F.Column:
@@ -238,7 +237,7 @@ def held_out() -> F.Column:
 def op4_toxicity_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every whole text of documents, by a model fitted on the labelled rows that aren't held out."""
     docs = common.table(spark, sf_dir, "documents")
-    model = fit(training_rows(docs, common.table(spark, sf_dir, "labels")))
+    model = fit(docs, common.table(spark, sf_dir, "labels"))
     return score(docs, model).select(
         "doc_id", F.coalesce(held_out(), F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "n_words", "n_hits",
     )
