@@ -10,6 +10,7 @@ that text without repeats stays where it is; where the bitmap is full more trave
 from __future__ import annotations
 
 import hashlib
+import struct
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,6 +18,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StringType, StructField, StructType
 
 from . import common
 
@@ -92,15 +94,33 @@ def _repeated_bitmap(keyed: DataFrame, window: int, piece: int) -> np.ndarray:
     return common.bitmap_of(twice, "v", BITS)
 
 
-def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int) -> DataFrame:
+STRINGS = "doc_id long, text_key long, start int, h1 long, h2 long, v long, packed string, copies long"
+
+
+def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int, held: int = 200_000) -> DataFrame:
+    """Two kinds of rows: each run's place with its string's hashes, and each different string of a task with
+    its copies there. A task forgets its strings when it has sent so many; a string may then come again.
+    """
     sent = keyed.sparkSession.sparkContext.broadcast(bitmap)
+    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64()]
+    names = [x.split()[0] for x in STRINGS.split(", ")]
+
+    def rows_of(columns: list[list]) -> pa.RecordBatch:
+        n = len(columns[3])
+        return pa.RecordBatch.from_arrays([pa.array(c, t) if c else pa.nulls(n, t) for c, t in zip(columns, kinds, strict=True)], names)
+
+    def known(strings: dict) -> Iterator[pa.RecordBatch]:
+        items = list(strings.items())
+        for k in range(0, len(items), 5000):
+            some = items[k : k + 5000]
+            yield rows_of([[], [], [], [h[0] for h, _ in some], [h[1] for h, _ in some], [x[0] for _, x in some], [x[1] for _, x in some], [x[2] for _, x in some]])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = sent.value
+        bits, strings = sent.value, {}
         for batch in batches:
             for k in range(0, batch.num_rows, 256):
                 part = batch.slice(k, 256)
-                rows: list[tuple] = []
+                out: list[list] = [[] for _ in names]
                 for doc, key, text in zip(part["doc_id"].to_pylist(), part["text_key"].to_pylist(), part["text"].to_pylist(), strict=True):
                     words = common.words_of(text)
                     if len(words) < window:
@@ -108,85 +128,137 @@ def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int) -> Da
                     starts, counts, values = super_kmers(words, window, piece)
                     keep = common.in_bitmap(bits, values)
                     for a, n, v in zip(starts[keep].tolist(), counts[keep].tolist(), values[keep].view(np.int64).tolist(), strict=True):
-                        rows.append((doc, key, a, v, " ".join(words[a : a + n + window - 1])))
-                if rows:
-                    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.string()]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], ["doc_id", "text_key", "start", "v", "packed"])
+                        packed = " ".join(words[a : a + n + window - 1])
+                        h = struct.unpack("<qq", xxhash.xxh3_128_digest(packed))
+                        for c, x in zip(out, (doc, key, a, *h), strict=False):
+                            c.append(x)
+                        if h in strings:
+                            strings[h][2] += 1
+                        else:
+                            strings[h] = [v, packed, 1]
+                if out[0]:
+                    yield rows_of(out)
+                if len(strings) > held:
+                    yield from known(strings)
+                    strings = {}
+        yield from known(strings)
+
+    return keyed.mapInArrow(run, STRINGS)
+
+
+BUCKETS = "bucket array<long>, h1 long, h2 long, packed string, copies long, shift int"
 
-    return keyed.mapInArrow(run, "doc_id long, text_key long, start int, v long, packed string")
 
+def _count_buckets(window: int):  # noqa: ANN202
+    """For rows in the order of their buckets: sorts windows, and marks those whose copies add up to more than one.
 
-def _count_bucket(window: int):  # noqa: ANN202
-    def run(group: pa.Table) -> pa.Table:
-        """Sort the bucket's windows; those whose copies add up to more than one are marked in their string."""
+    Equal windows are always in one bucket, so several buckets are sorted together. Rows of full buckets
+    come back as they are.
+    """
+
+    def marked(rows: pa.Table) -> pa.RecordBatch:
         windows: list[tuple[str, int, int]] = []
-        copies = group["copies"].to_pylist()
-        for r, packed in enumerate(group["packed"].to_pylist()):
+        copies = rows["copies"].to_pylist()
+        for r, packed in enumerate(rows["packed"].to_pylist()):
             words = packed.split(" ")
             windows.extend((" ".join(words[k : k + window]), r, k) for k in range(len(words) - window + 1))
         windows.sort()
-        masks = [0] * group.num_rows
+        masks = [0] * rows.num_rows
         at = 0
         while at < len(windows):
-            end, total = at, 0
-            while end < len(windows) and windows[end][0] == windows[at][0]:
+            end, total, text = at, 0, windows[at][0]
+            while end < len(windows) and windows[end][0] == text:
                 total += copies[windows[end][1]]
                 end += 1
             if total > 1:
                 for _, r, k in windows[at:end]:
                     masks[r] |= 1 << k
             at = end
-        shifts = group["shift"].to_pylist()
-        return pa.table({"string_key": group["string_key"], "mask": pa.array([m << s for m, s in zip(masks, shifts, strict=True)], pa.int64())})
+        found = [k for k, m in enumerate(masks) if m]
+        shifts, n = rows["shift"].to_pylist(), len(found)
+        told = rows.select(["h1", "h2"]).take(pa.array(found, pa.int64())).combine_chunks()
+        return pa.RecordBatch.from_arrays(
+            [pa.nulls(n, pa.list_(pa.int64())), _flat(told["h1"]), _flat(told["h2"]), pa.nulls(n, pa.string()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int32()), pa.array([masks[k] << shifts[k] for k in found], pa.int64())],
+            ["bucket", "h1", "h2", "packed", "copies", "shift", "mask"],
+        )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[pa.RecordBatch] = []
+        count = 0
+        for batch in batches:
+            full = batch["full"].to_numpy(zero_copy_only=False)
+            if full.any():
+                back = batch.filter(pa.array(full)).select(["bucket", "h1", "h2", "packed", "copies", "shift"])
+                yield pa.RecordBatch.from_arrays([*back.columns, pa.nulls(back.num_rows, pa.int64())], [*back.schema.names, "mask"])
+                batch = batch.filter(pa.array(~full))
+            held.append(batch)
+            count += batch.num_rows
+            if count < BUCKET:
+                continue
+            table = pa.Table.from_batches(held)
+            deals = table["deal"].to_numpy()
+            edges = np.flatnonzero(np.diff(deals)) + 1
+            done = 0
+            for cut in edges[np.r_[np.diff(edges // BUCKET) > 0, True]] if len(edges) else ():
+                yield marked(table.slice(done, cut - done))
+                done = int(cut)
+            rest = table.slice(done).combine_chunks()
+            held, count = rest.to_batches(), rest.num_rows
+        if count:
+            yield marked(pa.Table.from_batches(held))
 
     return run
 
 
+def _flat(column: pa.ChunkedArray) -> pa.Array:
+    return pa.concat_arrays(column.chunks) if column.num_chunks else pa.array([], column.type)
+
+
 def _split(rows: DataFrame, window: int, piece: int, level: int) -> DataFrame:
     """The strings of full buckets cut again, by another minimiser, into the buckets of both."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out: list[tuple] = []
-            for key, bucket, packed, copies, shift in zip(*(batch[c].to_pylist() for c in ("string_key", "bucket", "packed", "copies", "shift")), strict=True):
+            for bucket, h1, h2, packed, copies, shift in zip(*(batch[c].to_pylist() for c in ("bucket", "h1", "h2", "packed", "copies", "shift")), strict=True):
                 words = packed.split(" ")
                 starts, counts, values = super_kmers(words, window, piece, level, {bucket[-1] & (1 << 64) - 1})
                 for a, n, v in zip(starts.tolist(), counts.tolist(), values.view(np.int64).tolist(), strict=True):
-                    out.append((key, [*bucket, v], " ".join(words[a : a + n + window - 1]), copies, shift + a))
+                    out.append(([*bucket, v], h1, h2, " ".join(words[a : a + n + window - 1]), copies, shift + a))
             if out:
-                kinds = [pa.int64(), pa.list_(pa.int64()), pa.string(), pa.int64(), pa.int32()]
+                kinds = [pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int32()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], batch.schema.names)
 
-    return rows.mapInArrow(run, rows.schema)
+    return rows.mapInArrow(run, BUCKETS)
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, piece: int = PIECE) -> DataFrame:
     """doc_id, text_key, spans: (start, mask) of runs of windows; bit k of mask: the window at start + k is repeated."""
     keyed = _keyed(docs)
-    strings = common.materialise(_packed(keyed, _repeated_bitmap(keyed, window, piece), window, piece), "super-k-mers")
-    distinct = strings.groupBy("v", "packed").agg(F.count("*").alias("copies"))
-    # a number for each different string, by its place: written before it is used, so it stays the same
-    numbered = common.materialise(distinct.withColumn("string_key", F.monotonically_increasing_id()), "strings")
-    level_rows = numbered.select("string_key", F.array("v").alias("bucket"), "packed", "copies", F.lit(0).alias("shift"))
+    rows = common.materialise(_packed(keyed, _repeated_bitmap(keyed, window, piece), window, piece), "super-k-mers")
+    # dealt by minimiser once: the sums of a string's copies and the buckets' sizes need no other exchange
+    level_rows = (
+        rows.where("packed is not null").select("v", "h1", "h2", "packed", "copies").repartition("v").groupBy("v", "h1", "h2").agg(F.first("packed").alias("packed"), F.sum("copies").alias("copies"))
+        .select(F.array("v").alias("bucket"), "h1", "h2", "packed", "copies", F.lit(0).alias("shift"), F.col("v").alias("deal"))
+    )
     masks = []
     for level in range(1, LEVELS + 1):
-        sized = level_rows.withColumn("held", F.count("*").over(Window.partitionBy("bucket")))
-        last = level == LEVELS
-        small = sized if last else sized.where(F.col("held") <= BUCKET)
-        masks.append(small.groupBy("bucket").applyInArrow(_count_bucket(window), "string_key long, mask long").where("mask <> 0"))
-        if last:
-            break
-        full = common.materialise(sized.where(F.col("held") > BUCKET).drop("held"), f"full-{level}")
-        if full.isEmpty():
-            common.drop_table(full)
+        sized = level_rows.withColumn("held", F.count("*").over(Window.partitionBy("deal")))
+        full = F.col("held") > (BUCKET if level < LEVELS else (1 << 62))  # always of held: else its window is pruned, and the order with it
+        # the window leaves each partition in the order of its buckets
+        counted = sized.withColumn("full", full).drop("held").mapInArrow(_count_buckets(window), BUCKETS + ", mask long")
+        counted = common.materialise(counted, f"buckets-{level}")
+        masks.append(counted.where("mask is not null").select("h1", "h2", "mask"))
+        left = counted.where("mask is null").drop("mask")
+        if left.isEmpty():
             break
-        level_rows = _split(full, window, piece, level)
+        level_rows = _split(left, window, piece, level).withColumn("deal", F.xxhash64("bucket"))
     marked = masks[0]
     for m in masks[1:]:
         marked = marked.unionByName(m)
-    marked = marked.groupBy("string_key").agg(F.bit_or("mask").alias("mask"))
-    keys = numbered.join(marked, "string_key").select("v", "packed", "mask")
-    return strings.join(keys, ["v", "packed"]).groupBy("doc_id", "text_key").agg(F.collect_set(F.struct("start", "mask")).alias("spans"))
+    marked = marked.groupBy("h1", "h2").agg(F.bit_or("mask").alias("mask"))
+    places = rows.where("packed is null").select("doc_id", "text_key", "start", "h1", "h2")
+    return places.join(marked, ["h1", "h2"]).groupBy("doc_id", "text_key").agg(F.collect_set(F.struct("start", "mask")).alias("spans"))
 
 
 def _covered(n: int, spans: list[dict], window: int) -> np.ndarray:
@@ -204,24 +276,27 @@ def _covered(n: int, spans: list[dict], window: int) -> np.ndarray:
     return np.cumsum(edges[:n]) > 0
 
 
-def removed(docs: DataFrame, window: int = WINDOW, piece: int = PIECE, digest: bool = False) -> DataFrame:
+def removed(docs: DataFrame, window: int = WINDOW, piece: int = PIECE, digest: bool = False, keep: list[str] | None = None) -> DataFrame:
     """Without the words that repeated windows cover: doc_id, n_words, n_removed and kept (or kept_sha256).
 
     kept is the remaining words joined by one space. Windows are judged on the input, all documents and
     all places together, so every copy loses its words. Null and short texts lose none; repeated rows
-    are copies of each other; other columns are ignored.
+    are copies of each other; keep names columns of docs to return in place of doc_id.
     """
     spans = repeated_spans(docs, window, piece)
-    joined = docs.select("doc_id", F.xxhash64("text").alias("text_key"), "text").join(
-        spans.select(F.col("doc_id").alias("s_doc"), F.col("text_key").alias("s_key"), "spans"), (F.col("doc_id").eqNullSafe(F.col("s_doc"))) & (F.col("text_key") == F.col("s_key")), "left")
     last = "kept_sha256" if digest else "kept"
+    told = ["n_words", "n_removed", last]
+    kept = [c for c in (keep or ["doc_id"]) if c not in told]
+    rows = docs.select(*dict.fromkeys([*kept, "doc_id", "text"])).withColumn("_text_key", F.xxhash64("text"))
+    joined = rows.join(
+        spans.select(F.col("doc_id").alias("_s_doc"), F.col("text_key").alias("_s_key"), F.col("spans").alias("_spans")), F.col("doc_id").eqNullSafe(F.col("_s_doc")) & (F.col("_text_key") == F.col("_s_key")), "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for k in range(0, batch.num_rows, 256):
                 part = batch.slice(k, 256)
-                n_words, n_removed, kept = [], [], []
-                for text, where in zip(part["text"].to_pylist(), part["spans"].to_pylist(), strict=True):
+                n_words, n_removed, rests = [], [], []
+                for text, where in zip(part["text"].to_pylist(), part["_spans"].to_pylist(), strict=True):
                     words = common.words_of(text)
                     n_words.append(len(words))
                     if where:
@@ -229,10 +304,11 @@ def removed(docs: DataFrame, window: int = WINDOW, piece: int = PIECE, digest: b
                         words = [w for w, g in zip(words, gone.tolist(), strict=True) if not g]
                     n_removed.append(n_words[-1] - len(words))
                     rest = " ".join(words)
-                    kept.append(hashlib.sha256(rest.encode("utf-8")).hexdigest() if digest else rest)
-                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(kept, pa.string())], ["doc_id", "n_words", "n_removed", last])
+                    rests.append(hashlib.sha256(rest.encode("utf-8")).hexdigest() if digest else rest)
+                yield pa.RecordBatch.from_arrays([*[part[c] for c in kept], pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(rests, pa.string())], [*kept, *told])
 
-    return joined.select("doc_id", "text", "spans").mapInArrow(run, f"doc_id long, n_words long, n_removed long, {last} string")
+    schema = StructType([*docs.select(*kept).schema.fields, StructField("n_words", LongType()), StructField("n_removed", LongType()), StructField(last, StringType())])
+    return joined.select(*dict.fromkeys([*kept, "text", "_spans"])).mapInArrow(run, schema)
 
 
 def op7_super_kmers(spark: SparkSession, sf_dir: str) -> DataFrame:
