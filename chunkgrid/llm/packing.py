@@ -10,6 +10,7 @@ each lane starts with the deficits that the lanes before it leave.
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from array import array
 from collections import deque
@@ -22,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import common
-from .bpe import _rejoined, ship
+from .bpe import ship
 
 WINDOW = 2048
 #: Tokens that one turn of a source gives at most: shorter turns hold a window closer to the targets.
@@ -33,14 +34,19 @@ LANE = 1 << 21
 PIECES = "doc_id long, source string, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
+#: White space but for the space and the line end.
+_OTHER_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u180e\u2000-\u200b\u2028\u2029\u202f\u205f\u3000\ufeff]")
+
+
 class Tokens:
     """Text to id bytes (unsigned 16-bit where the vocabulary allows, else 32-bit).
 
-    The pattern of byte-level BPE always cuts before a space that a non-space follows; what a segment
-    gives is remembered, up to a fixed number of segments.
+    Where white space is only single spaces and line ends between words, the pattern of byte-level BPE
+    cuts before each space and around each line end; what a word gives is remembered, up to a fixed number
+    of words. Other texts go to the tokenizer whole.
     """
 
-    def __init__(self, path: str, end_id: int, remember: int = 300_000) -> None:
+    def __init__(self, path: str, end_id: int, remember: int = 600_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -48,32 +54,59 @@ class Tokens:
         self.tokenizer.encode_special_tokens = True
         self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
         self.end = array(self.code, [end_id]).tobytes()
+        self.line_end = self.tokenizer.encode("\n", add_special_tokens=False).ids
+        self.marks = {m: array(self.code, self.tokenizer.encode(m, add_special_tokens=False).ids).tobytes() for m in ",."}
         self.first: dict[str, bytes] = {}
         self.later: dict[str, bytes] = {}
         self.remember = remember
 
+    def _ids(self, lines: list[str]) -> Iterator[bytes]:
+        """The ids of texts without line ends, sent to the tokenizer as lines of one: a line end is a token of its own."""
+        if len(self.line_end) != 1:
+            for e in self.tokenizer.encode_batch_fast(lines, add_special_tokens=False):
+                yield array(self.code, e.ids).tobytes()
+            return
+        end = self.line_end[0]
+        for k in range(0, len(lines), 512):
+            some = lines[k : k + 512]
+            ids = self.tokenizer.encode_batch_fast(["\n".join(some)], add_special_tokens=False)[0].ids
+            ids.append(end)
+            done = 0
+            for _ in some:
+                to = ids.index(end, done)
+                yield array(self.code, ids[done:to]).tobytes()
+                done = to + 1
+
     def _learn(self, memo: dict[str, bytes], parts: set[str], before: str) -> None:
-        need = sorted(parts.difference(memo))
-        for k in range(0, len(need), 1024):
-            some = need[k : k + 1024]
-            for part, e in zip(some, self.tokenizer.encode_batch_fast([before + p for p in some], add_special_tokens=False), strict=True):
-                memo[part] = array(self.code, e.ids).tobytes()
+        """Letters and the comma or stop after them are apart for the pattern, so such words share what is known."""
+        need = parts.difference(memo)
+        if not need:
+            return
+        stems = {p: p[:-1] for p in need if p[-1:] in self.marks and p[:-1].isalpha()}
+        fresh = need.difference(stems).union(stems.values()).difference(memo)
+        fresh.discard("")
+        fresh = sorted(fresh)
+        memo.update(zip(fresh, self._ids([before + p for p in fresh]), strict=True))
+        for part, stem in stems.items():
+            memo[part] = memo[stem] + self.marks[part[-1]]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        if len(self.later) > self.remember:
-            self.later.clear()
-        if len(self.first) > self.remember:
-            self.first.clear()
-        cut = []
+        for memo in (self.first, self.later):
+            if len(memo) > self.remember:
+                memo.clear()
+        lines = []
         for text in texts:
-            parts = (text or "").split(" ")
-            if "" in parts or any(p[0].isspace() for p in parts[1:]):
-                parts = _rejoined(parts)
-            cut.append(parts)
-        self._learn(self.first, {p[0] for p in cut}, "")
-        self._learn(self.later, {x for p in cut for x in p[1:]}, " ")
-        first, later = self.first, self.later
-        return [first[p[0]] + b"".join(map(later.__getitem__, p[1:])) + self.end for p in cut]
+            text = text or ""
+            odd = "  " in text or "\n\n" in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n" or _OTHER_SPACE.search(text)
+            lines.append(text if odd else [line.split(" ") for line in text.split("\n")])
+        self._learn(self.first, {p[0] for t in lines if type(t) is list for p in t}, "")
+        self._learn(self.later, {x for t in lines if type(t) is list for p in t for x in p[1:]}, " ")
+        first, later, end = self.first, self.later, array(self.code, self.line_end).tobytes()
+        return [
+            end.join([first[p[0]] + b"".join(map(later.__getitem__, p[1:])) for p in t]) + self.end if type(t) is list
+            else array(self.code, self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() + self.end
+            for t in lines
+        ]
 
 
 _tokens: dict[tuple[str, int], Tokens] = {}
