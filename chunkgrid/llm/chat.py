@@ -62,9 +62,8 @@ def root_paths(messages: DataFrame, max_rounds: int = 40) -> DataFrame:
             break
         before = open_ends
         above = reach.select(F.col("tree").alias("a_tree"), F.col("msg").alias("a_msg"), F.col("up").alias("a_up"), F.col("path").alias("a_path"))
-        step = reach.join(above, (F.col("tree") == F.col("a_tree")) & (F.col("up") == F.col("a_msg")), "left").select(
-            "tree", "msg", F.col("a_up").alias("up"), F.when(F.col("up").isNull(), F.col("path")).otherwise(F.concat("a_path", "path")).alias("path"),
-        )
+        grown = reach.where("up is not null").join(above, (F.col("tree") == F.col("a_tree")) & (F.col("up") == F.col("a_msg")))
+        step = reach.where("up is null").unionByName(grown.select("tree", "msg", F.col("a_up").alias("up"), F.concat("a_path", "path").alias("path")))
         following = common.materialise(step, "paths")
         common.drop_table(reach)
         reach = following
