@@ -135,5 +135,5 @@ def rank_column(words: Column, pos: Column) -> Column:
     full = F.call_function("div", pos.cast("long"), F.lit(64).cast("long")).cast("int")
     rest = F.pmod(pos, F.lit(64)).cast("int")
     part = F.get(words, full)
-    low = F.when(rest > 0, F.bit_count(part.bitwiseAND(F.call_function("shiftleft", F.lit(1).cast("long"), rest) - F.lit(1).cast("long")))).otherwise(F.lit(0))
+    low = F.when(rest > 0, F.bit_count(part.bitwiseAND(F.bitwise_not(F.call_function("shiftleft", F.lit(-1).cast("long"), rest))))).otherwise(F.lit(0))
     return popcount_words(F.slice(words, 1, full)) + low
