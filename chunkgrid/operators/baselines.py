@@ -69,5 +69,5 @@ def tile_regrid(spark: SparkSession, sf_dir: str, g: int) -> DataFrame:
 def plain_sql(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     """A relational cell table, queried afresh from its files with whatever Catalyst pushes down."""
     spark.read.parquet(f"{sf_dir}/lineitem.parquet").createOrReplaceTempView("lineitem")
-    body = sql.replace("//", " div ").replace(" by,", " `by`,").replace("group by 1, 2, 3", "group by 1, 2, 3")
+    body = sql.replace("//", " div ").replace("year(l_shipdate) - 1995 as img", "cast(year(l_shipdate) - 1995 as bigint) as img")
     return spark.sql(body)

@@ -55,9 +55,16 @@ def blocks(m: DataFrame, size: int, key: str) -> DataFrame:
     return cells.groupBy("br", "bc").agg(F.collect_list("r").alias("r"), F.collect_list("c").alias("c"), F.collect_list("v").alias("v"))
 
 
+def _extremes(column: pa.ListArray) -> tuple[int, int]:
+    flat = column.flatten().to_numpy(zero_copy_only=False)
+    return (int(flat.min()), int(flat.max())) if len(flat) else (0, 0)
+
+
 def _product(left: pa.Table, right: pa.Table, size: int, integer: bool) -> pa.Table:
     """All block products of one contraction block; both sides' masks decide which terms are multiplied."""
-    kind = np.int64 if integer else np.float64
+    # doubles hold the sums exactly, and multiply faster, as long as the numbers are small
+    small = not integer or all(abs(v) < 1 << 21 for t in (left, right) for c in t["v"].chunks for v in _extremes(c))
+    kind = np.float64 if small else np.int64
     sums: dict[tuple[int, int], np.ndarray] = {}
 
     def dense(t: pa.Table, k: int) -> np.ndarray:
@@ -78,6 +85,8 @@ def _product(left: pa.Table, right: pa.Table, size: int, integer: bool) -> pa.Ta
                 whole[rows] += part
     out = [(br, bc, *np.nonzero(s), s[np.nonzero(s)]) for (br, bc), s in sums.items()]
     t = pa.int64() if integer else pa.float64()
+    if integer:
+        out = [(br, bc, r, c, np.rint(v).astype(np.int64) if small else v) for br, bc, r, c, v in out]
     return pa.table({
         "row": pa.array(np.concatenate([br * size + r for br, _, r, _, _ in out]) if out else [], pa.int64()),
         "col": pa.array(np.concatenate([bc * size + c for _, bc, _, c, _ in out]) if out else [], pa.int64()),

@@ -72,7 +72,11 @@ class ChunkedArray:
         return out
 
     def _rewritten(self) -> ChunkedArray:
-        whole = self.materialize(*self.attrs)
+        # written once an operator: all attributes are rewritten, and the next operator reads them
+        context = next(iter(self.attrs.values())).sparkSession
+        if not context.sparkContext.getCheckpointDir():
+            context.sparkContext.setCheckpointDir(context.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+        whole = self.materialize(*self.attrs).checkpoint()
         return ChunkedArray(self.spec, {a: whole.select(*self.spec.names, a) for a in self.attrs}, lazy_mask=False)
 
     def chunks_touched(self) -> list[tuple[int, int]]:

@@ -118,7 +118,7 @@ query("agg_distinct", "select l_returnflag, count(distinct l_partkey) as parts,
     lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_partkey").alias("parts"), F.count_distinct("l_suppkey").alias("supps"))
 )
 query("agg_pivot", "select l_linestatus, count(*) filter (l_returnflag = 'A') as A, count(*) filter (l_returnflag = 'N') as N, count(*) filter (l_returnflag = 'R') as R from lineitem group by 1")(
-    lambda s, d: table(s, d, "lineitem").groupBy("l_linestatus").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("*")).select("l_linestatus", *[F.coalesce(F.col(c), F.lit(0)).cast("long").alias(c) for c in "ANR"])
+    lambda s, d: table(s, d, "lineitem").groupBy("l_linestatus").pivot("l_returnflag", ["A", "N", "R"]).agg(F.count("l_partkey")).select("l_linestatus", *[F.coalesce(F.col(c), F.lit(0)).cast("long").alias(c) for c in "ANR"])
 )
 query("agg_having", "select l_partkey, count(*) as n from lineitem group by 1 having count(*) > 40")(lambda s, d: table(s, d, "lineitem").groupBy("l_partkey").agg(F.count("*").alias("n")).where("n > 40"))
 query("win_rank", "select event_id, row_number() over (partition by event_type order by value, event_id) as rn, ntile(4) over (partition by event_type order by value, event_id) as q from events")(
@@ -169,11 +169,11 @@ query("fn_json", "select event_id, cast(json_extract(props, '$.k') as integer) a
 query("win_tumbling", "select epoch(date_trunc('day', ts))::bigint as start, event_type, count(*) as n from events group by all")(
     lambda s, d: table(s, d, "events").groupBy(F.window(F.col("ts").cast("timestamp"), "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.unix_timestamp("w.start").alias("start"), "event_type", "n")
 )
-query("win_sliding", "select (epoch(ts)::bigint // 3600 - h) * 3600 as start, count(*) as n from events, (values (0), (1)) v(h) group by 1")(
+query("win_sliding", "select (cast(floor(epoch(ts)) as bigint) // 3600 - h) * 3600 as start, count(*) as n from events, (values (0), (1)) v(h) group by 1")(
     lambda s, d: table(s, d, "events").groupBy(F.window(F.col("ts").cast("timestamp"), "2 hours", "1 hour").alias("w")).agg(F.count("*").alias("n")).select(F.unix_timestamp("w.start").alias("start"), "n")
 )
-query("win_session", "select user_id, min(epoch_ms(ts)) as start, count(*) as n from (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as sid from (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as fresh from events)) group by user_id, sid")(
-    lambda s, d: table(s, d, "events").withColumn("t", F.col("ts").cast("timestamp")).groupBy("user_id", F.session_window("t", "6 hours").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.unix_millis("w.start").alias("start"), "n")
+query("win_session", "select user_id, cast(floor(epoch(min(ts))) as bigint) as start, count(*) as n from (select *, sum(fresh) over (partition by user_id order by ts rows unbounded preceding) as sid from (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 6 hour then 0 else 1 end as fresh from events)) group by user_id, sid")(
+    lambda s, d: table(s, d, "events").withColumn("t", F.col("ts").cast("timestamp")).groupBy("user_id", F.session_window("t", "6 hours").alias("w")).agg(F.count("*").alias("n")).select("user_id", F.unix_timestamp("w.start").alias("start"), "n")
 )
 
 
