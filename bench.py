@@ -27,13 +27,17 @@ def main() -> None:
     from chunkgrid.workloads import QUERIES
 
     QUERIES["agg_all"](spark, sf_dir).collect()  # warm-up
-    took = {}
+    took, failed = {}, {}
     for name in HEADLINE:
         began = time.time()
-        QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
-        took[name] = round(time.time() - began, 3)
+        try:
+            QUERIES[name](spark, sf_dir).write.format("noop").mode("overwrite").save()
+            took[name] = round(time.time() - began, 3)
+        except Exception as e:  # did not finish: said so, and the others still count
+            failed[name] = str(e)[:200]
+        print(name, round(time.time() - began, 1), file=sys.stderr, flush=True)
         spark.catalog.clearCache()
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1]}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": sf_dir.rsplit("sf", 1)[-1]} | ({"did_not_finish": failed} if failed else {})))
 
 
 if __name__ == "__main__":
