@@ -28,14 +28,16 @@ from pyspark.sql import functions as F
 from . import common
 from .components import components
 
-SKETCH = 512
+SKETCH = 256
 #: Sets up to this size can be light.
 LIGHT_MOST = 40
 #: n-grams in this many prefixes are frequent and come last in the order; of them so many are told apart at most.
 FREQUENT, FREQUENT_MOST = 128, 1 << 16
 #: Members of an inverted list that one group holds at most; longer lists are scanned by pairs of blocks.
 BLOCK = 2048
-NODE_BITS = 23
+NODE_BITS, GRAM_BITS = 23, 25
+#: n-grams of the sets that one task counts together, about.
+TOGETHER = 1 << 22
 
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -102,12 +104,25 @@ def shingles(text: str | None, words: int) -> np.ndarray:
     return np.unique(_mixed(out, _B))
 
 
-def _sketch(s: np.ndarray) -> bytes:
-    """Parity of the n-grams that fall on each of SKETCH bits."""
-    odd = np.bincount((s >> np.uint64(7)).astype(np.int64) & (SKETCH - 1), minlength=SKETCH) & 1
+def _sketch(s: np.ndarray, bits: int = SKETCH) -> bytes:
+    """Parity of the n-grams that fall on each of so many bits; halves of a longer one, xored, are the shorter one."""
+    odd = np.bincount((s >> np.uint64(7)).astype(np.int64) & (bits - 1), minlength=bits) & 1
     return np.packbits(odd.astype(np.uint8)).tobytes()
 
 
+def _wide(s: np.ndarray, rule: Rule) -> bytes:
+    """A sketch that sets of this size don't fill: at least four bits for each n-gram that linked sets may differ in."""
+    differ = 2 * (len(s) - rule.shared(len(s), len(s)))
+    return _sketch(s, max(SKETCH, 1 << max(0, 4 * differ - 1).bit_length()))
+
+
+def _least_difference(a: bytes, b: bytes) -> int:
+    x, y = (np.frombuffer(v, dtype=np.uint8) for v in sorted((a, b), key=len))
+    if len(x) < len(y):
+        y = np.bitwise_xor.reduce(y.reshape(-1, len(x)), axis=0)
+    return int(np.bitwise_count(x ^ y).sum())
+
+
 def _first(s: np.ndarray, count: int, frequent: np.ndarray | None) -> np.ndarray:
     """The first n-grams of a sorted set: by hash, frequent ones last."""
     if frequent is None or not len(frequent):
@@ -117,7 +132,7 @@ def _first(s: np.ndarray, count: int, frequent: np.ndarray | None) -> np.ndarray
     return rare[:count] if len(rare) >= count else np.concatenate([rare, s[common_ones][: count - len(rare)]])
 
 
-SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, prefix array<long>, small array<long>"
+SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, wide binary, prefix array<long>, small array<long>"
 
 
 def _lists(parts: list[np.ndarray]) -> pa.Array:
@@ -144,8 +159,8 @@ def sets_of(docs: DataFrame, rule: Rule) -> DataFrame:
                 none = np.zeros(0, dtype=np.uint64)
                 yield pa.RecordBatch.from_arrays(
                     [part["doc_id"].cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([a for a, _ in sigs], pa.int64()), pa.array([b for _, b in sigs], pa.int64()),
-                     pa.array([_sketch(s) for s in sets], pa.binary()), _lists([s[: rule.prefix(len(s))] if len(s) else none for s in sets]), _lists([s if len(s) <= LIGHT_MOST else none for s in sets])],
-                    ["doc_id", "n", "sig_a", "sig_b", "sketch", "prefix", "small"],
+                     pa.array([_sketch(s) for s in sets], pa.binary()), pa.array([_wide(s, rule) for s in sets], pa.binary()), _lists([s[: rule.prefix(len(s))] if len(s) else none for s in sets]), _lists([s if len(s) <= LIGHT_MOST else none for s in sets])],
+                    ["doc_id", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small"],
                 )
 
     return docs.select("doc_id", "text").mapInArrow(run, SETS)
@@ -224,7 +239,16 @@ def inverted_lists(entries: DataFrame, sketches: DataFrame) -> DataFrame:
 
     entries: gram, node, n, at (place in the prefix); sketches: s_node, sketch.
     """
-    sized = entries.withColumn("held", F.count("*").over(Window.partitionBy("gram"))).where("held > 1")
+    twice = entries.groupBy("gram").agg(F.count("*").alias("held")).where("held > 1")
+    sent = entries.sparkSession.sparkContext.broadcast(common.bitmap_of(twice, "gram", GRAM_BITS))
+
+    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            yield batch.filter(pa.array(common.in_bitmap(sent.value, batch["gram"].to_numpy().view(np.uint64))))
+
+    # most n-grams are in one document only: they aren't sent, but for those that fall on another's bit
+    some = entries.select("node", "n", "at", "gram").mapInArrow(shared, "node long, n long, at int, gram long")
+    sized = some.withColumn("held", F.count("*").over(Window.partitionBy("gram"))).where("held > 1")
     blocks = F.ceil(F.col("held") / BLOCK).cast("int")
     mine = F.pmod(F.xxhash64("node"), blocks).cast("int")
     paired = (
@@ -321,6 +345,23 @@ def _scan(lists: DataFrame, rule: Rule, connect: bool) -> DataFrame:
     return dealt.select("gram", "p", "q", "node", "n", "at", "side", "known", "sketch").mapInArrow(run, "a long, b long").distinct()
 
 
+def _sketched(pairs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
+    """Pairs that the wide sketches don't rule out; long sets fill the narrow ones of the lists."""
+    known = nodes.groupBy("node").agg(F.max(F.struct("n", "wide")).alias("k"), F.count("*").alias("sets"))
+    side = lambda x: known.select(F.col("node").alias(x), F.col("k.n").alias(f"n_{x}"), F.col("k.wide").alias(f"w_{x}"), F.col("sets").alias(f"s_{x}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for na, nb, wa, wb, sa, sb in zip(*(batch[c].to_pylist() for c in ("n_a", "n_b", "w_a", "w_b", "s_a", "s_b")), strict=True):
+                # a repeated doc_id that names two sets is left to the exact count
+                keep.append(sa + sb > 2 or _least_difference(wa, wb) <= na + nb - 2 * rule.shared(na, nb))
+            yield batch.filter(pa.array(keep, pa.bool_())).select(["a", "b"])
+
+    return both.select("a", "b", "n_a", "n_b", "w_a", "w_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
+
+
 def _whole_sets(docs: DataFrame, rule: Rule, wanted: DataFrame) -> DataFrame:
     """node, grams of the documents in wanted (node), found by a bitmap of fixed size; others may come along."""
     bitmap = common.bitmap_of(wanted.select(F.xxhash64("node").alias("h")), "h", NODE_BITS)
@@ -340,15 +381,43 @@ def _whole_sets(docs: DataFrame, rule: Rule, wanted: DataFrame) -> DataFrame:
 
 
 def _confirmed(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, rule: Rule) -> DataFrame:
-    """The pairs (a, b) that link, by the exact count of shared n-grams."""
-    wanted = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-    found = _whole_sets(docs, rule, wanted)
+    """The pairs (a, b) that link, by the exact count of shared n-grams.
+
+    Pairs that hang together are counted together, so that a set is sent once; what hangs together with
+    more than TOGETHER n-grams is dealt to pairs of parts of its nodes.
+    """
+    pairs = common.materialise(_sketched(pairs, nodes, rule), "pairs")
+    groups = components(pairs)
+    sized = groups.join(nodes.select(F.col("node").alias("z_node"), F.col("n").alias("z_n")), F.col("node") == F.col("z_node")).groupBy(F.col("component").alias("whole")).agg(F.ceil(F.sum("z_n") / TOGETHER).alias("parts"))
+    part = lambda c: F.pmod(F.xxhash64(c), F.col("parts"))
+    placed = (
+        pairs.join(groups, F.col("a") == F.col("node")).join(sized, F.col("component") == F.col("whole"))
+        .select("a", "b", "whole", F.least(part("a"), part("b")).alias("p"), F.greatest(part("a"), part("b")).alias("q"))
+    )
+    placed = common.materialise(placed, "placed")
+    where = placed.select(F.col("a").alias("node"), "whole", "p", "q").unionByName(placed.select(F.col("b").alias("node"), "whole", "p", "q")).distinct()
+    found = _whole_sets(docs, rule, groups.select("node"))
     # of a repeated doc_id only the row that stands for the node counts; a row and its repeat are alike
-    sure = found.join(wanted, F.col("w_doc") == F.col("node"), "left_semi").join(nodes, (F.col("w_doc") == F.col("node")) & (F.col("w_a") == F.col("sig_a")) & (F.col("w_b") == F.col("sig_b"))).select("node", "grams")
-    left = pairs.join(sure.select(F.col("node").alias("a"), F.col("grams").alias("grams_a")), "a")
-    both = left.join(sure.select(F.col("node").alias("b"), F.col("grams").alias("grams_b")), "b")
-    shared = F.size(F.array_intersect("grams_a", "grams_b"))
-    return both.where((rule.num + rule.den) * shared >= rule.num * (F.size("grams_a") + F.size("grams_b"))).select("a", "b").distinct()
+    sure = found.join(nodes.select("node", "sig_a", "sig_b"), (F.col("w_doc") == F.col("node")) & (F.col("w_a") == F.col("sig_a")) & (F.col("w_b") == F.col("sig_b"))).select("w_doc", "grams")
+    sent = sure.join(where, F.col("w_doc") == F.col("node")).select(F.col("whole").alias("s_whole"), F.col("p").alias("s_p"), F.col("q").alias("s_q"), "node", "grams")
+
+    def count(left: pa.Table, right: pa.Table) -> pa.Table:
+        sets = {}
+        for chunk in right["grams"].chunks:
+            flat, offsets = chunk.values.to_numpy().view(np.uint64), chunk.offsets.to_numpy()
+            for k in range(len(chunk)):
+                sets[len(sets)] = flat[offsets[k] : offsets[k + 1]]
+        by_node = dict(zip(right["node"].to_pylist(), sets.values(), strict=True))
+        out = []
+        for x, y in zip(left["a"].to_pylist(), left["b"].to_pylist(), strict=True):
+            if x in by_node and y in by_node:
+                a, b = by_node[x], by_node[y]
+                shared = len(np.intersect1d(a, b, assume_unique=True))
+                if (rule.num + rule.den) * shared >= rule.num * (len(a) + len(b)):
+                    out.append((x, y))
+        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
+
+    return placed.groupBy("whole", "p", "q").cogroup(sent.groupBy("s_whole", "s_p", "s_q")).applyInArrow(count, "a long, b long")
 
 
 def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa: B008
@@ -361,7 +430,7 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     named = sets.where("n > 0 and doc_id is not null").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("node"))
     named = common.materialise(named, "nodes")
     keys = named.select(F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), F.col("node"))
-    nodes = sets.join(keys, (F.col("sig_a") == F.col("k_a")) & (F.col("sig_b") == F.col("k_b")) & (F.col("doc_id") == F.col("node"))).dropDuplicates(["node", "sig_a", "sig_b"]).select("node", "n", "sig_a", "sig_b", "sketch", "prefix", "small")
+    nodes = sets.join(keys, (F.col("sig_a") == F.col("k_a")) & (F.col("sig_b") == F.col("k_b")) & (F.col("doc_id") == F.col("node"))).dropDuplicates(["node", "sig_a", "sig_b"]).select("node", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small")
     nodes = common.materialise(nodes, "nodes")
     grams = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
     stats = grams.agg(F.sum("held"), F.sum(F.col("held") * F.col("held"))).first()
