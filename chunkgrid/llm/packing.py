@@ -46,7 +46,7 @@ class Tokens:
     of words. Other texts go to the tokenizer whole.
     """
 
-    def __init__(self, path: str, end_id: int, remember: int = 600_000) -> None:
+    def __init__(self, path: str, end_id: int, remember: int = 1_200_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -123,8 +123,8 @@ def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int = 1) -> DataFrame
         tokens, row = _tokens[key], TaskContext.get().partitionId() << 36
         size = array(tokens.code).itemsize
         for batch in batches:
-            for k in range(0, batch.num_rows, 128):
-                part = batch.slice(k, 128)
+            for k in range(0, batch.num_rows, 512):
+                part = batch.slice(k, 512)
                 ids = tokens.encode(part["text"].to_pylist())
                 yield pa.RecordBatch.from_arrays(
                     [part["doc_id"].cast(pa.int64()), part["source"].cast(pa.string()), pa.array(range(row, row + len(ids)), pa.int64()),
