@@ -26,6 +26,7 @@ def dense(spark: SparkSession, sf_dir: str, q: str, ranged: bool) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            out: list[tuple[np.ndarray, ...]] = []
             for row in ingest.chunk_rows(batch):
                 grids = {}
                 for b in BANDS:
@@ -42,7 +43,9 @@ def dense(spark: SparkSession, sf_dir: str, q: str, ranged: bool) -> DataFrame:
                         keep &= grids["u"] >= 30
                     elif q == "q4_select":
                         keep &= (grids["r"] >= 5) & (grids["g"] > 5000000)
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(int(keep.sum()), cid // (kx * ky)), pa.int64()), pa.array(y[keep], pa.int64()), pa.array(x[keep], pa.int64()), pa.array(grids["g"][keep].astype(np.int64))], ["img", "y", "x", "g"])
+                out.append((np.full(int(keep.sum()), cid // (kx * ky)), y[keep], x[keep], grids["g"][keep].astype(np.int64)))
+            if out:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c), pa.int64()) for c in zip(*out, strict=True)], ["img", "y", "x", "g"])
 
     left = cells.mapInArrow(run, "img long, y long, x long, g long")
     mean = [(F.sum("g").cast("double") / F.count("*")).alias("avg_g"), F.count("*").alias("n")]
