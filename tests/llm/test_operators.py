@@ -77,6 +77,20 @@ def test_components(spark):
     assert got == {i: 0 for i in range(21)} | {40: 40, 50: 40, 60: 40}
 
 
+@pytest.mark.parametrize("nodes", [500, 5000])
+def test_components_of_a_shuffled_chain(spark, nodes):
+    ids = [int(i) for i in np.random.default_rng(nodes).permutation(nodes)]
+    pairs = list(zip(ids, ids[1:], strict=False)) + [(nodes + i, nodes + i + 1) for i in range(100)] + [(2 * nodes + 1, 2 * nodes)]
+    got = {r.node: r.component for r in components.components(spark.createDataFrame(pairs, "a long, b long")).collect()}
+    assert got == dict.fromkeys(range(nodes), 0) | dict.fromkeys(range(nodes, nodes + 101), nodes) | {2 * nodes: 2 * nodes, 2 * nodes + 1: 2 * nodes}
+
+
+def test_components_raises_before_it_has_converged(spark):
+    pairs = [(i, i + 1) for i in range(500)]
+    with pytest.raises(RuntimeError):
+        components.components(spark.createDataFrame(pairs, "a long, b long"), max_rounds=1).collect()
+
+
 @pytest.mark.parametrize("bucket", [1, 2000])
 def test_substrings(docs, bucket, monkeypatch):
     monkeypatch.setattr(substrings, "BUCKET", bucket)
