@@ -2,7 +2,8 @@
 
 Folding maps homoglyphs and full-width letters to plain ones and, inside words that hold a letter,
 digits and signs to the letters that they stand for. Terms match at word bounds; what an exception phrase
-covers doesn't count. Term weights and the two parameters of the score are fitted on labelled rows.
+covers doesn't count. Terms of any language, whole words and beginnings of words, are learned from labelled
+rows beside a fixed list; term weights and the two parameters of the score are fitted on the same rows.
 """
 
 from __future__ import annotations
@@ -10,6 +11,7 @@ from __future__ import annotations
 import math
 import re
 import unicodedata
+from collections import Counter
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
 
@@ -41,6 +43,11 @@ HOMOGLYPHS = {
 SUBSTITUTES = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "l", "+": "t"}
 ZERO_WIDTH = "​‌‍⁠﻿­"
 
+#: A learned term is in this many labelled texts or more and has this smoothed log-odds or more; a beginning of
+#: a word, written with a star, has this many letters or more.
+SUPPORT, LEAST_ODDS, LEAST_PREFIX = 5, 2.5, 5
+HELD_ENTRIES = 500_000  #: counts that a task holds before it hands them on
+
 _LEET = str.maketrans(SUBSTITUTES)
 _LEET_L = str.maketrans(SUBSTITUTES | {"1": "l", "!": "l"})
 _LEET_WORD = re.compile(r"(?=[^\s]*[a-z])(?=[^\s]*[0-9@$!|+])[a-z0-9@$!|+]+")
@@ -80,7 +87,10 @@ def _spell_out(found: re.Match) -> str:
 
 @dataclass(frozen=True)
 class Model:
-    """terms: weights; the score is the logistic of bias + slope * log1p(scale * weighted hits / sqrt(words))."""
+    """terms: weights; the score is the logistic of bias + slope * log1p(scale * weighted hits / sqrt(words)).
+
+    A term that ends in a star is the beginning of a word.
+    """
 
     terms: tuple[tuple[str, float], ...]
     exceptions: tuple[str, ...] = EXCEPTIONS
@@ -92,9 +102,10 @@ class Model:
 
         machine = ahocorasick.Automaton()
         for phrase in self.exceptions:
-            machine.add_word(f" {phrase} ", (len(phrase), None))
-        for term, weight in self.terms:
-            machine.add_word(f" {term} ", (len(term), weight))
+            machine.add_word(f" {phrase} ", (len(phrase), 0, None))
+        for term, _ in self.terms:
+            bare = term.removesuffix("*")
+            machine.add_word(f" {bare} " if bare == term else f" {bare}", (len(bare), int(bare != term), term))
         machine.make_automaton()
         return machine
 
@@ -102,7 +113,6 @@ class Model:
 class Matcher:
     def __init__(self, model: Model) -> None:
         self.model, self.machine = model, model.automaton()
-        self.names = {(len(t), w): t for t, w in model.terms}
 
     def prepared(self, text: str) -> str:
         plain = fold(text)
@@ -111,13 +121,18 @@ class Matcher:
         return " " + _GAP.sub(" ", plain).strip() + " "
 
     def hits(self, text: str | None) -> tuple[list[str], int]:
-        """The terms found, exceptions taken out, and the number of words."""
+        """The terms found, exceptions taken out, and the number of words; of terms that begin at one word the longest counts."""
         if not text:
             return [], 0
         plain = self.prepared(text)
-        found = [(end - size, end, weight) for end, (size, weight) in self.machine.iter(plain)]
-        covered = [(a, b) for a, b, w in found if w is None]
-        return [plain[a:b] for a, b, w in found if w is not None and not any(x <= a and b <= y for x, y in covered)], plain.count(" ") - 1
+        covered, best = [], {}
+        for end, (size, more, term) in self.machine.iter(plain):
+            a, b = end - size + more, end + more
+            if term is None:
+                covered.append((a, b))
+            elif a not in best or b > best[a][0] or (b == best[a][0] and not more):
+                best[a] = (b, term)
+        return [t for a, (b, t) in best.items() if not any(x <= a and b <= y for x, y in covered)], plain.count(" ") - 1
 
     def score(self, text: str | None) -> float:
         hits, words = self.hits(text)
@@ -153,19 +168,87 @@ def hits_of(rows: DataFrame, terms: dict[str, float]) -> DataFrame:
     return rows.select("doc_id", "toxic", "text").mapInArrow(run, "doc_id long, toxic int, hits array<string>, n_words long")
 
 
+def entries_of(plain: str) -> set[str]:
+    """The words of a prepared text and, with a star, their longer beginnings."""
+    words = set(plain.split())
+    return words | {f"{w[:k]}*" for w in words for k in range(LEAST_PREFIX, len(w))}
+
+
+def log_odds(pos: int, neg: int, positive: int, negative: int) -> float:
+    return math.log(((pos + 0.5) / (positive + 1)) / ((neg + 0.5) / (negative + 1)))
+
+
+def learned(rows: DataFrame) -> dict[str, float]:
+    """Terms of labelled rows (toxic, text) with the weight their log-odds give; only those with support reach the driver."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        matcher = Matcher(Model(()))
+        pos, neg = Counter(), Counter()
+
+        def handed() -> pa.RecordBatch:
+            names = list(pos.keys() | neg.keys())
+            out = pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array([pos[t] for t in names], pa.int64()), pa.array([neg[t] for t in names], pa.int64())], ["entry", "pos", "neg"])
+            pos.clear()
+            neg.clear()
+            return out
+
+        for batch in batches:
+            for text, toxic in zip(batch["text"].to_pylist(), batch["toxic"].to_pylist(), strict=True):
+                # the empty entry counts the texts
+                (pos if toxic == 1 else neg).update(entries_of(matcher.prepared(text or "")) | {""})
+                if len(pos) + len(neg) > HELD_ENTRIES:
+                    yield handed()
+        yield handed()
+
+    counts = rows.select("toxic", "text").mapInArrow(run, "entry string, pos long, neg long").groupBy("entry").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
+    held = common.materialise(counts.where(f"entry = '' or pos >= {SUPPORT}"), "terms")
+    texts = held.where("entry = ''").first()
+    if texts is None:
+        return {}
+    odds = F.log((F.col("pos") + 0.5) / (texts.pos + 1)) - F.log((F.col("neg") + 0.5) / (texts.neg + 1))
+    some = {r.entry: (r.pos, r.neg) for r in held.where("entry <> ''").where(odds >= LEAST_ODDS).collect()}
+    common.drop_table(held)
+    return choose(some, texts.pos, texts.neg)
+
+
+def choose(counts: dict[str, tuple[int, int]], positive: int, negative: int) -> dict[str, float]:
+    """Of entries (pos, neg) those that say something of their own.
+
+    A beginning that no more texts hold than a longer entry gives way to that; one that tells no more than a
+    shorter one kept does too.
+    """
+    longer: dict[str, set[tuple[int, int]]] = {}
+    for entry, held in counts.items():
+        bare = entry.removesuffix("*")
+        for k in range(LEAST_PREFIX, len(bare) + (bare == entry)):
+            longer.setdefault(bare[:k], set()).add(held)
+    kept: dict[str, float] = {}
+    for entry in sorted(counts, key=lambda e: (len(e.removesuffix("*")), e)):
+        bare = entry.removesuffix("*")
+        odds = log_odds(*counts[entry], positive, negative)
+        if odds < LEAST_ODDS or counts[entry][0] < SUPPORT or bare != entry and counts[entry] in longer.get(bare, ()):
+            continue
+        if all(kept.get(f"{bare[:k]}*", -math.inf) < odds for k in range(LEAST_PREFIX, len(bare) + 1)):
+            kept[entry] = odds
+    return {entry: min(odds / 4, 1.5) for entry, odds in kept.items()}
+
+
 def fit(docs: DataFrame, labels: DataFrame, sample_rows: int = 10_000, terms: dict[str, float] | None = None) -> Model:
     """A model from docs (doc_id, text) and labels (doc_id, toxic); held-out rows are never read.
 
     At most sample_rows labels 1 and as many labels 0 are used, by least crc32 of doc_id: a stated bound,
-    for only counts by term and two numbers are learned. So the labels sent to every executor are few,
+    for only terms, counts by term and two numbers are learned. So the labels sent to every executor are few,
     and texts stay where they are. Null labels are left out; of a doc_id labelled twice the larger label
-    counts; with no labels at all the weights known beforehand stand.
+    counts; with no labels at all the weights known beforehand stand. Terms learned from the rows come beside
+    those of terms, whose weights are a prior.
     """
     terms = TERMS if terms is None else terms
     known = labels.where("toxic is not null and doc_id is not null").where(~held_out()).groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic"))
     order = [F.crc32(F.col("doc_id").cast("string").cast("binary")), F.col("doc_id")]
     picked = known.where("toxic = 1").orderBy(*order).limit(sample_rows).unionByName(known.where("toxic <> 1").orderBy(*order).limit(sample_rows))
-    rows = hits_of(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"), terms).select("hits", "n_words", "toxic").collect()
+    told = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")
+    terms = learned(told) | terms
+    rows = hits_of(told, terms).select("hits", "n_words", "toxic").collect()
     return fit_rows([(r.hits, r.n_words, int(r.toxic == 1)) for r in rows], terms)
 
 
@@ -183,7 +266,7 @@ def fit_rows(rows: Iterable[tuple[list[str], int, int]], terms: dict[str, float]
     weights = {}
     for t, prior in terms.items():
         seen = in_pos[t] + in_neg[t]
-        odds = math.log(((in_pos[t] + 0.5) / (positive + 1)) / ((in_neg[t] + 0.5) / (negative + 1)))
+        odds = log_odds(in_pos[t], in_neg[t], positive, negative)
         trust = seen / (seen + 20)
         weights[t] = max(0.0, trust * min(odds / 4, 1.5) + (1 - trust) * prior)
     model = Model(tuple(weights.items()))

@@ -169,6 +169,25 @@ def test_toxicity(spark, docs):
     assert toxicity.fit(docs, labels.limit(0)) == toxicity.Model(tuple(toxicity.TERMS.items()))
 
 
+def test_toxic_terms_are_learned(spark):
+    rng = np.random.default_rng(4)
+    bad = ["übelkrax", "réprouvou", "malvadero", "übelkraxen", "übelkraxte", "réprouvous"]
+    rows = []
+    for i in range(600):
+        words = [f"w{k}" for k in rng.integers(0, 200, 60)]
+        if i % 5 == 0:
+            words[10:50:20] = [bad[i // 5 % 6]] * 2
+        rows.append((i, " ".join(words)))
+    rows.append((600, "Eine neue Form: die übelkraxung, übelkraxer. " + " ".join(f"w{k}" for k in range(50))))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    labels = spark.createDataFrame([(i, int(i % 5 == 0)) for i in range(600)], "doc_id long, toxic int")
+    model = toxicity.fit(docs, labels)
+    told = {r.doc_id: r.score for r in toxicity.score(docs, model).collect()}
+    assert all((told[i] >= 0.5) == (i % 5 == 0) for i in range(600))
+    assert "malvadero" in dict(model.terms) and any(t.startswith("ubelkra") and t.endswith("*") for t, _ in model.terms) and told[600] >= 0.5
+    assert toxicity.Matcher(toxicity.Model((("krax", 1.0), ("krax*", 0.5), ("kraxel*", 0.7)))).hits("krax kraxe kraxeln mkrax")[0] == ["krax", "krax*", "kraxel*"]
+
+
 def test_secrets(spark):
     key = "f3ef4d6b2755a36d7d9c25bd72c4d5f67e061fda"
     rows = [(0, None), (1, ""), (2, f'x token = "{key}" y'), (3, f"commit {key} fixed it"), (4, "call 4845168114407329 or mail a.34@mail7.example.com"), (5, f"api_key={key}, again {key}")]
