@@ -1,6 +1,6 @@
 """Secret scans with DataFrame functions only: candidates, their features, and a random forest as an expression.
 
-A candidate is a long word with a digit in it, without the quotes and name around it. A small random
+A candidate is a long run of a word with a digit in it, without the quotes and name around it. A small random
 forest, trained on labelled findings, judges it by length, character transitions, dictionary coverage,
 path and neighbouring words; its trees are compiled to CASE expressions, so that scoring stays in the JVM
 and no row is moved.
@@ -18,7 +18,9 @@ from pyspark.sql import functions as F
 from . import common
 
 LEAST = 12
-CHARS = r"A-Za-z0-9+/_=.\-"
+RUN = rf"[A-Za-z0-9+/_.\-]{{{LEAST},}}={{0,2}}(?![A-Za-z0-9+/_.\-])"
+ASSIGNED = r"[\"'`\\]*[=:]+>?[\"'`\\]*"
+NAME = rf"[A-Za-z_][A-Za-z0-9_.\-]{{0,39}}{ASSIGNED}"
 #: Words near a secret, words near something harmless, frequent letter pairs, dictionary words.
 NEAR_SECRET = "token|secret|passw|passphrase|pwd|api.?key|apikey|access.?key|private.?key|auth|bearer|credential|client.?key|signing|webhook"
 NEAR_HARMLESS = "commit|sha1|sha256|sha512|md5|checksum|digest|hash|uuid|guid|build|version|phone|tel|card|order|invoice|isbn|example|sample|dummy|placeholder|fake|test|revision|image|serial"
@@ -34,23 +36,37 @@ def _count(text: Column, pattern: str) -> Column:
 
 
 def candidates(text: Column) -> Column:
-    """Array of struct(value, before, after): long words with digits, and the words beside them."""
-    def one(words_: Column, i: Column) -> Column:
-        word = F.get(words_, i)
-        bare = F.regexp_replace(word, r"^[\"'`(\[{<]+|[\"'`)\]}>,;.!?#$%&*:]+$", "")
-        name = F.regexp_extract(bare, r"^([A-Za-z_.\-]{2,40})[=:]+[\"'`]*(?=[A-Za-z0-9+/_.\-]{12})", 0)
-        value = F.regexp_extract(F.substr(bare, F.length(name) + 1), rf"[{CHARS}]{{{LEAST},}}", 0)
-        beside = F.concat_ws(" ", F.get(words_, i - 3), F.get(words_, i - 2), F.get(words_, i - 1), name)
-        return F.struct(value.alias("value"), F.lower(F.right(beside, F.lit(60))).alias("before"), F.lower(F.substr(F.coalesce(F.get(words_, i + 1), F.lit("")), F.lit(1), F.lit(30))).alias("after"))
+    """Array of struct(value, before, after): every long run with digits, and what stands beside it.
+
+    A word is cut into all its runs, so that one without blanks (JSON, a query string, a row with commas)
+    gives as many candidates as it holds. Before the first run stand the words before; before a later one
+    only what lies between the two and its own name.
+    """
+    def one(words: Column, i: Column, runs: Column, gaps: Column, k: Column) -> Column:
+        run, gap = F.get(runs, k), F.get(gaps, k)
+        name = F.regexp_extract(run, f"^{NAME}(?={RUN})", 0)
+        value = F.regexp_replace(F.substr(run, F.length(name) + 1), r"\.+$", "")
+        # a run that another follows behind a sign of assignment is that one's name
+        close = F.when(gap.rlike(rf"^{ASSIGNED}$"), F.concat(F.get(runs, k - 1), gap)).otherwise(gap)
+        first = F.concat_ws(" ", F.get(words, i - 3), F.get(words, i - 2), F.get(words, i - 1), F.concat(gap, name))
+        before = F.when(k == 0, first).otherwise(F.concat(close, name))
+        after = F.when(k == F.size(runs) - 1, F.coalesce(F.get(words, i + 1), F.lit(""))).otherwise(F.get(gaps, k + 1))
+        return F.struct(value.alias("value"), F.lower(F.right(before, F.lit(60))).alias("before"), F.lower(F.substr(after, F.lit(1), F.lit(30))).alias("after"))
+
+    def of_word(words: Column, i: Column) -> Column:
+        word = F.get(words, i)
+        pieces = F.array(F.struct(F.regexp_extract_all(word, F.lit(f"(?:{NAME})?{RUN}"), F.lit(0)).alias("runs"), F.split(word, f"(?:{NAME})?{RUN}", -1).alias("gaps")))
+        each = lambda p: F.transform(F.sequence(F.lit(0), F.size(p["runs"]) - 1), lambda k: one(words, i, p["runs"], p["gaps"], k))
+        return F.flatten(F.transform(F.filter(pieces, lambda p: F.size(p["runs"]) > 0), each))
 
     def among(words: Column) -> Column:
-        places = F.filter(F.sequence(F.lit(0), F.size(words) - 1), lambda i: (F.length(F.get(words, i)) >= LEAST) & F.get(words, i).rlike("[0-9]") & F.get(words, i).rlike(rf"[{CHARS}]{{{LEAST},}}"))
-        return F.filter(F.transform(places, lambda i: one(words, i)), lambda c: c["value"].rlike("[0-9]") & ~c["value"].rlike(r"^[0-9.+\-/]{1,15}$"))
+        places = F.filter(F.sequence(F.lit(0), F.size(words) - 1), lambda i: (F.length(F.get(words, i)) >= LEAST) & F.get(words, i).rlike("[0-9]") & F.get(words, i).rlike(RUN))
+        return F.filter(F.flatten(F.transform(places, lambda i: of_word(words, i))), lambda c: (F.length(c["value"]) >= LEAST) & c["value"].rlike("[0-9]") & ~c["value"].rlike(r"^[0-9.+\-/]{1,15}$"))
 
     # the words are a lambda's variable, so that the text is cut once
     found = F.get(F.transform(F.array(F.split(text, r"[\s|]+")), among), 0)
     none = F.array().cast("array<struct<value:string,before:string,after:string>>")
-    return F.coalesce(F.when(text.rlike(rf"[0-9]") & text.rlike(rf"[{CHARS}]{{{LEAST},}}"), found), none)
+    return F.coalesce(F.when(text.rlike(rf"[0-9]") & text.rlike(RUN), found), none)
 
 
 def features(c: Column, path: Column) -> dict[str, Column]:
