@@ -148,9 +148,10 @@ def _(s: SparkSession, d: str) -> DataFrame:
     return hit.where(F.bit_get(word, bit) == 1).select("img", "y", "x", F.get("payload", bitmask.rank_column(F.col("words"), F.col("off")).cast("int")).alias("g"))
 
 
-def _ranks(policy: str):  # noqa: ANN202
+def _ranks(policy: str, whole: bool = False):  # noqa: ANN202
     def run(s: SparkSession, d: str) -> DataFrame:
-        chunks = ingest.to_chunks(sky(s, d).where("img = 0"), sky_spec(s, d), None, "sparse")
+        cells = sky(s, d) if whole else sky(s, d).where("img = 0")
+        chunks = ingest.to_chunks(cells, sky_spec(s, d), None, "sparse")
 
         def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -174,17 +175,28 @@ def _ranks(policy: str):  # noqa: ANN202
 
 for _name, _policy in (("rank_naive", "naive"), ("scan_delta", "delta"), ("rank_vectorised", "vectorised"), ("rank_milestone", "milestone"), ("select_kth", "select")):
     query(_name, f"{WITH} select chunk_id, off, row_number() over (partition by chunk_id order by off) - 1 as rank from a where img = 0")(_ranks(_policy))
+    query(f"{_name}_whole", f"{WITH} select chunk_id, off, row_number() over (partition by chunk_id order by off) - 1 as rank from a")(_ranks(_policy, whole=True))
 
 
-@query("words_touched", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a where img = 0)
-    select cast(sum(w) as bigint) as naive, cast(sum((w + 3) // 4) as bigint) as vectorised, cast(sum(least(w, case when w % 64 = 0 then 64 else w % 64 end)) as bigint) as milestone from r""")
-def _(s: SparkSession, d: str) -> DataFrame:
+def _touched(cells: DataFrame, spec: ArraySpec) -> DataFrame:
     w = F.call_function("div", (F.col("off") + 63).cast("long"), F.lit(64).cast("long"))
-    rows = ingest.addressed(sky(s, d).where("img = 0"), sky_spec(s, d)).select(w.alias("w"))
+    rows = ingest.addressed(cells, spec).select(w.alias("w"))
     rest = F.pmod(F.col("w"), F.lit(64))
     return rows.agg(F.sum("w").alias("naive"), F.sum(F.call_function("div", F.col("w") + 3, F.lit(4).cast("long"))).alias("vectorised"), F.sum(F.least(F.col("w"), F.when(rest == 0, 64).otherwise(rest))).cast("long").alias("milestone"))
 
 
+@query("words_touched", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a where img = 0)
+    select cast(sum(w) as bigint) as naive, cast(sum((w + 3) // 4) as bigint) as vectorised, cast(sum(least(w, case when w % 64 = 0 then 64 else w % 64 end)) as bigint) as milestone from r""")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _touched(sky(s, d).where("img = 0"), sky_spec(s, d))
+
+
+@query("words_touched_whole", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a)
+    select cast(sum(w) as bigint) as naive, cast(sum((w + 3) // 4) as bigint) as vectorised, cast(sum(least(w, case when w % 64 = 0 then 64 else w % 64 end)) as bigint) as milestone from r""")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _touched(sky(s, d), sky_spec(s, d))
+
+
 @query("popcount_words", f"{WITH} select chunk_id, count(*) as bits from a group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
     return ingest.to_chunks(sky(s, d), sky_spec(s, d), None, "sparse").select("chunk_id", bitmask.popcount_words("words").alias("bits"))

@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
 from chunkgrid.functions import mapper
+from chunkgrid.plans.spec import ArraySpec
 from chunkgrid.sources import datasets
 from chunkgrid.sources.datasets import OFF_SQL, SKY_K_SQL, SKY_SQL, sky, sky_spec, table
 from chunkgrid.streaming import events as streams
@@ -42,15 +43,24 @@ for _kind in ("csv", "json", "orc"):
     query(f"scan_{_kind}_roundtrip", _SUPP)(_round_trip(_kind))
 
 
-@query("sink_roundtrip", f"with {SKY_SQL} select img, y, x, g from sky where img = 1")
-def _(s: SparkSession, d: str) -> DataFrame:
+def _saved_and_loaded(s: SparkSession, cells: DataFrame, spec: ArraySpec) -> DataFrame:
     from chunkgrid.sources import ingest
 
-    path, spec = _scratch(s), sky_spec(s, d)
-    ingest.save(sky(s, d).where("img = 1"), spec, path)
+    path = _scratch(s)
+    ingest.save(cells, spec, path)
     return ingest.load(s, path)[0].select("img", "y", "x", "g")
 
 
+@query("sink_roundtrip", f"with {SKY_SQL} select img, y, x, g from sky where img = 1")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _saved_and_loaded(s, sky(s, d).where("img = 1"), sky_spec(s, d))
+
+
+@query("sink_roundtrip_whole", f"with {SKY_SQL} select img, y, x, g from sky")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _saved_and_loaded(s, sky(s, d), sky_spec(s, d))
+
+
 query("proj_filter", "select o_orderkey, case when o_totalprice > 100000 then 'high' else 'low' end as band from orders where o_orderpriority like '1%' and o_orderstatus in ('F', 'O') and o_orderkey between 100 and 9000")(
     lambda s, d: table(s, d, "orders").where(F.col("o_orderpriority").like("1%") & F.col("o_orderstatus").isin("F", "O") & F.col("o_orderkey").between(100, 9000)).select("o_orderkey", F.when(F.col("o_totalprice") > 100000, "high").otherwise("low").alias("band"))
 )
@@ -215,16 +225,14 @@ def _(s: SparkSession, d: str) -> DataFrame:
     return sky(s, d).groupBy("img").agg(spread("u").alias("spread"))
 
 
-@query("udtf_cells", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky where y < 3 and x < 128")
-def _(s: SparkSession, d: str) -> DataFrame:
+def _unpacked(cells: DataFrame, spec: ArraySpec) -> DataFrame:
     """Cells of chunks from their words, by a table function over Arrow batches."""
     from chunkgrid.sources import ingest
 
-    spec = sky_spec(s, d)
-    chunks = ingest.to_chunks(sky(s, d).where("y < 3 and x < 128"), spec, None, "sparse")
+    chunks = ingest.to_chunks(cells, spec, None, "sparse")
     kxy = spec.dims[0].chunks * spec.dims[1].chunks
 
-    def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from chunkgrid.functions import bitmask
 
         for batch in batches:
@@ -232,7 +240,17 @@ def _(s: SparkSession, d: str) -> DataFrame:
                 off = bitmask.unpack(row["words"].view("<u8"), row["n_cells"])
                 yield pa.RecordBatch.from_arrays([pa.array([row["chunk_id"] // kxy] * len(off), pa.int64()), pa.array(off, pa.int32())], ["img", "off"])
 
-    return chunks.mapInArrow(cells, "img long, off int")
+    return chunks.mapInArrow(unpack, "img long, off int")
+
+
+@query("udtf_cells", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky where y < 3 and x < 128")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _unpacked(sky(s, d).where("y < 3 and x < 128"), sky_spec(s, d))
+
+
+@query("udtf_cells_whole", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky")
+def _(s: SparkSession, d: str) -> DataFrame:
+    return _unpacked(sky(s, d), sky_spec(s, d))
 
 
 @query("sql_view_subarray", f"with {SKY_SQL} select img, count(*) as n, cast(sum(g) as bigint) as g from sky where x between 10 and 150 and y between 2 and 60 group by 1")

@@ -34,6 +34,19 @@ def test_against_sql(spark, name):
     assert got == sorted((tuple(_plain(dict(zip(names, r, strict=True))[c]) for c in columns) for r in told.fetchall()), key=repr)
 
 
+WHOLE = ["rank_naive", "scan_delta", "rank_vectorised", "rank_milestone", "select_kth", "words_touched", "sink_roundtrip", "udtf_cells"]
+
+
+@pytest.mark.parametrize("name", WHOLE)
+def test_whole_table(spark, name):
+    from chunkgrid.sources.datasets import sky
+    from chunkgrid.workloads import QUERIES
+
+    test_against_sql(spark, f"{name}_whole")
+    if name != "words_touched":
+        assert QUERIES[f"{name}_whole"](spark, SF).count() == sky(spark, SF).count()
+
+
 def test_golden_average(spark):
     import __spark_entry__ as entry
 
