@@ -249,6 +249,23 @@ def test_vectors(spark):
     assert hit >= 0.9 * 200
 
 
+def test_forest_that_skips_leaves(spark):
+    """A fifth of the rows at most is visited, repeats counted."""
+    rng = np.random.default_rng(9)
+    centres = rng.standard_normal((200, 16))
+    x = centres[rng.integers(0, 200, 10_000)] + 0.4 * rng.standard_normal((10_000, 16))
+    frame = spark.createDataFrame([(i, [float(v) for v in x[i]]) for i in range(len(x))], "vec_id long, embedding array<double>")
+    found = {}
+    for r in vectors.approximate_top_k(frame, F.col("vec_id") % 500 == 0, 20, probe=0.2, at_least=1).collect():
+        found.setdefault(r.query_id, set()).add(r.vec_id)
+    hit = 0
+    for q in range(0, len(x), 500):
+        product = x @ x[q]
+        product[q] = -np.inf
+        hit += len(found[q] & {int(i) for i in np.argsort(-product)[:20]})
+    assert hit >= 0.9 * 20 * 20
+
+
 def test_empty_tables(spark):
     none = spark.createDataFrame([], "doc_id long, text string, source string")
     from chunkgrid import _tokenizer_assets as public
