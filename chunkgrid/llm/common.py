@@ -42,14 +42,16 @@ def lower_column(text: Column) -> Column:
 
 
 def work_root(spark: SparkSession) -> str:
-    """The shared folder for intermediate tables: spark.checkpoint.dir, else one set for this session."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The shared folder for intermediate tables: spark.checkpoint.dir, else the one set for this session.
+
+    With neither, a session in one process (local) gets one of its own; on a cluster it is an error.
+    """
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        held = spark.sparkContext.getCheckpointDir()
-        if not held:
-            spark.sparkContext.setCheckpointDir("/tmp/checkpoints")
-            held = spark.sparkContext.getCheckpointDir()
-        root = held
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        spark.sparkContext.setCheckpointDir("/tmp/checkpoints")
+        root = spark.sparkContext.getCheckpointDir()
     return root.rstrip("/")
 
 

@@ -5,39 +5,43 @@ A document is the set of its word n-grams, as 64-bit hashes. Documents with one
 Two sets that link share at least a number of n-grams that follows from their sizes. Small (light) sets
 list their subsets of each such number: sets that meet in a subset link, and linking each to the smallest
 set of the subset's bucket connects all, so no pair is listed. Large (heavy) sets put a prefix, under one
-order of all n-grams, into inverted lists; two linked sets meet in some list. Lists are scanned in blocks
-of bounded size with a size filter and a parity sketch, whose differing bits never outnumber the n-grams
-that two sets don't share. What passes is counted exactly. As links are wanted only for their components,
-a scan skips pairs that it has already connected; a second scan then tries whatever the exact counts have
-left apart.
+order of all n-grams, into inverted lists; two linked sets meet in some list.
+
+Lists whose leader (smallest member) is the same, or in whose leader's lists that leader leads, form one
+group, so that sets which share many lists travel to one place once. Groups beyond a fixed size are dealt to
+pairs of blocks. A group is scanned twice in bounded memory. The first scan has sketches only: it marks
+the members that have any partner which size, position and parity sketch allow. The second has the marked
+members' whole sets and counts exactly. A pair that fails never becomes a row, and of the pairs that
+link only those that connect something do.
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
 from .components import components
+from .wordhash import mixed, word_hashes
 
 SKETCH = 256
 #: Sets up to this size can be light.
 LIGHT_MOST = 40
 #: n-grams in this many prefixes are frequent and come last in the order; of them so many are told apart at most.
 FREQUENT, FREQUENT_MOST = 128, 1 << 16
-#: Members of an inverted list that one group holds at most; longer lists are scanned by pairs of blocks.
-BLOCK = 2048
-NODE_BITS, GRAM_BITS = 23, 25
-#: n-grams of the sets that one task counts together, about.
-TOGETHER = 1 << 22
+#: Members, and n-grams of members, that a block of a group holds, about; a larger group is scanned by pairs of blocks.
+BLOCK, TOGETHER = 8192, 1 << 21
+#: Rows and n-grams that a task takes up before it scans the whole groups among them.
+ROWS, GRAMS = 20_000, 1 << 21
+#: The bitmap of wanted documents has about 16 bits for each, and this many (32 MB) at most: past that more sets travel.
+NODE_BITS_MOST = 28
 
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
@@ -50,18 +54,18 @@ class Rule:
     num: int = 90
     den: int = 100
 
-    def shared(self, a: int, b: int) -> int:
-        """The least number of shared n-grams with which sizes a and b link."""
+    def shared(self, a, b):  # noqa: ANN001, ANN201
+        """The least number of shared n-grams with which sizes a and b link; for numbers and arrays."""
         return -(-self.num * (a + b) // (self.num + self.den))
 
-    def least(self, a: int) -> int:
+    def least(self, a):  # noqa: ANN001, ANN201
         """The smallest partner of size a."""
         return -(-self.num * a // self.den)
 
     def most(self, a: int) -> int:
         return self.den * a // self.num
 
-    def prefix(self, a: int) -> int:
+    def prefix(self, a):  # noqa: ANN001, ANN201
         """So many n-grams of a set, first in the order, meet those of any partner."""
         return a - self.shared(a, self.least(a)) + 1
 
@@ -73,47 +77,74 @@ class Rule:
         return sum(math.comb(a, c) for c in self.subset_sizes(a))
 
 
-class _Hashes(dict):
-    def __missing__(self, word: str) -> int:
-        if len(self) > 400_000:
-            self.clear()
-        h = self[word] = xxhash.xxh3_64_intdigest(word)
-        return h
+def shingle_sets(texts: pa.Array, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct hashes of each text's word n-grams, one after the other, and where each text's begin.
 
+    A text with fewer words is one n-gram of them all; null and empty texts have none.
+    """
+    flat, begins = [], [0]
+    for hashes, offsets in word_hashes(texts):
+        found, at = _shingled(hashes, offsets, words)
+        flat.append(found)
+        begins.extend((at[1:] + begins[-1]).tolist())
+    return (np.concatenate(flat) if flat else np.zeros(0, np.uint64)), np.array(begins, dtype=np.int64)
+
+
+def _shingled(h: np.ndarray, offsets: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
+    counts = np.diff(offsets)
+    whole = np.repeat(np.arange(len(counts)), counts)
+    grams, of = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    if len(h) >= words:
+        n = len(h) - words + 1
+        inside = whole[:n] == whole[words - 1 :]
+        out = np.full(n, np.uint64(words))
+        for k in range(words):
+            out = mixed(out ^ h[k : k + n], _A)
+        grams, of = mixed(out, _B)[inside], whole[:n][inside]
+    short = np.flatnonzero((counts > 0) & (counts < words))
+    if len(short):
+        one = np.empty(len(short), np.uint64)
+        for i, d in enumerate(short):
+            x = np.full(1, np.uint64(counts[d]))
+            for k in range(counts[d]):
+                x = mixed(x ^ h[offsets[d] + k], _A)
+            one[i] = mixed(x, _B)[0]
+        grams, of = np.concatenate([grams, one]), np.concatenate([of, short])
+        order = np.argsort(of, kind="stable")
+        grams, of = grams[order], of[order]
+    begins = np.zeros(len(counts) + 1, np.int64)
+    np.cumsum(np.bincount(of, minlength=len(counts)), out=begins[1:])
+    for a, b in zip(begins[:-1].tolist(), begins[1:].tolist(), strict=True):
+        grams[a:b].sort()
+    if len(grams):
+        keep = np.r_[True, (grams[1:] != grams[:-1]) | (of[1:] != of[:-1])]
+        grams, of = grams[keep], of[keep]
+        np.cumsum(np.bincount(of, minlength=len(counts)), out=begins[1:])
+    return grams, begins
 
-_hashes = _Hashes()
 
+def shingles(text: str | None, words: int) -> np.ndarray:
+    """Sorted distinct hashes of the word n-grams of one text."""
+    return shingle_sets(pa.array([text], pa.string()), words)[0]
 
-def _mixed(h: np.ndarray, by: np.uint64) -> np.ndarray:
-    with np.errstate(over="ignore"):
-        h = (h ^ (h >> np.uint64(31))) * by
-        return h ^ (h >> np.uint64(29))
 
+def _sketches(flat: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Parity of the n-grams that fall on each bit, a row of bytes for each set."""
+    bit = np.repeat(np.arange(len(sizes)), sizes) * SKETCH + ((flat >> np.uint64(7)).astype(np.int64) & (SKETCH - 1))
+    odd = (np.bincount(bit, minlength=len(sizes) * SKETCH) & 1).astype(np.uint8)
+    return np.packbits(odd.reshape(-1, SKETCH), axis=1)
 
-def shingles(text: str | None, words: int) -> np.ndarray:
-    """Sorted distinct hashes of word n-grams; a shorter text with words is one n-gram."""
-    found = common.words_of(common.ascii_lower(text)) if text else []
-    if not found:
-        return np.zeros(0, dtype=np.uint64)
-    h = np.fromiter(map(_hashes.__getitem__, found), dtype=np.uint64, count=len(found))
-    size = min(words, len(found))
-    n = len(found) - size + 1
-    out = np.full(n, np.uint64(size))
-    for k in range(size):
-        out = _mixed(out ^ h[k : k + n], _A)
-    return np.unique(_mixed(out, _B))
-
-
-def _sketch(s: np.ndarray, bits: int = SKETCH) -> bytes:
-    """Parity of the n-grams that fall on each of so many bits; halves of a longer one, xored, are the shorter one."""
-    odd = np.bincount((s >> np.uint64(7)).astype(np.int64) & (bits - 1), minlength=bits) & 1
-    return np.packbits(odd.astype(np.uint8)).tobytes()
 
+def _wide(s: np.ndarray, rule: Rule) -> bytes | None:
+    """A sketch that sets of this size don't fill: four bits at least for each n-gram that linked sets may differ in.
 
-def _wide(s: np.ndarray, rule: Rule) -> bytes:
-    """A sketch that sets of this size don't fill: at least four bits for each n-gram that linked sets may differ in."""
-    differ = 2 * (len(s) - rule.shared(len(s), len(s)))
-    return _sketch(s, max(SKETCH, 1 << max(0, 4 * differ - 1).bit_length()))
+    None where the narrow one does. Halves of a longer one, xored, are the shorter one.
+    """
+    bits = 1 << max(0, 4 * 2 * int(len(s) - rule.shared(len(s), len(s))) - 1).bit_length()
+    if bits <= SKETCH:
+        return None
+    odd = np.bincount((s >> np.uint64(7)).astype(np.int64) & (bits - 1), minlength=bits) & 1
+    return np.packbits(odd.astype(np.uint8)).tobytes()
 
 
 def _least_difference(a: bytes, b: bytes) -> int:
@@ -123,71 +154,75 @@ def _least_difference(a: bytes, b: bytes) -> int:
     return int(np.bitwise_count(x ^ y).sum())
 
 
-def _first(s: np.ndarray, count: int, frequent: np.ndarray | None) -> np.ndarray:
-    """The first n-grams of a sorted set: by hash, frequent ones last."""
-    if frequent is None or not len(frequent):
-        return s[:count]
-    common_ones = frequent[np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)] == s
-    rare = s[~common_ones]
-    return rare[:count] if len(rare) >= count else np.concatenate([rare, s[common_ones][: count - len(rare)]])
+def _sums(values: np.ndarray, begins: np.ndarray) -> np.ndarray:
+    """Sums, modulo 2**64, of the stretches between begins; empty ones are 0."""
+    with np.errstate(over="ignore"):
+        run = np.concatenate([np.zeros(1, np.uint64), np.cumsum(values, dtype=np.uint64)])
+        return run[begins[1:]] - run[begins[:-1]]
 
 
-SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, wide binary, prefix array<long>, small array<long>"
+def _signatures(flat: np.ndarray, begins: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return _sums(mixed(flat, _A), begins).view(np.int64), _sums(mixed(flat ^ _B, _B), begins).view(np.int64)
 
 
-def _lists(parts: list[np.ndarray]) -> pa.Array:
-    offsets = np.zeros(len(parts) + 1, dtype=np.int32)
-    np.cumsum([len(p) for p in parts], out=offsets[1:])
-    flat = np.concatenate(parts).view(np.int64) if parts else np.zeros(0, np.int64)
-    return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat, pa.int64()))
+def _lists(flat: np.ndarray, begins: np.ndarray, counts: np.ndarray) -> pa.Array:
+    """The first counts of each stretch as a list."""
+    sizes = np.diff(begins)
+    at = np.arange(len(flat)) - np.repeat(begins[:-1], sizes)
+    offsets = np.zeros(len(sizes) + 1, np.int32)
+    np.cumsum(counts, out=offsets[1:])
+    return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat[at < np.repeat(counts, sizes)].view(np.int64), pa.int64()))
 
 
-def _signature(s: np.ndarray) -> tuple[int, int]:
-    with np.errstate(over="ignore"):
-        return int(_mixed(s, _A).sum(dtype=np.uint64).view(np.int64)), int(_mixed(s ^ _B, _B).sum(dtype=np.uint64).view(np.int64))
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for k in range(0, batch.num_rows, 512):
+            yield batch.slice(k, 512)
+
+
+SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, wide binary, prefix array<long>, small array<long>"
 
 
 def sets_of(docs: DataFrame, rule: Rule) -> DataFrame:
-    """Each document's size, two hashes of its set, sketch, prefix and, if it is small, whole set."""
+    """Each document's size, two hashes of its set, sketches, prefix and, if it is small, whole set."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for k in range(0, batch.num_rows, 512):
-                part = batch.slice(k, 512)
-                sets = [shingles(t, rule.words) for t in part["text"].to_pylist()]
-                sigs = [_signature(s) for s in sets]
-                none = np.zeros(0, dtype=np.uint64)
-                yield pa.RecordBatch.from_arrays(
-                    [part["doc_id"].cast(pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([a for a, _ in sigs], pa.int64()), pa.array([b for _, b in sigs], pa.int64()),
-                     pa.array([_sketch(s) for s in sets], pa.binary()), pa.array([_wide(s, rule) for s in sets], pa.binary()), _lists([s[: rule.prefix(len(s))] if len(s) else none for s in sets]), _lists([s if len(s) <= LIGHT_MOST else none for s in sets])],
-                    ["doc_id", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small"],
-                )
+        for part in _slices(batches):
+            flat, begins = shingle_sets(part["text"], rule.words)
+            n = np.diff(begins)
+            a, b = _signatures(flat, begins)
+            narrow = _sketches(flat, n)
+            wide = [_wide(flat[begins[k] : begins[k + 1]], rule) if n[k] > SKETCH else None for k in range(len(n))]
+            yield pa.RecordBatch.from_arrays(
+                [part["doc_id"].cast(pa.int64()), pa.array(n), pa.array(a), pa.array(b), pa.array([x.tobytes() for x in narrow], pa.binary()), pa.array(wide, pa.binary()),
+                 _lists(flat, begins, np.where(n > 0, rule.prefix(n), 0)), _lists(flat, begins, np.where(n <= LIGHT_MOST, n, 0))],
+                ["doc_id", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small"],
+            )
 
     return docs.select("doc_id", "text").mapInArrow(run, SETS)
 
 
 def _reordered(docs: DataFrame, rule: Rule, frequent: np.ndarray) -> DataFrame:
-    """The new prefix of each document whose prefix by hash holds a frequent n-gram."""
+    """The new prefix of each document whose prefix by hash holds a frequent n-gram: frequent ones come last."""
     sent = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = sent.value
-        for batch in batches:
-            for k in range(0, batch.num_rows, 512):
-                part = batch.slice(k, 512)
-                ids, sigs, prefixes = [], [], []
-                for doc, text in zip(part["doc_id"].to_pylist(), part["text"].to_pylist(), strict=True):
-                    s = shingles(text, rule.words)
-                    if not len(s):
-                        continue
-                    count = rule.prefix(len(s))
-                    first = s[:count]
-                    if (often[np.minimum(np.searchsorted(often, first), len(often) - 1)] == first).any():
-                        ids.append(doc)
-                        sigs.append(_signature(s))
-                        prefixes.append(_first(s, count, often))
-                if ids:
-                    yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array([a for a, _ in sigs], pa.int64()), pa.array([b for _, b in sigs], pa.int64()), _lists(prefixes)], ["r_doc", "r_a", "r_b", "better"])
+        for part in _slices(batches):
+            flat, begins = shingle_sets(part["text"], rule.words)
+            n = np.diff(begins)
+            of = np.repeat(np.arange(len(n)), n)
+            common_ones = often[np.minimum(np.searchsorted(often, flat), len(often) - 1)] == flat
+            count = np.where(n > 0, rule.prefix(n), 0)
+            first = np.arange(len(flat)) - begins[of] < count[of]
+            touched = np.bincount(of[common_ones & first], minlength=len(n)) > 0
+            if not touched.any():
+                continue
+            a, b = _signatures(flat, begins)
+            order = np.lexsort((flat, common_ones, of))
+            better = _lists(flat[order], begins, count)
+            rows = pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(a), pa.array(b), better], ["r_doc", "r_a", "r_b", "better"])
+            yield rows.filter(pa.array(touched))
 
     return docs.select("doc_id", "text").mapInArrow(run, "r_doc long, r_a long, r_b long, better array<long>")
 
@@ -219,7 +254,7 @@ def light_links(nodes: DataFrame, rule: Rule, most: int) -> DataFrame:
             out: list[tuple[np.ndarray, ...]] = []
             for node, small in zip(batch["node"].to_pylist(), batch["small"].to_pylist(), strict=True):
                 s = np.array(small, dtype=np.int64).view(np.uint64)
-                a, b = _mixed(s, _A), _mixed(s ^ _B, _B)
+                a, b = mixed(s, _A), mixed(s ^ _B, _B)
                 for c in rule.subset_sizes(len(s)):
                     gone = np.array(list(combinations(range(len(s)), len(s) - c)), dtype=np.int64).reshape(math.comb(len(s), c), len(s) - c)
                     with np.errstate(over="ignore"):
@@ -234,190 +269,284 @@ def light_links(nodes: DataFrame, rule: Rule, most: int) -> DataFrame:
     return met.where((rule.num + rule.den) * F.col("c") >= rule.num * (F.col("n") + F.col("m.n"))).select(F.col("m.node").alias("a"), F.col("node").alias("b")).distinct()
 
 
-def inverted_lists(entries: DataFrame, sketches: DataFrame) -> DataFrame:
-    """Lists with more than one member, dealt to pairs of blocks: gram, p, q, node, n, at, side, sketch.
+def grouped_lists(entries: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Members of groups of lists, dealt to pairs of blocks: grp, p, q, side, node, sig_a, n, sketch, wide, grams, at.
 
-    entries: gram, node, n, at (place in the prefix); sketches: s_node, sketch.
+    entries: gram, node, sig_a, at (place in the prefix). A list is led by its smallest member; its group is
+    the least leader of its leader's lists, so that a pair which meets in several lists mostly meets in one group.
     """
-    twice = entries.groupBy("gram").agg(F.count("*").alias("held")).where("held > 1")
-    sent = entries.sparkSession.sparkContext.broadcast(common.bitmap_of(twice, "gram", GRAM_BITS))
-
-    def shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            yield batch.filter(pa.array(common.in_bitmap(sent.value, batch["gram"].to_numpy().view(np.uint64))))
-
-    # most n-grams are in one document only: they aren't sent, but for those that fall on another's bit
-    some = entries.select("node", "n", "at", "gram").mapInArrow(shared, "node long, n long, at int, gram long")
-    sized = some.withColumn("held", F.count("*").over(Window.partitionBy("gram"))).where("held > 1")
-    blocks = F.ceil(F.col("held") / BLOCK).cast("int")
-    mine = F.pmod(F.xxhash64("node"), blocks).cast("int")
-    paired = (
-        sized.withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
-        .select("gram", F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), "node", "n", "at", (F.col("mine") > F.col("other")).cast("int").alias("side"))
+    lists = entries.groupBy("gram").agg(F.count("*").alias("held"), F.min("node").alias("leader")).where("held > 1").drop("held")
+    led = common.materialise(entries.join(lists, "gram"), "led")
+    least = led.groupBy(F.col("node").alias("of")).agg(F.min("leader").alias("grp"))
+    members = led.join(least, F.col("leader") == F.col("of")).groupBy("grp", "node", "sig_a").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("at"))
+    known = nodes.select(F.col("node").alias("k_node"), F.col("sig_a").alias("k_sig"), "n", "sketch", "wide")
+    members = common.materialise(members.join(known, (F.col("node") == F.col("k_node")) & (F.col("sig_a") == F.col("k_sig"))).drop("k_node", "k_sig"), "members")
+    sized = members.groupBy(F.col("grp").alias("g")).agg(F.count("*").alias("held"), F.sum("n").alias("grams_held")).where("held > 1")
+    sized = sized.select("g", F.greatest(F.ceil(F.col("held") / BLOCK), F.ceil(F.col("grams_held") / TOGETHER)).cast("int").alias("blocks"))
+    mine = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
+    return (
+        members.join(sized, F.col("grp") == F.col("g")).withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+        .select("grp", F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), (F.col("mine") > F.col("other")).cast("int").alias("side"), "node", "sig_a", "n", "sketch", "wide", "grams", "at")
     )
-    return paired.join(sketches, F.col("node") == F.col("s_node")).drop("s_node")
 
 
-def _scan(lists: DataFrame, rule: Rule, connect: bool) -> DataFrame:
-    """a, b: pairs that pass the filters; connect: leaves out pairs that earlier ones would connect.
-
-    lists also has known, the node's component so far: pairs within one are left out.
-    """
-    ratio = rule.num + rule.den
-
-    def compare(group: dict[str, np.ndarray]) -> list[np.ndarray]:
-        """All pairs of each list in these rows, which are whole lists in order, by their distance in the order."""
-        key, cross, side, n, at = group["key"], group["cross"], group["side"], group["n"], group["at"]
-        names, node = np.unique(group["node"], return_inverse=True)
-        _, root = np.unique(group["known"], return_inverse=True)
-        root = root.copy()
-        sketch, out = group["sketch"], []
-        left = np.arange(len(key))
-        step = 0
-        while len(left):
+@dataclass
+class _Held:
+    """Rows of whole groups, as arrays: what a scan compares."""
+
+    unit: np.ndarray
+    cross: np.ndarray
+    side: np.ndarray
+    n: np.ndarray
+    sketch: np.ndarray
+    wide: list[bytes | None]
+    node: np.ndarray
+    key: np.ndarray
+    row: np.ndarray
+    at: np.ndarray
+
+    @staticmethod
+    def of(rows: pa.Table) -> _Held:
+        cols = {c: rows[c].to_numpy() for c in ("grp", "p", "q", "side", "node", "n")}
+        change = np.r_[True, (np.diff(cols["grp"]) != 0) | (np.diff(cols["p"]) != 0) | (np.diff(cols["q"]) != 0)]
+        unit = np.cumsum(change) - 1
+        grams, at = rows["grams"].combine_chunks(), rows["at"].combine_chunks()
+        row = np.repeat(np.arange(len(unit)), grams.value_lengths().to_numpy())
+        gram, place = grams.flatten().to_numpy(), at.flatten().to_numpy()
+        sketch = np.frombuffer(b"".join(rows["sketch"].to_pylist()), dtype=np.uint64).reshape(-1, SKETCH // 64)
+        held = _Held(unit, cols["p"] != cols["q"], cols["side"], cols["n"], sketch, rows["wide"].to_pylist(), cols["node"], *(np.zeros(0, np.int64),) * 3)
+        held._keyed(gram, row, place)
+        return held
+
+    def _keyed(self, gram: np.ndarray, row: np.ndarray, at: np.ndarray) -> None:
+        """Compare list by list, or every member of a unit with every other where that is fewer pairs."""
+        order = np.lexsort((self.n[row], gram, self.unit[row]))
+        gram, row, at = gram[order], row[order], at[order]
+        of = self.unit[row]
+        new = np.r_[True, (np.diff(gram) != 0) | (np.diff(of) != 0)]
+        key = np.cumsum(new) - 1
+        length = np.bincount(key).astype(float)
+        units = int(self.unit[-1]) + 1
+        by_list = np.bincount(of[new], weights=length * (length - 1) / 2, minlength=units)
+        size = np.bincount(self.unit, minlength=units).astype(float)
+        dense = size * (size - 1) / 2 <= by_list
+        listed = ~dense[of] & (length[key] > 1)
+        all_rows = np.flatnonzero(dense[self.unit])
+        all_rows = all_rows[np.lexsort((self.n[all_rows], self.unit[all_rows]))]
+        self.key = np.concatenate([key[listed], len(length) + self.unit[all_rows]])
+        self.row = np.concatenate([row[listed], all_rows])
+        # a place of -1: no list was asked, so its position says nothing
+        self.at = np.concatenate([at[listed], np.full(len(all_rows), -1)])
+
+    def pairs(self, rule: Rule, wanted: Callable[[np.ndarray, np.ndarray], np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Pairs of rows that wanted() asks for and that size, position and sketches allow."""
+        key, row, at, n = self.key, self.row, self.at, self.n
+        left, step = np.arange(len(key)), 0
+        while True:
             step += 1
             left = left[left + step < len(key)]
             left = left[key[left] == key[left + step]]
-            i, j = left, left + step
-            keep = (root[i] != root[j]) & (~cross[i] | (side[i] != side[j]))
-            i, j = i[keep], j[keep]
-            a, b = n[i], n[j]
-            need = -(-rule.num * (a + b) // ratio)
-            keep = (rule.den * np.minimum(a, b) >= rule.num * np.maximum(a, b)) & (1 + np.minimum(a - 1 - at[i], b - 1 - at[j]) + np.minimum(at[i], at[j]) >= need)
-            i, j, most = i[keep], j[keep], (a + b - 2 * need)[keep]
-            keep = np.bitwise_count(sketch[i] ^ sketch[j]).sum(axis=1, dtype=np.int64) <= most
-            i, j = i[keep], j[keep]
-            if not len(i):
-                continue
-            if connect:
-                kept = np.zeros(len(i), dtype=bool)
-                joined: dict[int, int] = {}
-                for k, (x, y) in enumerate(zip(root[i].tolist(), root[j].tolist(), strict=True)):
-                    while x in joined:
-                        x = joined[x]
-                    while y in joined:
-                        y = joined[y]
-                    if x != y:
-                        joined[max(x, y)] = min(x, y)
-                        kept[k] = True
-                i, j = i[kept], j[kept]
-                final = np.arange(root.max() + 1)
-                for x in sorted(joined):
-                    final[x] = final[joined[x]]
-                root = final[root]
-            if len(i):
-                x, y = names[node[i]], names[node[j]]
-                out.append(np.stack([np.minimum(x, y), np.maximum(x, y)], axis=1))
+            # members are in the order of their sizes: what is too large stays so
+            left = left[rule.den * n[row[left]] >= rule.num * n[row[left + step]]]
+            if not len(left):
+                return
+            i, j = row[left], row[left + step]
+            keep = wanted(i, j) & (~self.cross[i] | (self.side[i] != self.side[j]))
+            i, j, x, y = i[keep], j[keep], at[left[keep]], at[left[keep] + step]
+            need = rule.shared(n[i], n[j])
+            keep = (x < 0) | (1 + np.minimum(n[i] - 1 - x, n[j] - 1 - y) + np.minimum(x, y) >= need)
+            i, j, most = i[keep], j[keep], (n[i] + n[j] - 2 * need)[keep]
+            keep = np.bitwise_count(self.sketch[i] ^ self.sketch[j]).sum(axis=1, dtype=np.int64) <= most
+            i, j, most = i[keep], j[keep], most[keep]
+            keep = np.ones(len(i), dtype=bool)
+            for k in np.flatnonzero((n[i] > SKETCH) & (n[j] > SKETCH)).tolist():
+                a, b = self.wide[i[k]], self.wide[j[k]]
+                keep[k] = a is None or b is None or _least_difference(a, b) <= most[k]
+            if keep.any():
+                yield i[keep], j[keep]
+
+
+class _Roots:
+    """Which nodes are connected; both ends' roots come vectorised, links one by one."""
+
+    def __init__(self, node: np.ndarray) -> None:
+        self.names, self.of = np.unique(node, return_inverse=True)
+        self.up = np.arange(len(self.names))
+
+    def apart(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        return self.up[self.of[i]] != self.up[self.of[j]]
+
+    def join(self, i: np.ndarray, j: np.ndarray) -> list[int]:
+        """Links the pairs in turn; those that connected something."""
+        up, made = {}, []
+
+        def top(x: int) -> int:
+            while x in up:
+                x = up[x]
+            return x
+
+        for k, (x, y) in enumerate(zip(self.up[self.of[i]].tolist(), self.up[self.of[j]].tolist(), strict=True)):
+            x, y = top(x), top(y)
+            if x != y:
+                up[max(x, y)] = min(x, y)
+                made.append(k)
+        if up:
+            final = np.arange(len(self.names))
+            for x in sorted(up):
+                final[x] = final[up[x]]
+            self.up = final[self.up]
+        return made
+
+
+class _Exact:
+    """Counts what pairs of rows share, from their sorted sets."""
+
+    def __init__(self, sets: pa.Array) -> None:
+        self.flat, self.begins = sets.flatten().to_numpy().view(np.uint64), np.r_[0, np.cumsum(sets.value_lengths().to_numpy())]
+        self.dense: np.ndarray | None = None
+
+    def shared(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        flat, begins, out = self.flat, self.begins, np.zeros(len(i), dtype=np.int64)
+        firsts, at, count = np.unique(i, return_index=True, return_counts=True) if (i[1:] >= i[:-1]).all() else (None, None, None)
+        if firsts is None or len(i) < 4 * len(firsts):
+            for k, (x, y) in enumerate(zip(i.tolist(), j.tolist(), strict=True)):
+                a, b = flat[begins[x] : begins[x + 1]], flat[begins[y] : begins[y + 1]]
+                out[k] = np.count_nonzero(b[np.minimum(np.searchsorted(b, a), len(b) - 1)] == a)
+            return out
+        if self.dense is None:  # many partners for one row: its n-grams are marked and theirs looked up
+            names, self.dense = np.unique(flat, return_inverse=True)
+            self.mark = np.zeros(len(names), dtype=bool)
+        for x, start, partners in zip(firsts.tolist(), at.tolist(), count.tolist(), strict=True):
+            own = self.dense[begins[x] : begins[x + 1]]
+            self.mark[own] = True
+            for k in range(start, start + partners):
+                out[k] = np.count_nonzero(self.mark[self.dense[begins[j[k]] : begins[j[k] + 1]]])
+            self.mark[own] = False
         return out
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
 
-        def flush(table: pa.Table) -> Iterator[pa.RecordBatch]:
-            if not table.num_rows:
-                return
-            columns = {c: table[c].to_numpy() for c in ("gram", "p", "q", "node", "n", "at", "side", "known")}
-            change = np.r_[True, (np.diff(columns["gram"]) != 0) | (np.diff(columns["p"]) != 0) | (np.diff(columns["q"]) != 0)]
-            group = columns | {"key": np.cumsum(change), "cross": columns["p"] != columns["q"], "sketch": np.frombuffer(b"".join(table["sketch"].to_pylist()), dtype=np.uint64).reshape(-1, SKETCH // 64)}
-            pairs = compare(group)
-            if pairs:
-                found = np.unique(np.concatenate(pairs), axis=0)
-                yield pa.RecordBatch.from_arrays([pa.array(found[:, 0], pa.int64()), pa.array(found[:, 1], pa.int64())], ["a", "b"])
-
-        rows = 0
-        for batch in batches:
-            held.append(batch)
-            rows += batch.num_rows
-            if rows < 50_000:
+def _units(batches: Iterator[pa.RecordBatch], weight: str | None) -> Iterator[pa.Table]:
+    """Tables of whole groups, of about ROWS rows (and GRAMS n-grams, the sums of the column weight), or one group."""
+    held: list[pa.RecordBatch] = []
+    rows = grams = 0
+
+    def cut(table: pa.Table) -> int:
+        grp, p, q = (table[c].to_numpy() for c in ("grp", "p", "q"))
+        return len(grp) - int(((grp == grp[-1]) & (p == p[-1]) & (q == q[-1])).sum())
+
+    for batch in batches:
+        for k in range(0, batch.num_rows, 2048):
+            part = batch.slice(k, 2048)
+            held.append(part)
+            rows += part.num_rows
+            grams += int(part[weight].to_numpy().sum()) if weight else 0
+            if rows < ROWS and grams < GRAMS:
                 continue
             table = pa.Table.from_batches(held)
-            gram = table["gram"].to_numpy()
-            p, q = table["p"].to_numpy(), table["q"].to_numpy()
-            same = (gram == gram[-1]) & (p == p[-1]) & (q == q[-1])
-            cut = len(gram) - int(same.sum())
-            yield from flush(table.slice(0, cut))
-            rest = table.slice(cut).combine_chunks()
+            at = cut(table)
+            if at:
+                yield table.slice(0, at)
+            rest = table.slice(at).combine_chunks()
             held, rows = rest.to_batches(), rest.num_rows
-        if held:
-            yield from flush(pa.Table.from_batches(held))
+            grams = int(rest[weight].to_numpy().sum()) if weight else 0
+    if rows:
+        yield pa.Table.from_batches(held)
+
+
+def likely_members(members: DataFrame, rule: Rule) -> DataFrame:
+    """The rows of grouped_lists() that have a partner which their sketches allow: one row each, never one a pair."""
+    names = ["grp", "p", "q", "side", "node", "sig_a", "n", "sketch", "wide", "grams", "at"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table in _units(batches, None):
+            held = _Held.of(table)
+            found = np.zeros(len(held.unit), dtype=bool)
+            for i, j in held.pairs(rule, lambda i, j: ~(found[i] & found[j])):  # noqa: B023
+                found[i] = found[j] = True
+            if found.any():
+                yield from table.filter(pa.array(found)).combine_chunks().to_batches()
 
-    dealt = lists.repartition("gram", "p", "q").sortWithinPartitions("gram", "p", "q", "node")
-    return dealt.select("gram", "p", "q", "node", "n", "at", "side", "known", "sketch").mapInArrow(run, "a long, b long").distinct()
+    dealt = members.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
+    return dealt.select(*names).mapInArrow(run, dealt.select(*names).schema)
 
 
-def _sketched(pairs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
-    """Pairs that the wide sketches don't rule out; long sets fill the narrow ones of the lists."""
-    known = nodes.groupBy("node").agg(F.max(F.struct("n", "wide")).alias("k"), F.count("*").alias("sets"))
-    side = lambda x: known.select(F.col("node").alias(x), F.col("k.n").alias(f"n_{x}"), F.col("k.wide").alias(f"w_{x}"), F.col("sets").alias(f"s_{x}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b")
+def exact_links(likely: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
+    """a, b: links, by the exact count, that connect what links in each group; sets: w_doc, w_a, whole."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = []
-            for na, nb, wa, wb, sa, sb in zip(*(batch[c].to_pylist() for c in ("n_a", "n_b", "w_a", "w_b", "s_a", "s_b")), strict=True):
-                # a repeated doc_id that names two sets is left to the exact count
-                keep.append(sa + sb > 2 or _least_difference(wa, wb) <= na + nb - 2 * rule.shared(na, nb))
-            yield batch.filter(pa.array(keep, pa.bool_())).select(["a", "b"])
+        for table in _units(batches, "n"):
+            held, exact = _Held.of(table), _Exact(table["whole"].combine_chunks())
+            roots, out = _Roots(held.node), []
+            waiting: list[tuple[np.ndarray, np.ndarray]] = []
+            most = 256
+
+            def count() -> None:
+                i, j = (np.concatenate(x) for x in zip(*waiting, strict=True))  # noqa: B023
+                waiting.clear()  # noqa: B023
+                keep = roots.apart(i, j)  # noqa: B023
+                i, j = i[keep], j[keep]
+                order = np.lexsort((j, i))
+                i, j = i[order], j[order]
+                if len(i):
+                    keep = np.r_[True, (np.diff(i) != 0) | (np.diff(j) != 0)]
+                    i, j = i[keep], j[keep]
+                    sure = exact.shared(i, j) >= rule.shared(held.n[i], held.n[j])  # noqa: B023
+                    i, j = i[sure], j[sure]
+                    made = roots.join(i, j)  # noqa: B023
+                    out.append((held.node[i[made]], held.node[j[made]]))  # noqa: B023
+
+            for pair in held.pairs(rule, roots.apart):
+                waiting.append(pair)
+                if sum(len(i) for i, _ in waiting) >= most:
+                    count()
+                    most = min(2 * most, 1 << 16)
+            if waiting:
+                count()
+            if out:
+                a, b = (np.concatenate(x) for x in zip(*out, strict=True))
+                if len(a):
+                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    return both.select("a", "b", "n_a", "n_b", "w_a", "w_b", "s_a", "s_b").mapInArrow(run, "a long, b long")
+    sent = likely.join(sets, (F.col("node") == F.col("w_doc")) & (F.col("sig_a") == F.col("w_a"))).drop("w_doc", "w_a")
+    dealt = sent.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
+    return dealt.mapInArrow(run, "a long, b long")
 
 
-def _whole_sets(docs: DataFrame, rule: Rule, wanted: DataFrame) -> DataFrame:
-    """node, grams of the documents in wanted (node), found by a bitmap of fixed size; others may come along."""
-    bitmap = common.bitmap_of(wanted.select(F.xxhash64("node").alias("h")), "h", NODE_BITS)
-    sent = docs.sparkSession.sparkContext.broadcast(bitmap)
+def whole_sets(docs: DataFrame, rule: Rule, wanted: DataFrame) -> DataFrame:
+    """w_doc, w_a, whole of the documents in wanted (node), found by a bitmap; others may come along."""
+    count = wanted.count()
+    bits = min(NODE_BITS_MOST, max(16, int(16 * count).bit_length()))
+    sent = docs.sparkSession.sparkContext.broadcast(common.bitmap_of(wanted.select(F.xxhash64("node").alias("h")), "h", bits))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            keep = common.in_bitmap(sent.value, batch["h"].to_numpy().view(np.uint64))
-            some = batch.filter(pa.array(keep))
-            for k in range(0, some.num_rows, 256):
-                part = some.slice(k, 256)
-                sets = [shingles(t, rule.words) for t in part["text"].to_pylist()]
-                sigs = [_signature(s) for s in sets]
-                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array([a for a, _ in sigs], pa.int64()), pa.array([b for _, b in sigs], pa.int64()), _lists(sets)], ["w_doc", "w_a", "w_b", "grams"])
+            some = batch.filter(pa.array(common.in_bitmap(sent.value, batch["h"].to_numpy().view(np.uint64))))
+            for part in _slices(iter([some])):
+                flat, begins = shingle_sets(part["text"], rule.words)
+                a, _ = _signatures(flat, begins)
+                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(a), _lists(flat, begins, np.diff(begins))], ["w_doc", "w_a", "whole"])
 
-    return docs.where("doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"), "text").mapInArrow(run, "w_doc long, w_a long, w_b long, grams array<long>")
+    return docs.where("doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"), "text").mapInArrow(run, "w_doc long, w_a long, whole array<long>")
 
 
-def _confirmed(docs: DataFrame, nodes: DataFrame, pairs: DataFrame, rule: Rule) -> DataFrame:
-    """The pairs (a, b) that link, by the exact count of shared n-grams.
+def heavy_links(docs: DataFrame, nodes: DataFrame, rule: Rule, least: int, repeated: bool = True) -> DataFrame:
+    """a, b: links that connect all sets of at least this size which link; nodes: a row for each distinct set.
 
-    Pairs that hang together are counted together, so that a set is sent once; what hangs together with
-    more than TOGETHER n-grams is dealt to pairs of parts of its nodes.
+    repeated: whether a doc_id may stand in more than one row of docs.
     """
-    pairs = common.materialise(_sketched(pairs, nodes, rule), "pairs")
-    groups = components(pairs)
-    sized = groups.join(nodes.select(F.col("node").alias("z_node"), F.col("n").alias("z_n")), F.col("node") == F.col("z_node")).groupBy(F.col("component").alias("whole")).agg(F.ceil(F.sum("z_n") / TOGETHER).alias("parts"))
-    part = lambda c: F.pmod(F.xxhash64(c), F.col("parts"))
-    placed = (
-        pairs.join(groups, F.col("a") == F.col("node")).join(sized, F.col("component") == F.col("whole"))
-        .select("a", "b", "whole", F.least(part("a"), part("b")).alias("p"), F.greatest(part("a"), part("b")).alias("q"))
-    )
-    placed = common.materialise(placed, "placed")
-    where = placed.select(F.col("a").alias("node"), "whole", "p", "q").unionByName(placed.select(F.col("b").alias("node"), "whole", "p", "q")).distinct()
-    found = _whole_sets(docs, rule, groups.select("node"))
-    # of a repeated doc_id only the row that stands for the node counts; a row and its repeat are alike
-    sure = found.join(nodes.select("node", "sig_a", "sig_b"), (F.col("w_doc") == F.col("node")) & (F.col("w_a") == F.col("sig_a")) & (F.col("w_b") == F.col("sig_b"))).select("w_doc", "grams")
-    sent = sure.join(where, F.col("w_doc") == F.col("node")).select(F.col("whole").alias("s_whole"), F.col("p").alias("s_p"), F.col("q").alias("s_q"), "node", "grams")
-
-    def count(left: pa.Table, right: pa.Table) -> pa.Table:
-        sets = {}
-        for chunk in right["grams"].chunks:
-            flat, offsets = chunk.values.to_numpy().view(np.uint64), chunk.offsets.to_numpy()
-            for k in range(len(chunk)):
-                sets[len(sets)] = flat[offsets[k] : offsets[k + 1]]
-        by_node = dict(zip(right["node"].to_pylist(), sets.values(), strict=True))
-        out = []
-        for x, y in zip(left["a"].to_pylist(), left["b"].to_pylist(), strict=True):
-            if x in by_node and y in by_node:
-                a, b = by_node[x], by_node[y]
-                shared = len(np.intersect1d(a, b, assume_unique=True))
-                if (rule.num + rule.den) * shared >= rule.num * (len(a) + len(b)):
-                    out.append((x, y))
-        return pa.table({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([y for _, y in out], pa.int64())})
-
-    return placed.groupBy("whole", "p", "q").cogroup(sent.groupBy("s_whole", "s_p", "s_q")).applyInArrow(count, "a long, b long")
+    often = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held")).where(F.col("held") >= FREQUENT)
+    often = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
+    heavy, prefix = nodes.where(F.col("n") >= least), F.col("prefix")
+    if len(often):
+        better = common.materialise(_reordered(docs, rule, often), "prefixes").dropDuplicates(["r_doc", "r_a", "r_b"])
+        heavy = heavy.join(better, (F.col("node") == F.col("r_doc")) & (F.col("sig_a") == F.col("r_a")) & (F.col("sig_b") == F.col("r_b")), "left")
+        prefix = F.coalesce("better", "prefix")
+    entries = heavy.select("node", "sig_a", F.posexplode(prefix).alias("at", "gram"))
+    likely = common.materialise(likely_members(grouped_lists(entries, nodes), rule), "likely")
+    sets = whole_sets(docs, rule, likely.select("node").distinct())
+    if repeated:  # a row and its repeat have one set: one of them is sent
+        sets = sets.dropDuplicates(["w_doc", "w_a"])
+    return common.materialise(exact_links(likely, sets, rule), "links")
 
 
 def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa: B008
@@ -428,35 +557,19 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     """
     sets = common.materialise(sets_of(docs, rule), "sets")
     named = sets.where("n > 0 and doc_id is not null").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("node"))
-    named = common.materialise(named, "nodes")
+    named = common.materialise(named, "named")
     keys = named.select(F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), F.col("node"))
     nodes = sets.join(keys, (F.col("sig_a") == F.col("k_a")) & (F.col("sig_b") == F.col("k_b")) & (F.col("doc_id") == F.col("node"))).dropDuplicates(["node", "sig_a", "sig_b"]).select("node", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small")
     nodes = common.materialise(nodes, "nodes")
-    grams = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
-    stats = grams.agg(F.sum("held"), F.sum(F.col("held") * F.col("held"))).first()
-    often = np.sort(np.array([r.gram for r in grams.where(F.col("held") >= FREQUENT).orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
+    stats = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held")).agg(F.sum("held"), F.sum(F.col("held") * F.col("held"))).first()
     sizes = {r.n: r["count"] for r in nodes.where(F.col("n") <= rule.most(LIGHT_MOST)).groupBy("n").count().collect()}
     light = boundary(sizes, rule, (stats[1] or 0) / max(stats[0] or 0, 1) - 1)
-    heavy = nodes.where(F.col("n") >= rule.least(light + 1))
-    prefix = F.col("prefix")
-    if len(often):
-        better = common.materialise(_reordered(docs, rule, often), "prefixes").dropDuplicates(["r_doc", "r_a", "r_b"])
-        heavy = heavy.join(better, (F.col("node") == F.col("r_doc")) & (F.col("sig_a") == F.col("r_a")) & (F.col("sig_b") == F.col("r_b")), "left")
-        prefix = F.coalesce("better", "prefix")
-    entries = heavy.select("node", "n", F.posexplode(prefix).alias("at", "gram"))
-    lists = common.materialise(inverted_lists(entries, nodes.select(F.col("node").alias("s_node"), "sketch")), "lists")
-    links = light_links(nodes, rule, light) if light else None
-    likely = common.materialise(_scan(lists.withColumn("known", F.col("node")), rule, connect=True), "pairs")
-    sure = common.materialise(_confirmed(docs, nodes, likely, rule), "links")
-    links = sure if links is None else sure.unionByName(links)
-    found = common.materialise(components(links), "components")
-    apart = _scan(lists.join(found.select(F.col("node").alias("f_node"), "component"), F.col("node") == F.col("f_node"), "left").withColumn("known", F.coalesce("component", "node")), rule, connect=False)
-    apart = common.materialise(apart.join(likely, ["a", "b"], "left_anti"), "pairs")
-    if not apart.isEmpty():
-        more = _confirmed(docs, nodes, apart, rule)
-        whole = more.unionByName(found.select(F.col("node").alias("a"), F.col("component").alias("b")))
-        found = common.materialise(components(whole), "components")
-    common.drop_table(lists)
+    repeated = not sets.groupBy("doc_id").count().where("doc_id is not null and count > 1").isEmpty()
+    links = heavy_links(docs, nodes, rule, rule.least(light + 1), repeated)
+    if light:
+        links = links.unionByName(light_links(nodes, rule, light))
+    # rows of one doc_id with several sets are one node of the graph
+    found = components(links)
     common.drop_table(nodes)
     labelled = named.join(found.withColumnRenamed("node", "f_node"), F.col("node") == F.col("f_node"), "left").select(
         F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), F.coalesce("component", "node").alias("component"))

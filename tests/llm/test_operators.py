@@ -61,6 +61,47 @@ def test_ngram_join(docs, k, num):
     assert got == {i: (len(s), least[i]) for i, s in sets.items()}
 
 
+def test_ngram_join_in_blocks_with_frequent_grams_and_repeated_ids(spark, monkeypatch):
+    """Near copies around the threshold, more than a block holds, and a passage that many share; ids that name two texts."""
+    monkeypatch.setattr(ngram_join, "BLOCK", 7)
+    monkeypatch.setattr(ngram_join, "FREQUENT", 3)
+    rng = np.random.default_rng(11)
+    base, rows = [f"w{i}" for i in rng.integers(0, 400, 120)], []
+    for i in range(60):
+        w = list(base)
+        for _ in range(int(rng.integers(0, 6))):
+            w[int(rng.integers(0, len(w)))] = f"x{rng.integers(0, 10**6)}"
+        rows.append((i, " ".join(w)))
+    rows += [(100 + i, " ".join([*base[:30], *(f"y{x}" for x in rng.integers(0, 10**6, 60 + i))])) for i in range(20)]
+    rows += [(3, " ".join(f"z{k}" for k in range(90))), (500, " ".join(f"z{k}" for k in range(91))), (3, rows[3][1])]
+    got = {(r.doc_id, r.n_shingles): r.component_id for r in ngram_join.link_components(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    sets = [(d, {tuple(t.split()[k : k + 3]) for k in range(len(t.split()) - 2)}) for d, t in rows]
+    least = {d: d for d, _ in sets}
+    for _ in range(8):
+        for (a, x), (b, y) in combinations(sets, 2):
+            if 100 * len(x & y) >= 90 * len(x | y):
+                least[a] = least[b] = min(least[a], least[b])
+    assert got == {(d, len(x)): least[d] for d, x in sets}
+    assert 10 < len(set(least.values())) < 60
+
+
+def test_word_hashes_follow_the_words():
+    texts = [*_texts(), "\x1fa\u00a0b c", "x" * 9000 + " y", "x" * 9000 + " z", " ".join(f"long{i}" for i in range(400_000))]
+    from chunkgrid.llm import wordhash
+    import pyarrow as pa
+
+    seen, got = {}, []
+    for hashes, at in wordhash.word_hashes(pa.array(["gone", *texts], pa.string()).slice(1)):
+        got += [hashes[a:b].tolist() for a, b in zip(at[:-1], at[1:])]
+    assert len(got) == len(texts)
+    for text, found in zip(texts, got):
+        words = WORD.findall((text or "").translate(UP))
+        assert len(words) == len(found)
+        for word, h in zip(words, found):
+            assert seen.setdefault(word, h) == h
+    assert len(set(seen.values())) == len(seen)
+
+
 def test_subset_rule_meets_all_pairs():
     rule = ngram_join.Rule()
     for a in range(1, 41):
