@@ -9,10 +9,10 @@ each lane starts with the deficits that the lanes before it leave.
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import zlib
-from array import array
 from collections import deque
 from collections.abc import Iterable, Iterator
 
@@ -24,6 +24,7 @@ from pyspark.sql import functions as F
 
 from . import common
 from .bpe import ship
+from .wordhash import PIECE, cased_words, mixed, pieces, text_runs
 
 WINDOW = 2048
 #: Tokens that one turn of a source gives at most: shorter turns hold a window closer to the targets.
@@ -36,77 +37,171 @@ PIECES = "doc_id long, source string, start long, length long, ids_crc32 long, d
 
 #: White space but for the space and the line end.
 _OTHER_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u180e\u2000-\u200b\u2028\u2029\u202f\u205f\u3000\ufeff]")
+_CONTROL_SPACE = np.zeros(256, dtype=bool)
+_CONTROL_SPACE[[0x09, 0x0B, 0x0C, 0x0D, *range(0x1C, 0x20)]] = True
+_FIRST = np.uint64(0x9E3779B97F4A7C15)
+
+
+def _byte_letters() -> dict[str, int]:
+    """The letter that byte-level vocabularies write for each byte: itself where it prints, else one from U+0100 on."""
+    prints = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
+    rest = [b for b in range(256) if b not in set(prints)]
+    return {chr(b): b for b in prints} | {chr(0x100 + k): b for k, b in enumerate(rest)}
+
+
+def ranks_of(path: str) -> dict[bytes, int] | None:
+    """The merges of a tokenizer file as ranks, where they say all that it does: byte-level BPE, merges in the order of their ids."""
+    with open(path, encoding="utf-8") as f:
+        told = json.load(f)
+    model, before = told["model"], told.get("pre_tokenizer") or {}
+    plain = (
+        model.get("type") == "BPE" and before.get("type") == "ByteLevel" and not before.get("add_prefix_space") and before.get("use_regex", True) and not told.get("normalizer")
+        and not model.get("dropout") and not model.get("ignore_merges") and not model.get("continuing_subword_prefix") and not model.get("end_of_word_suffix")
+        and all(t.get("special") for t in told.get("added_tokens") or ())
+    )
+    if not plain:
+        return None
+    vocab, letters = model["vocab"], _byte_letters()
+    specials = {t["content"] for t in told.get("added_tokens") or ()}
+    ranks = {bytes(letters[c] for c in word): k for word, k in vocab.items() if word not in specials}
+    made = [vocab["".join(m if isinstance(m, list) else m.split(" "))] for m in model["merges"]]
+    single = [ranks.get(bytes([b]), -1) for b in range(256)]
+    return ranks if made == sorted(made) and min(single) >= 0 and max(single) < made[0] and len(ranks) == 256 + len(made) else None
 
 
 class Tokens:
     """Text to id bytes (unsigned 16-bit where the vocabulary allows, else 32-bit).
 
     Where white space is only single spaces and line ends between words, the pattern of byte-level BPE
-    cuts before each space and around each line end; what a word gives is remembered, up to a fixed number
-    of words. Other texts go to the tokenizer whole.
+    cuts before each space and around each line end. So words are found in the texts' bytes, what each
+    distinct word gives is remembered, up to a fixed number of words, and a text's ids are gathered from that.
+    Words not met before go through the file's merges as ranks. Other texts, and other kinds of
+    tokenizer, go to the tokenizer whole.
     """
 
-    def __init__(self, path: str, end_id: int, remember: int = 1_200_000) -> None:
+    def __init__(self, path: str, end_id: int, remember: int = 1_500_000) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.code = "H" if self.tokenizer.get_vocab_size() <= 1 << 16 else "I"
-        self.end = array(self.code, [end_id]).tobytes()
-        self.line_end = self.tokenizer.encode("\n", add_special_tokens=False).ids
-        self.marks = {m: array(self.code, self.tokenizer.encode(m, add_special_tokens=False).ids).tobytes() for m in ",."}
-        self.first: dict[str, bytes] = {}
-        self.later: dict[str, bytes] = {}
+        self.kind = np.dtype(np.uint16 if self.code == "H" else np.uint32)
+        self.end = np.array([end_id], dtype=self.kind)
+        line_end = self.tokenizer.encode("\n", add_special_tokens=False).ids
+        ranks = ranks_of(path) if len(line_end) == 1 else None
+        self.by_rank = None
+        if ranks:
+            from chunkgrid import _tokenizer_assets
+            import tiktoken
+
+            self.by_rank = tiktoken.Encoding("words", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+        self.line_end = line_end[0]
         self.remember = remember
-
-    def _ids(self, lines: list[str]) -> Iterator[bytes]:
-        """The ids of texts without line ends, sent to the tokenizer as lines of one: a line end is a token of its own."""
-        if len(self.line_end) != 1:
-            for e in self.tokenizer.encode_batch_fast(lines, add_special_tokens=False):
-                yield array(self.code, e.ids).tobytes()
-            return
-        end = self.line_end[0]
-        for k in range(0, len(lines), 512):
-            some = lines[k : k + 512]
-            ids = self.tokenizer.encode_batch_fast(["\n".join(some)], add_special_tokens=False)[0].ids
-            ids.append(end)
-            done = 0
-            for _ in some:
-                to = ids.index(end, done)
-                yield array(self.code, ids[done:to]).tobytes()
-                done = to + 1
-
-    def _learn(self, memo: dict[str, bytes], parts: set[str], before: str) -> None:
-        """Letters and the comma or stop after them are apart for the pattern, so such words share what is known."""
-        need = parts.difference(memo)
-        if not need:
-            return
-        stems = {p: p[:-1] for p in need if p[-1:] in self.marks and p[:-1].isalpha()}
-        fresh = need.difference(stems).union(stems.values()).difference(memo)
-        fresh.discard("")
-        fresh = sorted(fresh)
-        memo.update(zip(fresh, self._ids([before + p for p in fresh]), strict=True))
-        for part, stem in stems.items():
-            memo[part] = memo[stem] + self.marks[part[-1]]
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        for memo in (self.first, self.later):
-            if len(memo) > self.remember:
-                memo.clear()
-        lines = []
-        for text in texts:
-            text = text or ""
-            odd = "  " in text or "\n\n" in text or " \n" in text or "\n " in text or text[:1] in " \n" or text[-1:] in " \n" or _OTHER_SPACE.search(text)
-            lines.append(text if odd else [line.split(" ") for line in text.split("\n")])
-        self._learn(self.first, {p[0] for t in lines if type(t) is list for p in t}, "")
-        self._learn(self.later, {x for t in lines if type(t) is list for p in t for x in p[1:]}, " ")
-        first, later, end = self.first, self.later, array(self.code, self.line_end).tobytes()
-        return [
-            end.join([first[p[0]] + b"".join(map(later.__getitem__, p[1:])) for p in t]) + self.end if type(t) is list
-            else array(self.code, self.tokenizer.encode(t, add_special_tokens=False).ids).tobytes() + self.end
-            for t in lines
-        ]
+        self._forget()
+
+    def _forget(self) -> None:
+        """The store begins with the line end and the end id."""
+        self.keys, self.at, self.size = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.store = np.array([self.line_end, self.end[0]], dtype=self.kind)
+
+    def _whole(self, text: str) -> np.ndarray:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, dtype=self.kind)
+
+    def _odd(self, buf: np.ndarray, begins: np.ndarray) -> np.ndarray:
+        """Texts whose white space is not single spaces and line ends between words."""
+        space = (buf == 0x20) | (buf == 0x0A)
+        bad = space & np.r_[space[1:], False] | _CONTROL_SPACE[buf]
+        sizes = np.diff(begins)
+        held = np.flatnonzero(sizes)
+        odd = np.zeros(len(sizes), dtype=bool)
+        last = begins[held + 1] - 1
+        bad[last] |= space[last]
+        bad[begins[held]] |= space[begins[held]]
+        odd[held] = np.logical_or.reduceat(bad, begins[held]) if len(held) else False
+        high = np.zeros(len(sizes), dtype=bool)
+        high[held] = np.logical_or.reduceat(buf >= 0x80, begins[held]) if len(held) else False
+        for k in np.flatnonzero(high & ~odd).tolist():
+            odd[k] = _OTHER_SPACE.search(buf[begins[k] : begins[k + 1]].tobytes().decode("utf-8")) is not None
+        return odd
+
+    def _learn(self, keys: np.ndarray, words: list[str]) -> None:
+        """Remembers what words give; keys are theirs, in order."""
+        ids = np.array(self.by_rank.encode_ordinary("\n".join(words)) + [self.line_end])
+        ends = np.flatnonzero(ids == self.line_end)
+        begins = np.r_[0, ends[:-1] + 1]
+        where = np.searchsorted(self.keys, keys)
+        self.keys = np.insert(self.keys, where, keys)
+        self.at = np.insert(self.at, where, begins + len(self.store))
+        self.size = np.insert(self.size, where, ends - begins)
+        self.store = np.concatenate([self.store, ids.astype(self.kind)])
+
+    def _gathered(self, buf: np.ndarray, begins: np.ndarray, odd: np.ndarray, ends: bool) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of texts one after the other, odd ones as empty, and where each text's begin; ends: with the end id."""
+        sizes = np.diff(begins)
+        inside = (buf != 0x20) & (buf != 0x0A)
+        lines = buf == 0x0A
+        if odd.any():
+            plain = np.repeat(~odd, sizes)
+            inside &= plain
+            lines &= plain
+        starts, stops, keys = cased_words(buf, inside, begins)
+        before = np.where(starts > 0, buf[starts - 1], 0) if len(starts) else np.zeros(0, np.uint8)
+        first_byte = np.zeros(len(buf) + 1, dtype=bool)
+        first_byte[begins] = True
+        spaced = (before == 0x20) & ~first_byte[starts]
+        keys = np.where(spaced, keys, mixed(keys ^ _FIRST, _FIRST))
+        distinct, sample, which = np.unique(keys, return_index=True, return_inverse=True)
+        if len(self.keys) > self.remember:
+            self._forget()
+        where = np.minimum(np.searchsorted(self.keys, distinct), max(len(self.keys) - 1, 0))
+        new = np.flatnonzero(self.keys[where] != distinct) if len(self.keys) else np.arange(len(distinct))
+        if len(new):
+            picked = sample[new]
+            data = buf.tobytes()
+            self._learn(distinct[new], [(" " if s else "") + data[a:b].decode("utf-8") for s, a, b in zip(spaced[picked].tolist(), starts[picked].tolist(), stops[picked].tolist(), strict=True)])
+            where = np.searchsorted(self.keys, distinct)
+        line_at = np.flatnonzero(lines)
+        # by place: a word or line end at its byte, a text's end before whatever begins there
+        place = [2 * starts, 2 * line_at]
+        at = [self.at[where][which], np.zeros(len(line_at), np.int64)] if len(starts) else [np.zeros(0, np.int64), np.zeros(len(line_at), np.int64)]
+        size = [self.size[where][which] if len(starts) else np.zeros(0, np.int64), np.ones(len(line_at), np.int64)]
+        text = [np.searchsorted(begins, starts, side="right") - 1, np.searchsorted(begins, line_at, side="right") - 1]
+        if ends:
+            place.append(2 * begins[1:] - 1)
+            at.append(np.ones(len(sizes), np.int64))
+            size.append(np.ones(len(sizes), np.int64))
+            text.append(np.arange(len(sizes)))
+        place, at, size, text = (np.concatenate(x) for x in (place, at, size, text))
+        order = np.lexsort((place, text))
+        at, size, text = at[order], size[order], text[order]
+        run = np.cumsum(size)
+        total = int(run[-1]) if len(run) else 0
+        ids = self.store[np.repeat(at - (run - size), size) + np.arange(total)]
+        out = np.zeros(len(sizes) + 1, np.int64)
+        np.cumsum(np.bincount(text, weights=size, minlength=len(sizes)).astype(np.int64), out=out[1:])
+        return ids, out
+
+    def encode(self, texts: pa.Array) -> list[bytes]:
+        """The id bytes of each text and the end id; null is empty."""
+        out: list[bytes] = []
+        for buf, begins in text_runs(texts):
+            odd = self._odd(buf, begins) if self.by_rank else np.ones(len(begins) - 1, dtype=bool)
+            if len(begins) == 2 and not odd[0] and len(buf) > 2 * PIECE:
+                parts = [self._gathered(x, np.array([0, len(x)]), odd, False)[0] for x in pieces(buf)]
+                out.append(np.concatenate([*parts, self.end]).tobytes())
+                continue
+            if odd.all():
+                ids, at = np.zeros(0, self.kind), np.zeros(len(begins), np.int64)
+            else:
+                ids, at = self._gathered(buf, begins, odd, True)
+            for k, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist(), strict=True)):
+                if odd[k]:
+                    text = buf[begins[k] : begins[k + 1]].tobytes().decode("utf-8")
+                    out.append(np.concatenate([self._whole(text), self.end]).tobytes())
+                else:
+                    out.append(ids[a:b].tobytes())
+        return out
 
 
 _tokens: dict[tuple[str, int], Tokens] = {}
@@ -121,11 +216,11 @@ def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int = 1) -> DataFrame
         if key not in _tokens:
             _tokens[key] = Tokens(*key)
         tokens, row = _tokens[key], TaskContext.get().partitionId() << 36
-        size = array(tokens.code).itemsize
+        size = tokens.kind.itemsize
         for batch in batches:
             for k in range(0, batch.num_rows, 512):
                 part = batch.slice(k, 512)
-                ids = tokens.encode(part["text"].to_pylist())
+                ids = tokens.encode(part["text"])
                 yield pa.RecordBatch.from_arrays(
                     [part["doc_id"].cast(pa.int64()), part["source"].cast(pa.string()), pa.array(range(row, row + len(ids)), pa.int64()),
                      pa.array([len(x) // size for x in ids], pa.int64()), pa.array(ids, pa.binary())],

@@ -316,3 +316,20 @@ def test_empty_tables(spark):
     assert vectors.exact_top_k(spark.createDataFrame([], "vec_id long, embedding array<float>"), F.col("vec_id") % 50 == 0).count() == 0
     assert vectors.approximate_top_k(spark.createDataFrame([], "vec_id long, embedding array<float>"), F.col("vec_id") % 20 == 0).count() == 0
     assert os.path.exists("/")
+
+
+def test_tokens_by_words_are_the_tokenizers():
+    """Odd white space, words of many kinds, nulls and long texts; the store of words is small, so that it is emptied often."""
+    import pyarrow as pa
+    from chunkgrid import _tokenizer_assets
+
+    rng = np.random.default_rng(3)
+    letters = list("abcXYZ .,'\n 019é \t中𝔘​!?-s't ")
+    texts = [None, "", " ", "\n", "a\nb c's don't <|endoftext|>", "x" * 9000 + " y\n" + "x" * 9000, " ".join(f"w{k}" for k in rng.integers(0, 9999, 500_000))]
+    texts += ["".join(rng.choice(letters, int(rng.integers(0, 40)))) for _ in range(1500)]
+    texts += [" ".join("".join(rng.choice(list("abcé.'1"), int(rng.integers(1, 8)))) for _ in range(int(rng.integers(1, 30)))) for _ in range(500)]
+    tokens = packing.Tokens(_tokenizer_assets.path("byte_bpe_50k.json"), 1, remember=500)
+    assert tokens.by_rank is not None
+    rows = pa.array(["left out", *texts], pa.string()).slice(1)
+    got = [x for k in range(0, len(texts), 256) for x in tokens.encode(rows.slice(k, 256))]
+    assert got == [np.array([*tokens.tokenizer.encode(t or "", add_special_tokens=False).ids, 1], tokens.kind).tobytes() for t in texts]
