@@ -7,12 +7,12 @@ list their subsets of each such number: sets that meet in a subset link, and lin
 set of the subset's bucket connects all, so no pair is listed. Large (heavy) sets put a prefix, under one
 order of all n-grams, into inverted lists; two linked sets meet in some list.
 
-Lists whose leader (smallest member) is the same, or in whose leader's lists that leader leads, form one
-group, so that sets which share many lists travel to one place once. Groups beyond a fixed size are dealt to
-pairs of blocks. A group is scanned twice in bounded memory. The first scan has sketches only: it marks
-the members that have any partner which size, position and parity sketch allow. The second has the marked
-members' whole sets and counts exactly. A pair that fails never becomes a row, and of the pairs that
-link only those that connect something do.
+Lists are scanned twice, in bounded memory, long ones by pairs of blocks. The first scan has sketches only:
+it keeps the entries that have any partner in their list which sizes, positions and parity sketches allow. Lists of
+what is left whose leader (smallest member) is the same, or in whose leader's lists that leader leads, then form one
+group, so that documents which share many lists travel to one place once, with their texts; there shared
+n-grams are counted exactly. A pair that fails never becomes a row, and of the pairs that link only those
+that connect something do.
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
@@ -181,6 +181,7 @@ def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, wide binary, prefix array<long>, small array<long>"
+ENTRIES = "gram long, node long, tag int, n int, at int"
 
 
 def sets_of(docs: DataFrame, rule: Rule) -> DataFrame:
@@ -202,8 +203,26 @@ def sets_of(docs: DataFrame, rule: Rule) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, SETS)
 
 
-def _reordered(docs: DataFrame, rule: Rule, frequent: np.ndarray) -> DataFrame:
-    """The new prefix of each document whose prefix by hash holds a frequent n-gram: frequent ones come last."""
+def tag_of(sig: np.ndarray) -> np.ndarray:
+    """Tells the sets of rows with one doc_id apart; where it doesn't, the exact count does."""
+    return (sig & 0x7FFF).astype(np.int32)
+
+
+def _wanted(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows of docs whose doc_id is in ids (node), by a bitmap; a few others, which have its bit, come along."""
+    bits = min(NODE_BITS_MOST, max(16, int(16 * ids.count()).bit_length()))
+    sent = docs.sparkSession.sparkContext.broadcast(common.bitmap_of(ids.select(F.xxhash64("node").alias("h")), "h", bits))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = common.in_bitmap(sent.value, batch["_h"].to_numpy().view(np.uint64))
+            yield batch.filter(pa.array(keep)).drop_columns(["_h"])
+
+    return docs.where("doc_id is not null").select("*", F.xxhash64("doc_id").alias("_h")).mapInArrow(run, docs.schema)
+
+
+def entries_of(docs: DataFrame, rule: Rule, frequent: np.ndarray, least: int) -> DataFrame:
+    """The prefix of each document's set of at least that size: an entry for each n-gram, with its place. Frequent ones come last."""
     sent = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -212,19 +231,20 @@ def _reordered(docs: DataFrame, rule: Rule, frequent: np.ndarray) -> DataFrame:
             flat, begins = shingle_sets(part["text"], rule.words)
             n = np.diff(begins)
             of = np.repeat(np.arange(len(n)), n)
-            common_ones = often[np.minimum(np.searchsorted(often, flat), len(often) - 1)] == flat
-            count = np.where(n > 0, rule.prefix(n), 0)
-            first = np.arange(len(flat)) - begins[of] < count[of]
-            touched = np.bincount(of[common_ones & first], minlength=len(n)) > 0
-            if not touched.any():
-                continue
-            a, b = _signatures(flat, begins)
-            order = np.lexsort((flat, common_ones, of))
-            better = _lists(flat[order], begins, count)
-            rows = pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(a), pa.array(b), better], ["r_doc", "r_a", "r_b", "better"])
-            yield rows.filter(pa.array(touched))
-
-    return docs.select("doc_id", "text").mapInArrow(run, "r_doc long, r_a long, r_b long, better array<long>")
+            count = np.where(n >= max(least, 1), rule.prefix(n), 0)
+            if len(often):
+                late = often[np.minimum(np.searchsorted(often, flat), len(often) - 1)] == flat
+                touched = np.bincount(of[late], minlength=len(n)) > 0
+                rows = touched[of]
+                flat = flat.copy()
+                flat[rows] = flat[rows][np.lexsort((flat[rows], late[rows], of[rows]))]
+            at = np.arange(len(flat)) - begins[of]
+            keep = at < count[of]
+            sig = _signatures(flat, begins)[0]
+            columns = [pa.array(flat[keep].view(np.int64)), part["doc_id"].cast(pa.int64()).take(pa.array(of[keep])), pa.array(tag_of(sig)[of[keep]]), pa.array(n[of[keep]].astype(np.int32)), pa.array(at[keep].astype(np.int32))]
+            yield pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in ENTRIES.split(", ")])
+
+    return docs.select("doc_id", "text").mapInArrow(run, ENTRIES)
 
 
 def boundary(sizes: dict[int, int], rule: Rule, length: float) -> int:
@@ -269,25 +289,53 @@ def light_links(nodes: DataFrame, rule: Rule, most: int) -> DataFrame:
     return met.where((rule.num + rule.den) * F.col("c") >= rule.num * (F.col("n") + F.col("m.n"))).select(F.col("m.node").alias("a"), F.col("node").alias("b")).distinct()
 
 
-def grouped_lists(entries: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Members of groups of lists, dealt to pairs of blocks: grp, p, q, side, node, sig_a, n, sketch, wide, grams, at.
+def met_by_size(entries: DataFrame, rule: Rule) -> DataFrame:
+    """Entries whose list has a partner of a size that can link: the next smaller or the next larger one would be it.
 
-    entries: gram, node, sig_a, at (place in the prefix). A list is led by its smallest member; its group is
-    the least leader of its leader's lists, so that a pair which meets in several lists mostly meets in one group.
+    A list streams through in the order of sizes; of it only the last row is held.
     """
-    lists = entries.groupBy("gram").agg(F.count("*").alias("held"), F.min("node").alias("leader")).where("held > 1").drop("held")
-    led = common.materialise(entries.join(lists, "gram"), "led")
-    least = led.groupBy(F.col("node").alias("of")).agg(F.min("leader").alias("grp"))
-    members = led.join(least, F.col("leader") == F.col("of")).groupBy("grp", "node", "sig_a").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("at"))
-    known = nodes.select(F.col("node").alias("k_node"), F.col("sig_a").alias("k_sig"), "n", "sketch", "wide")
-    members = common.materialise(members.join(known, (F.col("node") == F.col("k_node")) & (F.col("sig_a") == F.col("k_sig"))).drop("k_node", "k_sig"), "members")
-    sized = members.groupBy(F.col("grp").alias("g")).agg(F.count("*").alias("held"), F.sum("n").alias("grams_held")).where("held > 1")
-    sized = sized.select("g", F.greatest(F.ceil(F.col("held") / BLOCK), F.ceil(F.col("grams_held") / TOGETHER)).cast("int").alias("blocks"))
-    mine = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int")
-    return (
-        members.join(sized, F.col("grp") == F.col("g")).withColumn("mine", mine).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .select("grp", F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), (F.col("mine") > F.col("other")).cast("int").alias("side"), "node", "sig_a", "n", "sketch", "wide", "grams", "at")
-    )
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: pa.Table | None = None
+        before = False  # whether the row held has met the one ahead of it
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            rows = pa.Table.from_batches([batch]) if held is None else pa.concat_tables([held, pa.Table.from_batches([batch])])
+            gram, n = rows["gram"].to_numpy(), rows["n"].to_numpy().astype(np.int64)
+            meets = (gram[1:] == gram[:-1]) & (rule.den * n[:-1] >= rule.num * n[1:])
+            keep = np.r_[meets, False] | np.r_[before, meets]
+            before = bool(meets[-1]) if len(meets) else before
+            held = rows.slice(len(n) - 1)
+            yield from rows.slice(0, len(n) - 1).filter(pa.array(keep[:-1])).combine_chunks().to_batches()
+        if held is not None and before:
+            yield from held.combine_chunks().to_batches()
+
+    return entries.repartition("gram").sortWithinPartitions("gram", "n").mapInArrow(run, ENTRIES)
+
+
+def _dealt(rows: DataFrame, key: str, sized: DataFrame, by: str) -> DataFrame:
+    """rows with p, q, side: what sized (of, blocks) names goes to each pair of blocks, the rest to one."""
+    told = rows.join(sized.where("blocks > 1"), F.col(key) == F.col("of"), "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    placed = told.withColumn("mine", F.pmod(F.xxhash64(by), F.col("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    sides = [F.least("mine", "other").alias("p"), F.greatest("mine", "other").alias("q"), (F.col("mine") > F.col("other")).cast("int").alias("side")]
+    return placed.select(*rows.columns, *sides)
+
+
+def grouped_lists(entries: DataFrame) -> DataFrame:
+    """Members of groups of lists, dealt to pairs of blocks: grp, node, tag, n, grams, at, p, q, side.
+
+    A list is led by its smallest member; its group is the least leader of its leader's lists, so that a pair
+    which meets in several lists mostly meets in one group.
+    """
+    lists = entries.groupBy("gram").agg(F.min("node").alias("leader")).withColumnRenamed("gram", "l_gram")
+    led = common.materialise(entries.join(lists, F.col("gram") == F.col("l_gram")).drop("l_gram"), "led")
+    least = led.groupBy(F.col("node").alias("l_node")).agg(F.min("leader").alias("grp"))
+    members = led.join(least, F.col("leader") == F.col("l_node")).groupBy("grp", "node", "tag", "n").agg(F.collect_list("gram").alias("grams"), F.collect_list("at").alias("at"))
+    members = common.materialise(members, "members")
+    sized = members.groupBy(F.col("grp").alias("of")).agg(F.greatest(F.ceil(F.count("*") / BLOCK), F.ceil(F.sum("n") / TOGETHER)).cast("int").alias("blocks"))
+    return _dealt(members, "grp", sized, "node")
 
 
 @dataclass
@@ -306,16 +354,30 @@ class _Held:
     at: np.ndarray
 
     @staticmethod
-    def of(rows: pa.Table) -> _Held:
-        cols = {c: rows[c].to_numpy() for c in ("grp", "p", "q", "side", "node", "n")}
-        change = np.r_[True, (np.diff(cols["grp"]) != 0) | (np.diff(cols["p"]) != 0) | (np.diff(cols["q"]) != 0)]
-        unit = np.cumsum(change) - 1
-        grams, at = rows["grams"].combine_chunks(), rows["at"].combine_chunks()
-        row = np.repeat(np.arange(len(unit)), grams.value_lengths().to_numpy())
-        gram, place = grams.flatten().to_numpy(), at.flatten().to_numpy()
+    def _unit(rows: pa.Table, key: str) -> tuple[np.ndarray, np.ndarray]:
+        cols = [rows[c].to_numpy() for c in (key, "p", "q")]
+        change = np.logical_or.reduce([np.diff(c) != 0 for c in cols])
+        return np.cumsum(np.r_[True, change]) - 1, cols[1] != cols[2]
+
+    @staticmethod
+    def of_lists(rows: pa.Table) -> _Held:
+        """Rows of entries with sketches: each list, or pair of blocks of it, is one unit."""
+        unit, cross = _Held._unit(rows, "gram")
+        n = rows["n"].to_numpy().astype(np.int64)
         sketch = np.frombuffer(b"".join(rows["sketch"].to_pylist()), dtype=np.uint64).reshape(-1, SKETCH // 64)
-        held = _Held(unit, cols["p"] != cols["q"], cols["side"], cols["n"], sketch, rows["wide"].to_pylist(), cols["node"], *(np.zeros(0, np.int64),) * 3)
-        held._keyed(gram, row, place)
+        order = np.lexsort((n, unit))
+        return _Held(unit, cross, rows["side"].to_numpy(), n, sketch, rows["wide"].to_pylist(), rows["node"].to_numpy(), unit[order], order, rows["at"].to_numpy().astype(np.int64)[order])
+
+    @staticmethod
+    def of_groups(rows: pa.Table, flat: np.ndarray, begins: np.ndarray, rule: Rule) -> _Held:
+        """Rows of members with their sets."""
+        unit, cross = _Held._unit(rows, "grp")
+        n = np.diff(begins)
+        sketch = _sketches(flat, n).view(np.uint64)
+        wide = [_wide(flat[begins[k] : begins[k + 1]], rule) if n[k] > SKETCH else None for k in range(len(n))]
+        held = _Held(unit, cross, rows["side"].to_numpy(), n, sketch, wide, rows["node"].to_numpy(), *(np.zeros(0, np.int64),) * 3)
+        grams, at = rows["grams"].combine_chunks(), rows["at"].combine_chunks()
+        held._keyed(grams.flatten().to_numpy(), np.repeat(np.arange(len(unit)), grams.value_lengths().to_numpy()), at.flatten().to_numpy().astype(np.int64))
         return held
 
     def _keyed(self, gram: np.ndarray, row: np.ndarray, at: np.ndarray) -> None:
@@ -401,8 +463,8 @@ class _Roots:
 class _Exact:
     """Counts what pairs of rows share, from their sorted sets."""
 
-    def __init__(self, sets: pa.Array) -> None:
-        self.flat, self.begins = sets.flatten().to_numpy().view(np.uint64), np.r_[0, np.cumsum(sets.value_lengths().to_numpy())]
+    def __init__(self, flat: np.ndarray, begins: np.ndarray) -> None:
+        self.flat, self.begins = flat, begins
         self.dense: np.ndarray | None = None
 
     def shared(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
@@ -425,21 +487,21 @@ class _Exact:
         return out
 
 
-def _units(batches: Iterator[pa.RecordBatch], weight: str | None) -> Iterator[pa.Table]:
-    """Tables of whole groups, of about ROWS rows (and GRAMS n-grams, the sums of the column weight), or one group."""
+def _units(batches: Iterator[pa.RecordBatch], key: str, weigh: bool) -> Iterator[pa.Table]:
+    """Tables of whole units (key, p, q), of about ROWS rows (and GRAMS n-grams, where these are weighed), or one unit."""
     held: list[pa.RecordBatch] = []
     rows = grams = 0
 
     def cut(table: pa.Table) -> int:
-        grp, p, q = (table[c].to_numpy() for c in ("grp", "p", "q"))
-        return len(grp) - int(((grp == grp[-1]) & (p == p[-1]) & (q == q[-1])).sum())
+        of, p, q = (table[c].to_numpy() for c in (key, "p", "q"))
+        return len(of) - int(((of == of[-1]) & (p == p[-1]) & (q == q[-1])).sum())
 
     for batch in batches:
         for k in range(0, batch.num_rows, 2048):
             part = batch.slice(k, 2048)
             held.append(part)
             rows += part.num_rows
-            grams += int(part[weight].to_numpy().sum()) if weight else 0
+            grams += int(part["n"].to_numpy().sum()) if weigh else 0
             if rows < ROWS and grams < GRAMS:
                 continue
             table = pa.Table.from_batches(held)
@@ -448,34 +510,40 @@ def _units(batches: Iterator[pa.RecordBatch], weight: str | None) -> Iterator[pa
                 yield table.slice(0, at)
             rest = table.slice(at).combine_chunks()
             held, rows = rest.to_batches(), rest.num_rows
-            grams = int(rest[weight].to_numpy().sum()) if weight else 0
+            grams = int(rest["n"].to_numpy().sum()) if weigh else 0
     if rows:
         yield pa.Table.from_batches(held)
 
 
-def likely_members(members: DataFrame, rule: Rule) -> DataFrame:
-    """The rows of grouped_lists() that have a partner which their sketches allow: one row each, never one a pair."""
-    names = ["grp", "p", "q", "side", "node", "sig_a", "n", "sketch", "wide", "grams", "at"]
+def met_by_sketch(entries: DataFrame, sketches: DataFrame, rule: Rule) -> DataFrame:
+    """Entries whose list has a partner that sizes, positions and sketches allow: one row an entry, never one a pair.
+
+    sketches: s_node, s_tag, sketch, wide.
+    """
+    sized = entries.groupBy(F.col("gram").alias("of")).agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("blocks"))
+    told = entries.join(sketches, (F.col("node") == F.col("s_node")) & (F.col("tag") == F.col("s_tag"))).drop("s_node", "s_tag")
+    names = ["gram", "node", "tag", "n", "at"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table in _units(batches, None):
-            held = _Held.of(table)
+        for table in _units(batches, "gram", False):
+            held = _Held.of_lists(table)
             found = np.zeros(len(held.unit), dtype=bool)
             for i, j in held.pairs(rule, lambda i, j: ~(found[i] & found[j])):  # noqa: B023
                 found[i] = found[j] = True
             if found.any():
-                yield from table.filter(pa.array(found)).combine_chunks().to_batches()
+                yield from table.select(names).filter(pa.array(found)).combine_chunks().to_batches()
 
-    dealt = members.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
-    return dealt.select(*names).mapInArrow(run, dealt.select(*names).schema)
+    dealt = _dealt(told, "gram", sized, "node").repartition("gram", "p", "q").sortWithinPartitions("gram", "p", "q", "n")
+    return dealt.mapInArrow(run, ENTRIES).distinct()
 
 
-def exact_links(likely: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
-    """a, b: links, by the exact count, that connect what links in each group; sets: w_doc, w_a, whole."""
+def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
+    """a, b: links, by the exact count, that connect what links in each group; texts: w_doc, w_tag, text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table in _units(batches, "n"):
-            held, exact = _Held.of(table), _Exact(table["whole"].combine_chunks())
+        for table in _units(batches, "grp", True):
+            flat, begins = shingle_sets(table["text"].combine_chunks(), rule.words)
+            held, exact = _Held.of_groups(table, flat, begins, rule), _Exact(flat, begins)
             roots, out = _Roots(held.node), []
             waiting: list[tuple[np.ndarray, np.ndarray]] = []
             most = 256
@@ -507,46 +575,37 @@ def exact_links(likely: DataFrame, sets: DataFrame, rule: Rule) -> DataFrame:
                 if len(a):
                     yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
 
-    sent = likely.join(sets, (F.col("node") == F.col("w_doc")) & (F.col("sig_a") == F.col("w_a"))).drop("w_doc", "w_a")
+    sent = members.join(texts, (F.col("node") == F.col("w_doc")) & (F.col("tag") == F.col("w_tag"))).drop("w_doc", "w_tag")
     dealt = sent.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
     return dealt.mapInArrow(run, "a long, b long")
 
 
-def whole_sets(docs: DataFrame, rule: Rule, wanted: DataFrame) -> DataFrame:
-    """w_doc, w_a, whole of the documents in wanted (node), found by a bitmap; others may come along."""
-    count = wanted.count()
-    bits = min(NODE_BITS_MOST, max(16, int(16 * count).bit_length()))
-    sent = docs.sparkSession.sparkContext.broadcast(common.bitmap_of(wanted.select(F.xxhash64("node").alias("h")), "h", bits))
+def tagged_texts(docs: DataFrame, rule: Rule) -> DataFrame:
+    """w_doc, w_tag, text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            some = batch.filter(pa.array(common.in_bitmap(sent.value, batch["h"].to_numpy().view(np.uint64))))
-            for part in _slices(iter([some])):
-                flat, begins = shingle_sets(part["text"], rule.words)
-                a, _ = _signatures(flat, begins)
-                yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(a), _lists(flat, begins, np.diff(begins))], ["w_doc", "w_a", "whole"])
+        for part in _slices(batches):
+            tags = tag_of(_signatures(*shingle_sets(part["text"], rule.words))[0])
+            yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(tags), part["text"]], ["w_doc", "w_tag", "text"])
 
-    return docs.where("doc_id is not null").select("doc_id", F.xxhash64("doc_id").alias("h"), "text").mapInArrow(run, "w_doc long, w_a long, whole array<long>")
+    return docs.mapInArrow(run, "w_doc long, w_tag int, text string")
 
 
-def heavy_links(docs: DataFrame, nodes: DataFrame, rule: Rule, least: int, repeated: bool = True) -> DataFrame:
-    """a, b: links that connect all sets of at least this size which link; nodes: a row for each distinct set.
+def heavy_links(docs: DataFrame, sets: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarray, least: int, repeated: bool = True) -> DataFrame:
+    """a, b: links that connect all sets of at least this size which link.
 
-    repeated: whether a doc_id may stand in more than one row of docs.
+    nodes: node, the documents that stand for the distinct sets; repeated: whether a doc_id may stand in more
+    than one row of docs: then one row of each (doc_id, set) is sent.
     """
-    often = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held")).where(F.col("held") >= FREQUENT)
-    often = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
-    heavy, prefix = nodes.where(F.col("n") >= least), F.col("prefix")
-    if len(often):
-        better = common.materialise(_reordered(docs, rule, often), "prefixes").dropDuplicates(["r_doc", "r_a", "r_b"])
-        heavy = heavy.join(better, (F.col("node") == F.col("r_doc")) & (F.col("sig_a") == F.col("r_a")) & (F.col("sig_b") == F.col("r_b")), "left")
-        prefix = F.coalesce("better", "prefix")
-    entries = heavy.select("node", "sig_a", F.posexplode(prefix).alias("at", "gram"))
-    likely = common.materialise(likely_members(grouped_lists(entries, nodes), rule), "likely")
-    sets = whole_sets(docs, rule, likely.select("node").distinct())
-    if repeated:  # a row and its repeat have one set: one of them is sent
-        sets = sets.dropDuplicates(["w_doc", "w_a"])
-    return common.materialise(exact_links(likely, sets, rule), "links")
+    once = (lambda f, *names: f.dropDuplicates(list(names))) if repeated else (lambda f, *names: f)
+    entries = once(entries_of(_wanted(docs.select("doc_id", "text"), nodes), rule, frequent, least), "gram", "node", "tag")
+    entries = common.materialise(met_by_size(entries, rule), "entries")
+    sketches = sets.where(F.col("n") >= least).select(F.col("doc_id").alias("s_node"), F.col("sig_a").bitwiseAND(F.lit(0x7FFF)).cast("int").alias("s_tag"), "sketch", "wide")
+    likely = common.materialise(met_by_sketch(entries, once(sketches, "s_node", "s_tag", "sketch"), rule), "likely")
+    common.drop_table(entries)
+    members = grouped_lists(likely)
+    texts = once(tagged_texts(_wanted(docs.select("doc_id", "text"), likely.select("node").distinct()), rule), "w_doc", "w_tag", "text")
+    return common.materialise(exact_links(members, texts, rule), "links")
 
 
 def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa: B008
@@ -556,21 +615,22 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     rows that share a doc_id share its component when any of them links; a null doc_id links with nothing.
     """
     sets = common.materialise(sets_of(docs, rule), "sets")
-    named = sets.where("n > 0 and doc_id is not null").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("node"))
-    named = common.materialise(named, "named")
-    keys = named.select(F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), F.col("node"))
-    nodes = sets.join(keys, (F.col("sig_a") == F.col("k_a")) & (F.col("sig_b") == F.col("k_b")) & (F.col("doc_id") == F.col("node"))).dropDuplicates(["node", "sig_a", "sig_b"]).select("node", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small")
-    nodes = common.materialise(nodes, "nodes")
-    stats = nodes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held")).agg(F.sum("held"), F.sum(F.col("held") * F.col("held"))).first()
-    sizes = {r.n: r["count"] for r in nodes.where(F.col("n") <= rule.most(LIGHT_MOST)).groupBy("n").count().collect()}
-    light = boundary(sizes, rule, (stats[1] or 0) / max(stats[0] or 0, 1) - 1)
+    named = common.materialise(sets.where("n > 0 and doc_id is not null").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("node")), "named")
     repeated = not sets.groupBy("doc_id").count().where("doc_id is not null and count > 1").isEmpty()
-    links = heavy_links(docs, nodes, rule, rule.least(light + 1), repeated)
+    seen = Observation("lists")
+    grams = _wanted(sets.select("doc_id", "prefix"), named).select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
+    often = common.materialise(grams.observe(seen, F.sum("held").alias("entries"), F.sum(F.col("held") * F.col("held")).alias("squares")).where(F.col("held") >= FREQUENT), "frequent")
+    frequent = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
+    sizes = {r.n: r["count"] for r in named.where(F.col("n") <= rule.most(LIGHT_MOST)).groupBy("n").count().collect()}
+    light = boundary(sizes, rule, (seen.get["squares"] or 0) / max(seen.get["entries"] or 0, 1) - 1)
+    links = heavy_links(docs, sets, named.select("node"), rule, frequent, rule.least(light + 1), repeated)
+    keys = named.select(F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), "node")
     if light:
-        links = links.unionByName(light_links(nodes, rule, light))
+        small = sets.where(F.col("n").between(1, light)).select("doc_id", "n", "sig_a", "sig_b", "small")
+        some = small.join(keys, (F.col("sig_a") == F.col("k_a")) & (F.col("sig_b") == F.col("k_b")) & (F.col("doc_id") == F.col("node")))
+        links = links.unionByName(light_links(some.dropDuplicates(["node", "sig_a", "sig_b"]).select("node", "n", "small"), rule, light))
     # rows of one doc_id with several sets are one node of the graph
     found = components(links)
-    common.drop_table(nodes)
     labelled = named.join(found.withColumnRenamed("node", "f_node"), F.col("node") == F.col("f_node"), "left").select(
         F.col("sig_a").alias("k_a"), F.col("sig_b").alias("k_b"), F.coalesce("component", "node").alias("component"))
     told = sets.select("doc_id", "n", F.when((F.col("n") > 0) & F.col("doc_id").isNotNull(), F.col("sig_a")).alias("sig_a"), "sig_b")
