@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -46,6 +47,94 @@ def decode(row: dict) -> tuple[np.ndarray, np.ndarray | None]:
     return off, payload[off] if row["mode"] == DENSE else payload
 
 
+# ---- many chunks at once: masks as the rows of a matrix of words --------------------------------------
+
+
+def words_matrix(lists: pa.Array, n_cells: int) -> np.ndarray:
+    """Lists of mask words as rows; a null list is a row of zeros."""
+    width = -(-n_cells // 64)
+    out = np.zeros((len(lists), width), dtype=np.uint64)
+    held = np.asarray(lists.is_valid())
+    out[held] = lists.flatten().to_numpy(zero_copy_only=False).view(np.uint64).reshape(-1, width)
+    return out
+
+
+def mask_matrix(batch: pa.RecordBatch, n_cells: int, prefix: str = "") -> np.ndarray:
+    """The masks of a batch of chunks of any mode, a row of words each."""
+    modes = batch[f"{prefix}mode"].to_numpy()
+    width = -(-n_cells // 64)
+    out = np.zeros((len(modes), width), dtype=np.uint64)
+    plain = modes <= SPARSE
+    words, upper, offsets = batch[f"{prefix}words"], batch[f"{prefix}upper"], batch[f"{prefix}offsets"]
+    if plain.any():
+        out[plain] = words.filter(pa.array(plain)).flatten().to_numpy().view(np.uint64).reshape(-1, width)
+    for k in np.flatnonzero(modes == SUPER).tolist():
+        out[k] = bitmask.from_super(upper[k].values.to_numpy().view(np.uint64), words[k].values.to_numpy().view(np.uint64), n_cells)
+    few = modes == OFFSET
+    if few.any():
+        lists = offsets.filter(pa.array(few))
+        bits = np.zeros((int(few.sum()), width * 64), dtype=np.uint8)
+        bits[np.repeat(np.arange(len(bits)), lists.value_lengths().to_numpy()), lists.flatten().to_numpy()] = 1
+        out[few] = np.packbits(bits, axis=1, bitorder="little").view(np.uint64)
+    return out
+
+
+def unpacked(masks: np.ndarray) -> np.ndarray:
+    """The bits of all rows, one after the other."""
+    return np.unpackbits(np.ascontiguousarray(masks).view(np.uint8).ravel(), bitorder="little").view(bool)
+
+
+def packed(bits: np.ndarray, shape: tuple[int, int]) -> np.ndarray:
+    return np.packbits(bits, bitorder="little").view(np.uint64).reshape(shape)
+
+
+def packed_payload(batch: pa.RecordBatch, masks: np.ndarray, prefix: str = "") -> np.ndarray:
+    """The values of the valid cells of all chunks, in order; dense chunks lose their empty cells."""
+    lists = batch[f"{prefix}payload"]
+    flat = lists.flatten().to_numpy(zero_copy_only=False)
+    dense = batch[f"{prefix}mode"].to_numpy() == DENSE
+    if not dense.any():
+        return flat
+    lengths = lists.value_lengths().to_numpy()
+    keep = np.ones(len(flat), dtype=bool)
+    begins = np.r_[0, np.cumsum(lengths)]
+    for k in np.flatnonzero(dense).tolist():
+        keep[begins[k] : begins[k + 1]] = unpacked(masks[k : k + 1])[: lengths[k]]
+    return flat[keep]
+
+
+# ---- access: one value by rank, or a scan over all ------------------------------------------------------
+
+
+def access(wanted: int, n_valid: int, mode: int) -> str:
+    """How to reach the values of some cells: by rank at random, or by a scan that carries the count along.
+
+    A rank counts up to a block of words (sparse) or searches the list (offset); a scan passes each valid cell once.
+    """
+    if mode == DENSE:
+        return "direct"
+    steps = {SPARSE: bitmask.BLOCK // 8, SUPER: bitmask.BLOCK // 4, OFFSET: 8}[mode]
+    return "random" if wanted * steps < n_valid else "scan"
+
+
+def values_at(row: dict, at: np.ndarray) -> np.ndarray:
+    """The values of valid cells at sorted offsets, by the access that their number calls for."""
+    payload, mode = np.asarray(row["payload"]), row["mode"]
+    how = access(len(at), row["n_valid"], mode)
+    if how == "direct":
+        return payload[at]
+    if how == "scan":
+        off, values = decode(row)
+        return values[np.searchsorted(off, at)]
+    if mode == OFFSET:
+        return payload[np.searchsorted(np.asarray(row["offsets"]), at)]
+    words = np.asarray(row["words"], dtype=np.int64).view(np.uint64)
+    if mode == SUPER:
+        upper = np.asarray(row["upper"], dtype=np.int64).view(np.uint64)
+        return payload[[bitmask.rank_super(upper, words, int(p)) for p in at]]
+    return payload[bitmask.rank_vectorised(words, at, np.asarray(row["milestones"]))]
+
+
 def sizes(n: Column, valid: Column, nonzero_words: Column, width: int) -> dict[str, Column]:
     """Bytes of a chunk in each mode."""
     words = F.call_function("div", (n + 63).cast("long"), F.lit(64).cast("long"))

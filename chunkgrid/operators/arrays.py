@@ -50,20 +50,23 @@ def focal_by_overlap(cells: DataFrame, spec: ArraySpec, attr: str, radius: int)
         out: list[np.ndarray] = []
         ids = parts["chunk_id"]
         edges = np.r_[0, np.flatnonzero(np.diff(ids)) + 1, len(ids)]
+        axes = [*still, *moved]
+        pad = [0] * len(still) + [radius] * len(moved)
         for a, b in zip(edges[:-1], edges[1:], strict=True):
             c = {k: v[a:b] for k, v in parts.items()}
-            base = [int(c[d].min()) - radius for d in moved]
-            shape = [int(c[d].max()) - base[k] + radius + 1 for k, d in enumerate(moved)]
-            at = tuple(c[d] - base[k] for k, d in enumerate(moved))
+            # dimensions without overlap are axes of the grid too, but no window reaches along them
+            base = [int(c[d].min()) - p for d, p in zip(axes, pad, strict=True)]
+            shape = [int(c[d].max()) - base[k] + pad[k] + 1 for k, d in enumerate(axes)]
+            at = tuple(c[d] - base[k] for k, d in enumerate(axes))
             sums, counts = np.zeros(shape, dtype=np.int64), np.zeros(shape, dtype=np.int64)
             sums[at], counts[at] = c[attr], 1
-            for axis in range(len(moved)):
+            for axis in range(len(still), len(axes)):
                 sums, counts = _box_sum(sums, axis, radius), _box_sum(counts, axis, radius)
             own = c["halo"] == 0
             mine = tuple(x[own] for x in at)
-            out.append(np.stack([*[c[d][own] for d in [*still, *moved]], sums[mine], counts[mine]]))
+            out.append(np.stack([*[c[d][own] for d in axes], sums[mine], counts[mine]]))
         whole = np.concatenate(out, axis=1) if out else np.zeros((len(spec.names) + 2, 0), dtype=np.int64)
-        return pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in whole], [*still, *moved, "sum", "n"])
+        return pa.RecordBatch.from_arrays([pa.array(r, pa.int64()) for r in whole], [*axes, "sum", "n"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held_rows: list[pa.RecordBatch] = []
@@ -128,16 +131,34 @@ class ArrayAggregate:
                     yield pa.RecordBatch.from_arrays([*[pa.array(groups[:, k], pa.int64()) for k in range(len(dims))], *[pa.array(state[f], pa.float64()) for f in self.fields]], [*dims, *self.fields])
 
         def final(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            tables = [b for b in batches if b.num_rows]
-            if tables:
-                table = pa.Table.from_batches(tables)
+            # states come in the order of their groups: all groups but a batch's last are whole
+            held: list[pa.Table] = []
+
+            def evaluated(table: pa.Table) -> pa.RecordBatch:
                 key = np.stack([table[d].to_numpy() for d in dims], axis=1)
                 groups, at = np.unique(key, axis=0, return_inverse=True)
                 state = self.init(len(groups))
                 self.merge(state, at.ravel(), {f: table[f].to_numpy() for f in self.fields})
-                yield pa.RecordBatch.from_arrays([*[pa.array(groups[:, k], pa.int64()) for k in range(len(dims))], pa.array(self.evaluate(state), pa.float64())], [*dims, "value"])
+                return pa.RecordBatch.from_arrays([*[pa.array(groups[:, k], pa.int64()) for k in range(len(dims))], pa.array(self.evaluate(state), pa.float64())], [*dims, "value"])
+
+            def merged(table: pa.Table) -> pa.Table:
+                state = self.init(1)
+                self.merge(state, np.zeros(table.num_rows, dtype=np.int64), {f: table[f].to_numpy() for f in self.fields})
+                return pa.table({**{d: table[d][:1] for d in dims}, **{f: pa.array(state[f], pa.float64()) for f in self.fields}})
+
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                table = pa.concat_tables([*held, pa.Table.from_batches([batch])])
+                key = np.stack([table[d].to_numpy() for d in dims], axis=1)
+                cut = len(key) - int((key == key[-1]).all(axis=1).sum())
+                if cut:
+                    yield evaluated(table.slice(0, cut))
+                held = [merged(table.slice(cut))]
+            if held:
+                yield evaluated(held[0])
 
-        return cells.select(*dims, attr).mapInArrow(states, state_schema).repartition(*dims).mapInArrow(final, keys + ", value double")
+        return cells.select(*dims, attr).mapInArrow(states, state_schema).repartition(*dims).sortWithinPartitions(*dims).mapInArrow(final, keys + ", value double")
 
 
 def geometric_mean() -> ArrayAggregate:
@@ -196,6 +217,3 @@ def transpose(cells: DataFrame, a: str, b: str) -> DataFrame:
 def concat(cells: DataFrame, other: DataFrame, along: str, by: int) -> DataFrame:
     return cells.unionByName(other.withColumn(along, F.col(along) + by))
 
-
-def rechunked(cells: DataFrame, spec: ArraySpec) -> DataFrame:
-    return cells.groupBy(mapper.chunk_id(spec).alias("chunk_id")).agg(F.count("*").alias("n_valid"))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from chunkgrid.functions import mapper
 from chunkgrid.sources import ingest
-from chunkgrid.sources.datasets import BANDS, BOX_HI, BOX_LO, sky, sky_spec
+from chunkgrid.sources.datasets import BANDS, BOX_HI, BOX_LO, density_bound, sky, sky_spec
 
 
 def dense(spark: SparkSession, sf_dir: str, q: str, ranged: bool) -> DataFrame:
@@ -55,7 +55,7 @@ def dense(spark: SparkSession, sf_dir: str, q: str, ranged: bool) -> DataFrame:
     if q == "q4_select":
         return left
     if q == "q5_density":
-        return left.groupBy("img", div("y", 16).alias("by"), div("x", 16).alias("bx")).agg(F.count("*").alias("n")).where("n > 12")
+        return left.groupBy("img", div("y", 16).alias("by"), div("x", 16).alias("bx")).agg(F.count("*").alias("n")).where(F.col("n") > density_bound(spark, sf_dir))
     return left.groupBy("img").agg(*mean)
 
 
@@ -71,6 +71,7 @@ def tile_regrid(spark: SparkSession, sf_dir: str, g: int) -> DataFrame:
 
 def plain_sql(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
     """A relational cell table, queried afresh from its files with whatever Catalyst pushes down."""
-    spark.read.parquet(f"{sf_dir}/lineitem.parquet").createOrReplaceTempView("lineitem")
+    for name in ("lineitem", "part", "supplier"):
+        spark.read.parquet(f"{sf_dir}/{name}.parquet").createOrReplaceTempView(name)
     body = sql.replace("//", " div ").replace("year(l_shipdate) - 1995 as img", "cast(year(l_shipdate) - 1995 as bigint) as img")
     return spark.sql(body)

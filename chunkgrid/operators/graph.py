@@ -15,6 +15,7 @@ from chunkgrid.functions import chunk
 from chunkgrid.operators.linalg import BROADCAST_MOST
 from chunkgrid.plans.spec import ArraySpec, DimSpec
 from chunkgrid.sources import ingest
+from chunkgrid.sources.store import checkpointing
 
 BLOCK = 128
 
@@ -99,8 +100,7 @@ def pagerank(edges: DataFrame, n: int, form: str = "bits", alpha: float = 0.85,
 def _by_joins(edges: DataFrame, n: int, form: str, alpha: float, iters: int, dangling: str, log: list | None) -> DataFrame:
     """Ranks stay distributed; every fifth round is checkpointed to the shared folder, so lineage stays short."""
     spark = edges.sparkSession
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints")
+    checkpointing(spark)
     links = (transition(edges) if form == "weighted" else edges.join(edges.groupBy(F.col("src").alias("s")).agg(F.count("*").alias("deg")), F.col("src") == F.col("s")).drop("s")).persist(StorageLevel.MEMORY_AND_DISK)
     links.count()
     ranks = spark.range(n).select(F.col("id").alias("v"), F.lit(1 / n).alias("rank"))

@@ -5,7 +5,10 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from chunkgrid.plans.array import ChunkedArray
 from chunkgrid.plans.spec import ArraySpec, DimSpec
+from chunkgrid.sources import ingest
+from chunkgrid.sources.store import stored
 
 BANDS = ("u", "g", "r", "i", "z")
 BOX_LO, BOX_HI = {"x": 10, "y": 2}, {"x": 150, "y": 60}
@@ -49,6 +52,22 @@ def sky_spec(spark: SparkSession, sf_dir: str, chunk: int = 128, overlap: int =
     return ArraySpec((DimSpec("x", 0, nx, chunk, overlap), DimSpec("y", 0, ny, chunk, overlap), DimSpec("img", 0, 7, 1)), tuple((b, "long") for b in BANDS)).validate()
 
 
+def sky_array(spark: SparkSession, sf_dir: str, lazy: bool = True) -> ChunkedArray:
+    """The sky's chunks, one stored table for each band."""
+    spec = sky_spec(spark, sf_dir)
+    chunks = lambda b: ingest.to_chunks(sky(spark, sf_dir).select(*spec.names, b), spec, b)
+    return ChunkedArray.stored({b: stored(spark, sf_dir, f"sky_{b}", lambda b=b: chunks(b)) for b in BANDS}, spec, lazy)
+
+
+def density_bound(spark: SparkSession, sf_dir: str) -> int:
+    """A tenth above the lines that a bin of 16 x 16 cells gets on average, so that some bins pass at any scale."""
+    spec = sky_spec(spark, sf_dir)
+    return table(spark, sf_dir, "lineitem").count() * 256 * 11 // (10 * 7 * spec.dim("x").size * spec.dim("y").size)
+
+
+BOUND_SQL = "(select count(*) * 256 * 11 from lineitem) // (70 * (select max(p_partkey) + 1 from part) * (select max(s_suppkey) + 1 from supplier))"
+
+
 # ---- ocean: eight-day means ---------------------------------------------------------------------------
 
 

@@ -183,3 +183,39 @@ def nonzero_words(off: Column) -> Column:
     return F.count_distinct(F.call_function("div", off.cast("long"), F.lit(64).cast("long")))
 
 
+def with_offsets(chunks: DataFrame) -> DataFrame:
+    """Sparse chunks whose list of offsets is smaller than their mask get that instead."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            n = batch["n_cells"][0].as_py() if batch.num_rows else 1
+            for part in (batch.slice(k, 64) for k in range(0, batch.num_rows, 64)):
+                modes, valid = part["mode"].to_numpy(), part["n_valid"].to_numpy()
+                small = (modes == chunk.SPARSE) & (valid * 4 < -(-n // 64) * 8)
+                masks = chunk.mask_matrix(part, n)
+                rows = masks[small]
+                bits = chunk.unpacked(rows)
+                at = np.flatnonzero(bits) % (rows.shape[1] * 64)
+                lengths = np.where(small, valid, 0)
+                keep = lambda name: part[name].is_valid().to_numpy(zero_copy_only=False) & ~small  # noqa: B023, E731
+                cleared = {c: pa.array([x if k else None for x, k in zip(part[c].to_pylist(), keep(c), strict=True)], part[c].type) for c in ("words", "milestones")}
+                begins = np.r_[0, np.cumsum(lengths)].astype(np.int32)
+                offsets = pa.ListArray.from_arrays(pa.array(begins, pa.int32()), pa.array(at.astype(np.int32)), mask=pa.array(~small))
+                old = part["offsets"]
+                offsets = offsets if not old.is_valid().to_numpy(zero_copy_only=False).any() else pa.array([a if a is not None else b for a, b in zip(offsets.to_pylist(), old.to_pylist(), strict=True)], old.type)
+                columns = {**{c: part[c] for c in part.schema.names}, **cleared, "mode": pa.array(np.where(small, chunk.OFFSET, modes), pa.int32()), "offsets": offsets}
+                yield pa.RecordBatch.from_arrays([columns[c] for c in part.schema.names], part.schema.names)
+
+    return chunks.mapInArrow(run, chunks.schema)
+
+
+def rechunked(chunks: DataFrame, spec: ArraySpec, new: ArraySpec, attr: str, mode: str = "auto") -> DataFrame:
+    """The same array in chunks of other lengths: one exchange of its cells."""
+    return to_chunks(to_cells(chunks, spec, attr), new, attr, mode)
+
+
+def stored_bytes(chunks: DataFrame, width: int = 8) -> DataFrame:
+    """chunk_id and the bytes that each chunk holds: mask words, upper mask, milestones, offsets and payload."""
+    size = lambda c, w: F.coalesce(F.when(F.col(c).isNotNull(), F.size(c)), F.lit(0)).cast("long") * w
+    payload = size("payload", width) if "payload" in chunks.columns else F.lit(0).cast("long")
+    return chunks.select("chunk_id", "n_valid", (size("words", 8) + size("upper", 8) + size("milestones", 4) + size("offsets", 4) + payload).alias("bytes"))

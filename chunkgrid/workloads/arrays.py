@@ -14,7 +14,7 @@ from chunkgrid.operators import arrays, baselines
 from chunkgrid.plans.array import ChunkedArray
 from chunkgrid.plans.spec import ArraySpec, DimSpec
 from chunkgrid.sources import datasets, ingest
-from chunkgrid.sources.datasets import BOX_HI, BOX_LO, CHUNK_SQL, OCEAN_SQL, OFF_SQL, SKY_K_SQL, SKY_SQL, sky, sky_spec
+from chunkgrid.sources.datasets import BOUND_SQL, BOX_HI, BOX_LO, CHUNK_SQL, OCEAN_SQL, OFF_SQL, SKY_K_SQL, SKY_SQL, density_bound, sky, sky_array, sky_spec
 from chunkgrid.workloads.registry import query
 
 WITH = f"with {SKY_SQL}, {SKY_K_SQL}, a as (select *, {CHUNK_SQL} as chunk_id, {OFF_SQL} as off from sky, k)"
@@ -72,7 +72,7 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 @query("attr_projection", f"with {SKY_SQL} select img, cast(sum(z) as bigint) as z from sky group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
-    return ChunkedArray.of(sky(s, d), sky_spec(s, d)).attr("z").groupBy("img").agg(F.sum("z").alias("z"))
+    return sky_array(s, d).aggregate({"img": 1}, "z").select("img", F.col("total").alias("z"))
 
 
 @query("pack_unpack", f"with {SKY_SQL} select img, y, x, u from sky")
@@ -92,19 +92,24 @@ def _(s: SparkSession, d: str) -> DataFrame:
     select count(*) as chunks, cast(sum(v) as bigint) as valid, cast(sum({N} * 8 + {N} // 8) as bigint) as dense, cast(sum(v * 8 + {N} // 8 + 16) as bigint) as sparse,
     cast(sum(v * 8 + 32 + w1 * 8) as bigint) as super, cast(sum(v * 12) as bigint) as "offset" from c""")
 def _(s: SparkSession, d: str) -> DataFrame:
-    per = ingest.addressed(sky(s, d), sky_spec(s, d)).groupBy("chunk_id").agg(F.count("*").alias("v"), ingest.nonzero_words(F.col("off")).alias("w1"))
-    sizes = chunk.sizes(F.lit(N).cast("long"), F.col("v"), F.col("w1"), 8)
-    return per.agg(F.count("*").alias("chunks"), F.sum("v").alias("valid"), *[F.sum(c).cast("long").alias(k) for k, c in sizes.items()])
+    """Bytes of the chunks themselves, encoded in each mode."""
+    spec, cells = sky_spec(s, d), sky(s, d).select("img", "y", "x", "g")
+    out = None
+    for mode in chunk.MODES:
+        held = ingest.stored_bytes(ingest.to_chunks(cells, spec, "g", mode))
+        one = held.agg(F.count("*").alias("chunks"), F.sum("n_valid").cast("long").alias("valid"), F.sum("bytes").cast("long").alias(mode))
+        out = one if out is None else out.join(one, ["chunks", "valid"])
+    return out
 
 
 @query("offset_conversion", f"{WITH}, c as (select chunk_id, count(*) as v from a group by 1) select v * 4 < {N} // 8 as converted, count(*) as chunks from c group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
-    per = ingest.to_chunks(sky(s, d), sky_spec(s, d), None, "sparse")
-    return per.groupBy((F.col("n_valid") * 4 < N // 8).alias("converted")).agg(F.count("*").alias("chunks"))
+    per = ingest.with_offsets(ingest.to_chunks(sky(s, d), sky_spec(s, d), None, "sparse"))
+    return per.groupBy((F.col("mode") == chunk.OFFSET).alias("converted")).agg(F.count("*").alias("chunks"))
 
 
 def _points(mode: str):  # noqa: ANN202
-    """Values of a thousand cells, by each mode's own access path."""
+    """Values of a thousand cells, by the access that each chunk's mode and number of wanted cells call for."""
 
     def run(s: SparkSession, d: str) -> DataFrame:
         spec = sky_spec(s, d)
@@ -115,15 +120,8 @@ def _points(mode: str):  # noqa: ANN202
         def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 for row in ingest.chunk_rows(batch):
-                    at, payload, words = np.asarray(row["want"]), row["payload"], row["words"]
-                    if mode == "dense":
-                        values = payload[at]
-                    elif mode == "sparse":
-                        values = payload[bitmask.rank_vectorised(words.view(np.uint64), at, row["milestones"])]
-                    elif mode == "super":
-                        values = payload[[bitmask.rank_super(row["upper"].view(np.uint64), words.view(np.uint64), int(p)) for p in at]]
-                    else:
-                        values = payload[np.searchsorted(row["offsets"], at)]
+                    at = np.asarray(row["want"])
+                    values = chunk.values_at(row, at)
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), row["chunk_id"]), pa.int64()), pa.array(at.astype(np.int32)), pa.array(values, pa.int64())], ["chunk_id", "off", "g"])
 
         return chunks.mapInArrow(look, "chunk_id long, off int, g long")
@@ -142,16 +140,23 @@ def _(s: SparkSession, d: str) -> DataFrame:
     spec = sky_spec(s, d)
     lo, hi = {"img": 2, "y": 3, "x": 100}, {"img": 2, "y": 9, "x": 140}
     wanted = ingest.addressed(s.range(100, 141).select(F.col("id").alias("x")).withColumn("y", F.explode(F.sequence(F.lit(3).cast("long"), F.lit(9).cast("long")))).withColumn("img", F.lit(2).cast("long")), spec)
-    chunks = ingest.to_chunks(sky(s, d).where(mapper.in_box(lo, hi)), spec, "g", "sparse").select(F.col("chunk_id").alias("cid"), "words", "payload")
+    chunks = sky_array(s, d).subarray(lo, hi).chunks("g").select(F.col("chunk_id").alias("cid"), "words", F.col("g").alias("payload"))
     hit = wanted.join(chunks, F.col("chunk_id") == F.col("cid"))
     word, bit = F.get("words", F.call_function("div", F.col("off").cast("long"), F.lit(64).cast("long")).cast("int")), F.pmod(F.col("off"), F.lit(64))
     return hit.where(F.bit_get(word, bit) == 1).select("img", "y", "x", F.get("payload", bitmask.rank_column(F.col("words"), F.col("off")).cast("int")).alias("g"))
 
 
-def _ranks(policy: str, whole: bool = False):  # noqa: ANN202
+@query("point_cell", f"with {SKY_SQL} select img, y, x, g from sky where img = 2 and y = 5 and x = (select min(x) from sky where img = 2 and y = 5)")
+def _(s: SparkSession, d: str) -> DataFrame:
+    """One cell by its coordinates; where it lies is asked of the mask first."""
+    a = sky_array(s, d)
+    first = a.subarray({"img": 2, "y": 5}, {"img": 2, "y": 5}).materialize().agg(F.min("x")).first()[0]
+    return a.cell("g", {"img": 2, "y": 5, "x": first}).select("img", "y", "x", "g")
+
+
+def _ranks(policy: str):  # noqa: ANN202
     def run(s: SparkSession, d: str) -> DataFrame:
-        cells = sky(s, d) if whole else sky(s, d).where("img = 0")
-        chunks = ingest.to_chunks(cells, sky_spec(s, d), None, "sparse")
+        chunks = ingest.to_chunks(sky(s, d), sky_spec(s, d), None, "sparse")
 
         def go(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
@@ -174,8 +179,7 @@ def _ranks(policy: str, whole: bool = False):  # noqa: ANN202
 
 
 for _name, _policy in (("rank_naive", "naive"), ("scan_delta", "delta"), ("rank_vectorised", "vectorised"), ("rank_milestone", "milestone"), ("select_kth", "select")):
-    query(_name, f"{WITH} select chunk_id, off, row_number() over (partition by chunk_id order by off) - 1 as rank from a where img = 0")(_ranks(_policy))
-    query(f"{_name}_whole", f"{WITH} select chunk_id, off, row_number() over (partition by chunk_id order by off) - 1 as rank from a")(_ranks(_policy, whole=True))
+    query(_name, f"{WITH} select chunk_id, off, row_number() over (partition by chunk_id order by off) - 1 as rank from a")(_ranks(_policy))
 
 
 def _touched(cells: DataFrame, spec: ArraySpec) -> DataFrame:
@@ -185,13 +189,7 @@ def _touched(cells: DataFrame, spec: ArraySpec) -> DataFrame:
     return rows.agg(F.sum("w").alias("naive"), F.sum(F.call_function("div", F.col("w") + 3, F.lit(4).cast("long"))).alias("vectorised"), F.sum(F.least(F.col("w"), F.when(rest == 0, 64).otherwise(rest))).cast("long").alias("milestone"))
 
 
-@query("words_touched", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a where img = 0)
-    select cast(sum(w) as bigint) as naive, cast(sum((w + 3) // 4) as bigint) as vectorised, cast(sum(least(w, case when w % 64 = 0 then 64 else w % 64 end)) as bigint) as milestone from r""")
-def _(s: SparkSession, d: str) -> DataFrame:
-    return _touched(sky(s, d).where("img = 0"), sky_spec(s, d))
-
-
-@query("words_touched_whole", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a)
+@query("words_touched", f"""{WITH}, r as (select off, (off + 63) // 64 as w from a)
     select cast(sum(w) as bigint) as naive, cast(sum((w + 3) // 4) as bigint) as vectorised, cast(sum(least(w, case when w % 64 = 0 then 64 else w % 64 end)) as bigint) as milestone from r""")
 def _(s: SparkSession, d: str) -> DataFrame:
     return _touched(sky(s, d), sky_spec(s, d))
@@ -256,12 +254,12 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 
 def _array(s: SparkSession, d: str, lazy: bool = True) -> ChunkedArray:
-    return ChunkedArray.of(sky(s, d), sky_spec(s, d), lazy)
+    return sky_array(s, d, lazy)
 
 
 @query("subarray_count", f"with {SKY_SQL} select img, count(*) as n from sky where {IN_BOX} group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
-    return _array(s, d).subarray(BOX_LO, BOX_HI).mask().groupBy("img").agg(F.count("*").alias("n"))
+    return _array(s, d).subarray(BOX_LO, BOX_HI).aggregate({"img": 1}).select("img", "n")
 
 
 @query("filter_band", f"with {SKY_SQL} select img, y, x, u from sky where u >= 60")
@@ -310,7 +308,9 @@ query("eager_mask_chain", _CHAIN)(_chain(False))
 
 @query("mask_materialize", f"with {SKY_SQL} select img, cast(sum(g) as bigint) as g from sky where {IN_BOX} and u >= 30 group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
-    return _array(s, d).subarray(BOX_LO, BOX_HI).filter("u", "u >= 30").materialize("g").groupBy("img").agg(F.sum("g").alias("g"))
+    """The mask of one attribute is made a table and laid on another."""
+    a = _array(s, d)
+    return a.with_mask(a.subarray(BOX_LO, BOX_HI).filter("u", "u >= 30").mask()).aggregate({"img": 1}, "g").select("img", F.col("total").alias("g"))
 
 
 @query("apply_expr", f"with {SKY_SQL} select img, y, x, g // z as mean_g from sky")
@@ -341,7 +341,8 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 @query("rechunk", f"with {SKY_SQL}, k as (select (select max(p_partkey) from part) // 32 + 1 as kx, (select max(s_suppkey) from supplier) // 32 + 1 as ky) select x // 32 + (y // 32) * kx + img * kx * ky as chunk_id, count(*) as n_valid from sky, k group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
-    return arrays.rechunked(sky(s, d), sky_spec(s, d).rechunk({"x": 32, "y": 32}))
+    spec = sky_spec(s, d)
+    return ingest.rechunked(sky_array(s, d).attr("z"), spec, spec.rechunk({"x": 32, "y": 32}), "z").select("chunk_id", F.col("n_valid").cast("long").alias("n_valid"))
 
 
 @query("slice_time", f"with {OCEAN_SQL} select lon // 16 as qx, lat // 16 as qy, count(*) as n from ocean where t = 1 group by 1, 2")
@@ -364,28 +365,32 @@ _Q = {
     "q2_regrid": "select img, y // 3 as gy, x // 3 as gx, cast(sum(g) as double) / count(*) as avg_g, count(*) as n from {src} group by 1, 2, 3",
     "q3_cond_avg": "select img, cast(sum(g) as double) / count(*) as avg_g, count(*) as n from {src} where u >= 30 group by 1",
     "q4_select": "select img, y, x, g from {src} where r >= 5 and g > 5000000",
-    "q5_density": "select img, y // 16 as by, x // 16 as bx, count(*) as n from {src} group by 1, 2, 3 having count(*) > 12",
+    "q5_density": "select img, y // 16 as by, x // 16 as bx, count(*) as n from {src} group by 1, 2, 3 having count(*) > {bound}",
 }
 
 
 def _oracle(q: str, ranged: bool) -> str:
-    return f"with {SKY_SQL}, boxed as (select * from sky where {IN_BOX}) " + _Q[q].format(src="boxed" if ranged else "sky")
+    return f"with {SKY_SQL}, boxed as (select * from sky where {IN_BOX}) " + _Q[q].format(src="boxed" if ranged else "sky", bound=BOUND_SQL)
+
+
+def _mean(a: ChunkedArray, by: dict[str, int], names: dict[str, str]) -> DataFrame:
+    return a.aggregate(by, "g").select(*[F.col(d).alias(n) for d, n in names.items()], (F.col("total").cast("double") / F.col("n")).alias("avg_g"), "n")
 
 
-def _mean(f: DataFrame, *keys) -> DataFrame:  # noqa: ANN002
-    return f.groupBy(*keys).agg((F.sum("g").cast("double") / F.count("*")).alias("avg_g"), F.count("*").alias("n"))
+def _dense_bins(a: ChunkedArray, more_than: int) -> DataFrame:
+    return a.aggregate({"img": 1, "y": 16, "x": 16}).where(F.col("n") > more_than).select("img", F.col("y").alias("by"), F.col("x").alias("bx"), "n")
 
 
-def _run(q: str, a: ChunkedArray) -> DataFrame:
+def _run(q: str, a: ChunkedArray, bound: int) -> DataFrame:
     if q == "q1_avg":
-        return _mean(a.materialize("g"), "img")
+        return _mean(a, {"img": 1}, {"img": "img"})
     if q == "q2_regrid":
-        return arrays.regrid(a.materialize("g"), {"y": 3, "x": 3}, ["img"], {"avg_g": F.sum("g").cast("double") / F.count("*"), "n": F.count("*")})
+        return _mean(a, {"img": 1, "y": 3, "x": 3}, {"img": "img", "y": "gy", "x": "gx"})
     if q == "q3_cond_avg":
-        return _mean(a.filter("u", "u >= 30").materialize("g"), "img")
+        return _mean(a.filter("u", "u >= 30"), {"img": 1}, {"img": "img"})
     if q == "q4_select":
         return a.filter("r", "r >= 5").filter("g", "g > 5000000").materialize("g").select("img", "y", "x", "g")
-    return arrays.density(a.mask(), {"y": 16, "x": 16}, ["img"], 12)
+    return _dense_bins(a, bound)
 
 
 def _register(q: str, ranged: bool) -> None:
@@ -393,7 +398,7 @@ def _register(q: str, ranged: bool) -> None:
 
     def ours(s: SparkSession, d: str) -> DataFrame:
         a = _array(s, d)
-        return _run(q, a.subarray(BOX_LO, BOX_HI) if ranged else a)
+        return _run(q, a.subarray(BOX_LO, BOX_HI) if ranged else a, density_bound(s, d) if q == "q5_density" else 0)
 
     query(q + suffix, _oracle(q, ranged))(ours)
     number = q[:2]
@@ -418,13 +423,13 @@ def _masked_density(k: int, lazy: bool):  # noqa: ANN202
         a = _array(s, d, lazy)
         for band in datasets.BANDS[:k]:
             a = a.filter(band, f"{band} >= 1")
-        return arrays.density(a.mask() if lazy else a.materialize("u"), {"y": 16, "x": 16}, ["img"], 12)
+        return _dense_bins(a, density_bound(s, d))
 
     return run
 
 
 for _k in range(1, 6):
-    _sql = f"with {SKY_SQL} select img, y // 16 as by, x // 16 as bx, count(*) as n from sky where " + " and ".join(f"{b} >= 1" for b in datasets.BANDS[:_k]) + " group by 1, 2, 3 having count(*) > 12"
+    _sql = f"with {SKY_SQL} select img, y // 16 as by, x // 16 as bx, count(*) as n from sky where " + " and ".join(f"{b} >= 1" for b in datasets.BANDS[:_k]) + f" group by 1, 2, 3 having count(*) > {BOUND_SQL}"
     query(f"q5_lazy_k{_k}", _sql)(_masked_density(_k, True))
     query(f"q5_eager_k{_k}", _sql)(_masked_density(_k, False))
 

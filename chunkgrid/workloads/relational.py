@@ -15,13 +15,13 @@ from chunkgrid.functions import mapper
 from chunkgrid.plans.spec import ArraySpec
 from chunkgrid.sources import datasets
 from chunkgrid.sources.datasets import OFF_SQL, SKY_K_SQL, SKY_SQL, sky, sky_spec, table
+from chunkgrid.sources.store import work_root
 from chunkgrid.streaming import events as streams
 from chunkgrid.workloads.registry import query
 
 
 def _scratch(s: SparkSession) -> str:
-    root = s.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
-    return f"{root.rstrip('/')}/chunkgrid-{s.sparkContext.applicationId}/{uuid.uuid4().hex}"
+    return f"{work_root(s)}/chunkgrid-{s.sparkContext.applicationId}/{uuid.uuid4().hex}"
 
 
 # ---- sources and sinks --------------------------------------------------------------------------------
@@ -51,12 +51,7 @@ def _saved_and_loaded(s: SparkSession, cells: DataFrame, spec: ArraySpec) -> Dat
     return ingest.load(s, path)[0].select("img", "y", "x", "g")
 
 
-@query("sink_roundtrip", f"with {SKY_SQL} select img, y, x, g from sky where img = 1")
-def _(s: SparkSession, d: str) -> DataFrame:
-    return _saved_and_loaded(s, sky(s, d).where("img = 1"), sky_spec(s, d))
-
-
-@query("sink_roundtrip_whole", f"with {SKY_SQL} select img, y, x, g from sky")
+@query("sink_roundtrip", f"with {SKY_SQL} select img, y, x, g from sky")
 def _(s: SparkSession, d: str) -> DataFrame:
     return _saved_and_loaded(s, sky(s, d), sky_spec(s, d))
 
@@ -243,12 +238,7 @@ def _unpacked(cells: DataFrame, spec: ArraySpec) -> DataFrame:
     return chunks.mapInArrow(unpack, "img long, off int")
 
 
-@query("udtf_cells", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky where y < 3 and x < 128")
-def _(s: SparkSession, d: str) -> DataFrame:
-    return _unpacked(sky(s, d).where("y < 3 and x < 128"), sky_spec(s, d))
-
-
-@query("udtf_cells_whole", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky")
+@query("udtf_cells", f"with {SKY_SQL}, {SKY_K_SQL} select img, {OFF_SQL} as off from sky")
 def _(s: SparkSession, d: str) -> DataFrame:
     return _unpacked(sky(s, d), sky_spec(s, d))
 

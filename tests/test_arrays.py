@@ -89,3 +89,65 @@ def test_update_forms_agree(spark):
     assert np.allclose(fits[0], fits[1]) and np.allclose(fits[0], fits[2])
     ids = chunks.select("chunk_id", "p_id", "r_id", "parts").collect()
     assert len({r.chunk_id for r in ids}) == len(ids) and all(r.chunk_id % r.parts == r.p_id and r.chunk_id // r.parts == r.r_id for r in ids)
+
+
+@pytest.mark.parametrize("mode", ["auto", "dense", "sparse", "super", "offset"])
+def test_masks_on_chunks_of_any_mode(cells, mode):
+    two = ArraySpec(SPEC.dims, (("v", "long"), ("w", "long")))
+    both = cells.withColumn("w", F.when(F.col("v") % 3 != 0, F.col("v") * 2))
+    a = ChunkedArray.of(both, two, mode=mode).filter("w", "w >= 20 and w < 100").subarray({"x": -2}, {"x": 2})
+    want = [(x, y, v, 2 * v) for x, y, v in _rows(cells, "x", "y", "v") if v % 3 and 20 <= 2 * v < 100 and -2 <= x <= 2]
+    assert _rows(a.materialize("v", "w"), "x", "y", "v", "w") == want
+    assert _rows(a.materialize("v"), "x", "y", "v") == [t[:3] for t in want]
+    assert sum(r.n_valid for r in a.mask().collect()) == len(want)
+    assert _rows(a.filter("v", lambda v: v % 2 == 0).aggregate({"x": 1}, "v"), "x", "total") == sorted(
+        (x, sum(t[2] for t in want if t[0] == x and t[2] % 2 == 0)) for x in {t[0] for t in want if t[2] % 2 == 0})
+    assert _rows(ChunkedArray.of(cells, SPEC, mode=mode).with_mask(a.mask()).materialize("v"), "x", "y", "v") == [t[:3] for t in want]
+
+
+def test_joins_of_masks(cells):
+    left, right = ChunkedArray.of(cells, SPEC).filter("v", "v > 30"), ChunkedArray.of(cells, SPEC).filter("v", "v < 50")
+    rows = _rows(cells, "x", "y", "v")
+    assert _rows(left.join(right, "and"), "x", "y", "v", "v_r") == [(x, y, v, v) for x, y, v in rows if 30 < v < 50]
+    assert _rows(left.join(right, "or").fillna(-1), "x", "y", "v", "v_r") == [(x, y, v if v > 30 else -1, v if v < 50 else -1) for x, y, v in rows]
+
+
+def test_cell_and_conditions(cells):
+    a = ChunkedArray.of(cells, SPEC)
+    x, y, v = _rows(cells, "x", "y", "v")[7]
+    assert _rows(a.cell("v", {"x": x, "y": y}), "x", "y", "v") == [(x, y, v)]
+    with pytest.raises(ValueError, match="comparison"):
+        a.filter("v", "v like 'x'")
+
+
+def test_focal_leaves_dimensions_without_overlap_apart(spark):
+    spec = ArraySpec((DimSpec("x", 0, 6, 3, 1), DimSpec("img", 0, 4, 2)), (("v", "long"),))
+    cells = spark.createDataFrame([(x, i, 10 * i + x) for x in range(6) for i in range(4) if (x + i) % 4], "x long, img long, v long")
+    got = _rows(arrays.focal_by_overlap(cells, spec, "v", 1), "x", "img", "sum", "n")
+    assert got == _rows(arrays.focal_by_exchange(cells, ["x", "img"], ["x"], "v", 1), "x", "img", "sum", "n")
+
+
+def test_rechunk_and_offsets(cells):
+    chunks = ingest.to_chunks(cells, SPEC, "v", "sparse")
+    new = SPEC.rechunk({"x": 8, "y": 2})
+    assert _rows(ingest.to_cells(ingest.rechunked(chunks, SPEC, new, "v"), new, "v"), "x", "y", "v") == _rows(cells, "x", "y", "v")
+    few = ingest.to_chunks(cells.where("v > 70"), SPEC.rechunk({"x": 32, "y": 32}), "v", "sparse")
+    small = ingest.with_offsets(few)
+    assert {r.mode for r in small.collect()} == {3}
+    assert _rows(ingest.to_cells(small, SPEC.rechunk({"x": 32, "y": 32}), "v"), "x", "y", "v") == [t for t in _rows(cells, "x", "y", "v") if t[2] > 70]
+
+
+def test_access_follows_mode_and_number():
+    from chunkgrid.functions import bitmask, chunk
+
+    rng = np.random.default_rng(4)
+    off = np.sort(rng.choice(16384, 3000, replace=False))
+    values = rng.integers(0, 99, 3000)
+    assert [chunk.access(2, 3000, m) for m in range(4)] == ["direct", "random", "random", "random"]
+    assert [chunk.access(2000, 3000, m) for m in range(4)] == ["direct", "scan", "scan", "scan"]
+    for mode in range(4):
+        row = chunk.encode(off, values, 16384, mode)
+        row = {k: v.view(np.int64) if k in ("words", "upper") and v is not None else v for k, v in row.items()}
+        for some in (np.array([5, 700, 2999]), np.arange(0, 3000, 2)):
+            assert (chunk.values_at(row, off[some]) == values[some]).all()
+    assert bitmask.words_touched("milestone", 64 * 65) == 1

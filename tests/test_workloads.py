@@ -42,9 +42,9 @@ def test_whole_table(spark, name):
     from chunkgrid.sources.datasets import sky
     from chunkgrid.workloads import QUERIES
 
-    test_against_sql(spark, f"{name}_whole")
+    test_against_sql(spark, name)
     if name != "words_touched":
-        assert QUERIES[f"{name}_whole"](spark, SF).count() == sky(spark, SF).count()
+        assert QUERIES[name](spark, SF).count() == sky(spark, SF).count()
 
 
 def test_golden_average(spark):
@@ -71,3 +71,14 @@ def test_only_the_entry_knows_the_pipeline_operators():
     for p in (ROOT / "chunkgrid").rglob("*.py"):
         if "llm" not in p.parts:
             assert not re.search(r"chunkgrid\.llm|from \.*llm|corpus_pipeline", p.read_text()), p
+
+
+def test_array_queries_read_stored_chunks(spark):
+    from chunkgrid.workloads import QUERIES
+
+    for name in ("q1_avg_range", "q2_regrid", "q3_cond_avg", "q4_select", "q5_density_range"):
+        plan = QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
+        assert "words" in plan and "payload" in plan or "q5" in name and "words" in plan, name
+        assert "l_partkey" not in plan, name
+        if name.endswith("_range"):
+            assert "chunk_id" in plan.split("PushedFilters: ")[1].split("]")[0], name
