@@ -40,6 +40,8 @@ FREQUENT, FREQUENT_MOST = 128, 1 << 16
 BLOCK, TOGETHER = 8192, 1 << 21
 #: Rows and n-grams that a task takes up before it scans the whole groups among them.
 ROWS, GRAMS = 20_000, 1 << 21
+#: Documents whose n-grams a task holds at once.
+SLICE = 256
 #: The bitmap of wanted documents has about 16 bits for each, and this many (32 MB) at most: past that more sets travel.
 NODE_BITS_MOST = 28
 
@@ -176,8 +178,8 @@ def _lists(flat: np.ndarray, begins: np.ndarray, counts: np.ndarray) -> pa.Array
 
 def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for k in range(0, batch.num_rows, 512):
-            yield batch.slice(k, 512)
+        for k in range(0, batch.num_rows, SLICE):
+            yield batch.slice(k, SLICE)
 
 
 SETS = "doc_id long, n long, sig_a long, sig_b long, sketch binary, wide binary, prefix array<long>, small array<long>"
@@ -208,26 +210,31 @@ def tag_of(sig: np.ndarray) -> np.ndarray:
     return (sig & 0x7FFF).astype(np.int32)
 
 
-def _wanted(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The rows of docs whose doc_id is in ids (node), by a bitmap; a few others, which have its bit, come along."""
-    bits = min(NODE_BITS_MOST, max(16, int(16 * ids.count()).bit_length()))
-    sent = docs.sparkSession.sparkContext.broadcast(common.bitmap_of(ids.select(F.xxhash64("node").alias("h")), "h", bits))
+class _Among:
+    """Whether a doc_id is among some, by a bitmap that is sent to the tasks; a few others, which have its bit, come along."""
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            keep = common.in_bitmap(sent.value, batch["_h"].to_numpy().view(np.uint64))
-            yield batch.filter(pa.array(keep)).drop_columns(["_h"])
+    def __init__(self, ids: DataFrame) -> None:
+        bits = min(NODE_BITS_MOST, max(16, int(16 * ids.count()).bit_length()))
+        self.sent = ids.sparkSession.sparkContext.broadcast(common.bitmap_of(ids.select(F.xxhash64("node").alias("h")), "h", bits))
+
+    def rows(self, batch: pa.RecordBatch) -> pa.RecordBatch:
+        """batch has the hash of its doc_id in _h, which goes."""
+        keep = common.in_bitmap(self.sent.value, batch["_h"].to_numpy().view(np.uint64))
+        return batch.filter(pa.array(keep)).drop_columns(["_h"])
 
-    return docs.where("doc_id is not null").select("*", F.xxhash64("doc_id").alias("_h")).mapInArrow(run, docs.schema)
 
+def _hashed(docs: DataFrame, *names: str) -> DataFrame:
+    return docs.where("doc_id is not null").select("doc_id", *names, F.xxhash64("doc_id").alias("_h"))
 
-def entries_of(docs: DataFrame, rule: Rule, frequent: np.ndarray, least: int) -> DataFrame:
-    """The prefix of each document's set of at least that size: an entry for each n-gram, with its place. Frequent ones come last."""
+
+def entries_of(docs: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarray, least: int) -> DataFrame:
+    """The prefix of the set of at least that size of each document in nodes: an entry for each n-gram, with its place. Frequent ones come last."""
+    among = _Among(nodes)
     sent = docs.sparkSession.sparkContext.broadcast(frequent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         often = sent.value
-        for part in _slices(batches):
+        for part in _slices(among.rows(b) for b in batches):
             flat, begins = shingle_sets(part["text"], rule.words)
             n = np.diff(begins)
             of = np.repeat(np.arange(len(n)), n)
@@ -244,7 +251,7 @@ def entries_of(docs: DataFrame, rule: Rule, frequent: np.ndarray, least: int) ->
             columns = [pa.array(flat[keep].view(np.int64)), part["doc_id"].cast(pa.int64()).take(pa.array(of[keep])), pa.array(tag_of(sig)[of[keep]]), pa.array(n[of[keep]].astype(np.int32)), pa.array(at[keep].astype(np.int32))]
             yield pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in ENTRIES.split(", ")])
 
-    return docs.select("doc_id", "text").mapInArrow(run, ENTRIES)
+    return _hashed(docs, "text").mapInArrow(run, ENTRIES)
 
 
 def boundary(sizes: dict[int, int], rule: Rule, length: float) -> int:
@@ -580,15 +587,16 @@ def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
     return dealt.mapInArrow(run, "a long, b long")
 
 
-def tagged_texts(docs: DataFrame, rule: Rule) -> DataFrame:
-    """w_doc, w_tag, text."""
+def tagged_texts(docs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
+    """w_doc, w_tag, text of the documents in nodes."""
+    among = _Among(nodes)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in _slices(batches):
+        for part in _slices(among.rows(b) for b in batches):
             tags = tag_of(_signatures(*shingle_sets(part["text"], rule.words))[0])
             yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(tags), part["text"]], ["w_doc", "w_tag", "text"])
 
-    return docs.mapInArrow(run, "w_doc long, w_tag int, text string")
+    return _hashed(docs, "text").mapInArrow(run, "w_doc long, w_tag int, text string")
 
 
 def heavy_links(docs: DataFrame, sets: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarray, least: int, repeated: bool = True) -> DataFrame:
@@ -598,13 +606,13 @@ def heavy_links(docs: DataFrame, sets: DataFrame, nodes: DataFrame, rule: Rule,
     than one row of docs: then one row of each (doc_id, set) is sent.
     """
     once = (lambda f, *names: f.dropDuplicates(list(names))) if repeated else (lambda f, *names: f)
-    entries = once(entries_of(_wanted(docs.select("doc_id", "text"), nodes), rule, frequent, least), "gram", "node", "tag")
+    entries = once(entries_of(docs, nodes, rule, frequent, least), "gram", "node", "tag")
     entries = common.materialise(met_by_size(entries, rule), "entries")
     sketches = sets.where(F.col("n") >= least).select(F.col("doc_id").alias("s_node"), F.col("sig_a").bitwiseAND(F.lit(0x7FFF)).cast("int").alias("s_tag"), "sketch", "wide")
     likely = common.materialise(met_by_sketch(entries, once(sketches, "s_node", "s_tag", "sketch"), rule), "likely")
     common.drop_table(entries)
     members = grouped_lists(likely)
-    texts = once(tagged_texts(_wanted(docs.select("doc_id", "text"), likely.select("node").distinct()), rule), "w_doc", "w_tag", "text")
+    texts = once(tagged_texts(docs, likely.select("node").distinct(), rule), "w_doc", "w_tag", "text")
     return common.materialise(exact_links(members, texts, rule), "links")
 
 
@@ -618,7 +626,9 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     named = common.materialise(sets.where("n > 0 and doc_id is not null").groupBy("sig_a", "sig_b", "n").agg(F.min("doc_id").alias("node")), "named")
     repeated = not sets.groupBy("doc_id").count().where("doc_id is not null and count > 1").isEmpty()
     seen = Observation("lists")
-    grams = _wanted(sets.select("doc_id", "prefix"), named).select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
+    among = _Among(named)
+    prefixes = _hashed(sets, "prefix").mapInArrow(lambda batches: (among.rows(b) for b in batches), "doc_id long, prefix array<long>")
+    grams = prefixes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
     often = common.materialise(grams.observe(seen, F.sum("held").alias("entries"), F.sum(F.col("held") * F.col("held")).alias("squares")).where(F.col("held") >= FREQUENT), "frequent")
     frequent = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
     sizes = {r.n: r["count"] for r in named.where(F.col("n") <= rule.most(LIGHT_MOST)).groupBy("n").count().collect()}
