@@ -32,8 +32,10 @@ from .components import components
 from .wordhash import mixed, word_hashes
 
 SKETCH = 256
-#: Sets up to this size can be light.
+#: Sets up to this size can be light, and only those with at most twice as many subsets as n-grams, so that rows stay in proportion.
 LIGHT_MOST = 40
+#: What an entry of an inverted list costs, in rows of subsets: it travels three times, once with its sketch.
+ENTRY_COST = 6
 #: n-grams in this many prefixes are frequent and come last in the order; of them so many are told apart at most.
 FREQUENT, FREQUENT_MOST = 128, 1 << 16
 #: Members, and n-grams of members, that a block of a group holds, about; a larger group is scanned by pairs of blocks.
@@ -262,12 +264,14 @@ def boundary(sizes: dict[int, int], rule: Rule, length: float) -> int:
     """
     best, best_cost = 0, None
     for x in range(LIGHT_MOST + 1):
+        if x and rule.subsets(x) > 2 * x:
+            break
         cost = 0.0
         for n, count in sizes.items():
             if 0 < n <= x:
                 cost += count * rule.subsets(n)
             if n >= rule.least(x + 1):
-                cost += count * (rule.prefix(n) * (1 + length) + n / 8)
+                cost += count * (rule.prefix(n) * (ENTRY_COST + length) + n / 8)
         if best_cost is None or cost < best_cost:
             best, best_cost = x, cost
     return best
@@ -445,26 +449,24 @@ class _Roots:
     def apart(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
         return self.up[self.of[i]] != self.up[self.of[j]]
 
-    def join(self, i: np.ndarray, j: np.ndarray) -> list[int]:
-        """Links the pairs in turn; those that connected something."""
-        up, made = {}, []
+    def join(self, i: np.ndarray, j: np.ndarray) -> None:
+        """Links the pairs in turn; a root is the smallest of its nodes."""
+        up: dict[int, int] = {}
 
         def top(x: int) -> int:
             while x in up:
                 x = up[x]
             return x
 
-        for k, (x, y) in enumerate(zip(self.up[self.of[i]].tolist(), self.up[self.of[j]].tolist(), strict=True)):
+        for x, y in zip(self.up[self.of[i]].tolist(), self.up[self.of[j]].tolist(), strict=True):
             x, y = top(x), top(y)
             if x != y:
                 up[max(x, y)] = min(x, y)
-                made.append(k)
         if up:
             final = np.arange(len(self.names))
             for x in sorted(up):
                 final[x] = final[up[x]]
             self.up = final[self.up]
-        return made
 
 
 class _Exact:
@@ -545,13 +547,13 @@ def met_by_sketch(entries: DataFrame, sketches: DataFrame, rule: Rule) -> DataFr
 
 
 def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
-    """a, b: links, by the exact count, that connect what links in each group; texts: w_doc, w_tag, text."""
+    """a, b: what links in each group, by the exact count, as links to its smallest member; texts: w_doc, w_tag, text."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in _units(batches, "grp", True):
             flat, begins = shingle_sets(table["text"].combine_chunks(), rule.words)
             held, exact = _Held.of_groups(table, flat, begins, rule), _Exact(flat, begins)
-            roots, out = _Roots(held.node), []
+            roots = _Roots(held.node)
             waiting: list[tuple[np.ndarray, np.ndarray]] = []
             most = 256
 
@@ -566,9 +568,7 @@ def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
                     keep = np.r_[True, (np.diff(i) != 0) | (np.diff(j) != 0)]
                     i, j = i[keep], j[keep]
                     sure = exact.shared(i, j) >= rule.shared(held.n[i], held.n[j])  # noqa: B023
-                    i, j = i[sure], j[sure]
-                    made = roots.join(i, j)  # noqa: B023
-                    out.append((held.node[i[made]], held.node[j[made]]))  # noqa: B023
+                    roots.join(i[sure], j[sure])  # noqa: B023
 
             for pair in held.pairs(rule, roots.apart):
                 waiting.append(pair)
@@ -577,10 +577,10 @@ def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
                     most = min(2 * most, 1 << 16)
             if waiting:
                 count()
-            if out:
-                a, b = (np.concatenate(x) for x in zip(*out, strict=True))
-                if len(a):
-                    yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            # what links is told as a star around its smallest member, so that components are found in few rounds
+            far = np.flatnonzero(roots.up != np.arange(len(roots.up)))
+            if len(far):
+                yield pa.RecordBatch.from_arrays([pa.array(roots.names[roots.up[far]], pa.int64()), pa.array(roots.names[far], pa.int64())], ["a", "b"])
 
     sent = members.join(texts, (F.col("node") == F.col("w_doc")) & (F.col("tag") == F.col("w_tag"))).drop("w_doc", "w_tag")
     dealt = sent.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
@@ -600,7 +600,7 @@ def tagged_texts(docs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
 
 
 def heavy_links(docs: DataFrame, sets: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarray, least: int, repeated: bool = True) -> DataFrame:
-    """a, b: links that connect all sets of at least this size which link.
+    """a, b: links that connect all sets of at least this size which link, as stars.
 
     nodes: node, the documents that stand for the distinct sets; repeated: whether a doc_id may stand in more
     than one row of docs: then one row of each (doc_id, set) is sent.
@@ -629,7 +629,7 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     among = _Among(named)
     prefixes = _hashed(sets, "prefix").mapInArrow(lambda batches: (among.rows(b) for b in batches), "doc_id long, prefix array<long>")
     grams = prefixes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
-    often = common.materialise(grams.observe(seen, F.sum("held").alias("entries"), F.sum(F.col("held") * F.col("held")).alias("squares")).where(F.col("held") >= FREQUENT), "frequent")
+    often = common.materialise(grams.observe(seen, F.sum(F.when(F.col("held") < FREQUENT, F.col("held"))).alias("entries"), F.sum(F.when(F.col("held") < FREQUENT, F.col("held") * F.col("held"))).alias("squares")).where(F.col("held") >= FREQUENT), "frequent")
     frequent = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))
     sizes = {r.n: r["count"] for r in named.where(F.col("n") <= rule.most(LIGHT_MOST)).groupBy("n").count().collect()}
     light = boundary(sizes, rule, (seen.get["squares"] or 0) / max(seen.get["entries"] or 0, 1) - 1)
