@@ -86,6 +86,15 @@ def to_super(words: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return pack(some, max(len(words), 1)), words[some]
 
 
+def super_of(off: np.ndarray, n_cells: int) -> tuple[np.ndarray, np.ndarray]:
+    """The same from sorted offsets, without the words that are zero."""
+    off = np.asarray(off, dtype=np.int64)
+    words = off >> 6
+    first = np.flatnonzero(np.r_[True, words[1:] != words[:-1]]) if len(off) else np.zeros(0, np.int64)
+    bits = np.uint64(1) << (off & 63).astype(np.uint64)
+    return pack(words[first], max(-(-n_cells // 64), 1)), np.bitwise_or.reduceat(bits, first) if len(first) else np.zeros(0, "<u8")
+
+
 def from_super(upper: np.ndarray, words: np.ndarray, n_cells: int) -> np.ndarray:
     out = np.zeros(-(-n_cells // 64), dtype="<u8")
     out[unpack(upper, len(out))] = words

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column
@@ -16,18 +18,18 @@ DENSE_FROM = 0.5
 
 def encode(off: np.ndarray, values: np.ndarray | None, n_cells: int, mode: int) -> dict:
     """The stored columns of a chunk; values None keeps the mask alone (an unweighted graph)."""
-    words = bitmask.pack(off, n_cells)
     row = {"mode": mode, "n_cells": n_cells, "n_valid": len(off), "words": None, "upper": None, "milestones": None, "offsets": None, "payload": values}
     if mode == DENSE:
-        row["words"] = words
+        row["words"] = bitmask.pack(off, n_cells)
         if values is not None:
             row["payload"] = np.zeros(n_cells, dtype=values.dtype)
             row["payload"][off] = values
     elif mode == SPARSE:
+        words = bitmask.pack(off, n_cells)
         row |= {"words": words, "milestones": bitmask.milestones(words)}
     elif mode == SUPER:
-        row["upper"], row["words"] = bitmask.to_super(words)
-    else:
+        row["upper"], row["words"] = bitmask.super_of(off, n_cells)
+    else:  # no mask is made: the chunk may be far larger than what it holds
         row["offsets"] = off.astype(np.int32)
     return row
 
@@ -103,6 +105,28 @@ def packed_payload(batch: pa.RecordBatch, masks: np.ndarray, prefix: str = "") -
     return flat[keep]
 
 
+def slices(batch: pa.RecordBatch, n_cells: int, prefixes: tuple[str, ...] = ("",)) -> Iterator[pa.RecordBatch]:
+    """Few enough chunks at a time that their bits, if unpacked, take a few megabytes; listed offsets need no bits."""
+    listed = bool(prefixes) and all(np.isin(batch[f"{p}mode"].to_numpy(), (OFFSET,)).all() for p in prefixes)
+    step = 4096 if listed else max(1, (1 << 22) // n_cells)
+    for k in range(0, batch.num_rows, step):
+        yield batch.slice(k, step)
+
+
+def cells_of(batch: pa.RecordBatch, n_cells: int, prefix: str = "") -> tuple[np.ndarray, np.ndarray, np.ndarray | None]:
+    """Row in the batch, offset and value (None without a payload) of every valid cell, in order."""
+    modes = batch[f"{prefix}mode"].to_numpy()
+    names = batch.schema.names
+    if (modes == OFFSET).all():  # no mask is needed where offsets are listed
+        lists = batch[f"{prefix}offsets"]
+        at, off = np.repeat(np.arange(len(modes)), lists.value_lengths().to_numpy()), lists.flatten().to_numpy().astype(np.int64)
+        return at, off, batch[f"{prefix}payload"].flatten().to_numpy() if f"{prefix}payload" in names else None
+    masks = mask_matrix(batch, n_cells, prefix)
+    found = np.flatnonzero(unpacked(masks))
+    width = masks.shape[1] * 64
+    return found // width, found % width, packed_payload(batch, masks, prefix) if f"{prefix}payload" in names else None
+
+
 # ---- access: one value by rank, or a scan over all ------------------------------------------------------
 
 

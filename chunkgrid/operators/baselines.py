@@ -75,3 +75,52 @@ def plain_sql(spark: SparkSession, sf_dir: str, sql: str) -> DataFrame:
         spark.read.parquet(f"{sf_dir}/{name}.parquet").createOrReplaceTempView(name)
     body = sql.replace("//", " div ").replace("year(l_shipdate) - 1995 as img", "cast(year(l_shipdate) - 1995 as bigint) as img")
     return spark.sql(body)
+
+
+# ---- column-compressed matrices and the library's ---------------------------------------------------------
+
+
+def _columns(m: DataFrame) -> DataFrame:
+    """col, rows, vals: one compressed column a row."""
+    held = m.groupBy("col").agg(F.sort_array(F.collect_list(F.struct("row", "v"))).alias("e"))
+    return held.select("col", F.transform("e", lambda x: x["row"]).alias("rows"), F.transform("e", lambda x: x["v"]).alias("vals"))
+
+
+def csc_mv(m: DataFrame, x: DataFrame) -> DataFrame:
+    """M x: each compressed column is scaled by its entry and scattered over the rows."""
+    vec = x.select(F.col("idx").alias("k"), F.col("v").alias("w"))
+    met = _columns(m).join(vec, F.col("col") == F.col("k"))
+    return met.select(F.inline(F.transform(F.arrays_zip("rows", "vals"), lambda e: F.struct(e["rows"].alias("idx"), (e["vals"] * F.col("w")).alias("p"))))).groupBy("idx").agg(F.sum("p").alias("v"))
+
+
+def csc_vm(x: DataFrame, m: DataFrame) -> DataFrame:
+    """x' M: the entries of a compressed column meet the vector by row and are gathered again."""
+    vec = x.select(F.col("idx").alias("k"), F.col("v").alias("w"))
+    flat = _columns(m).select("col", F.inline(F.transform(F.arrays_zip("rows", "vals"), lambda e: F.struct(e["rows"].alias("row"), e["vals"].alias("v")))))
+    return flat.join(vec, F.col("row") == F.col("k")).groupBy(F.col("col").alias("idx")).agg(F.sum(F.col("v") * F.col("w")).alias("v"))
+
+
+def library_gram(spark: SparkSession, m: DataFrame, width: int) -> DataFrame:
+    """The library's Gram matrix of rows; width squared numbers reach the driver, so it must be small."""
+    from pyspark.mllib.linalg import Vectors
+    from pyspark.mllib.linalg.distributed import RowMatrix
+
+    if width > 4096:
+        raise ValueError("a Gram matrix on the driver: too many columns")
+    rows = m.groupBy("row").agg(F.sort_array(F.collect_list(F.struct("col", "v"))).alias("e"))
+    g = RowMatrix(rows.select("e").rdd.map(lambda r: Vectors.sparse(width, [(x["col"], float(x["v"])) for x in r["e"]]))).computeGramianMatrix().toArray()
+    i, j = np.nonzero(np.ones_like(g))
+    return spark.createDataFrame(pa.table({"row": pa.array(i, pa.int64()), "col": pa.array(j, pa.int64()), "v": pa.array(np.rint(g[i, j]).astype(np.int64))}))
+
+
+def library_matmul(spark: SparkSession, a, b) -> DataFrame:  # noqa: ANN001
+    """The library's BlockMatrix product of two matrices; entries come back as doubles and are rounded to whole numbers."""
+    from pyspark.mllib.linalg.distributed import CoordinateMatrix, MatrixEntry
+
+    def there(m):  # noqa: ANN001, ANN202
+        rows, cols = (d.size for d in m.spec.dims)
+        entries = m.cells().rdd.map(lambda r: MatrixEntry(r["row"], r["col"], float(r["v"])))
+        return CoordinateMatrix(entries, rows, cols).toBlockMatrix(512, 512)
+
+    product = there(a).multiply(there(b)).toCoordinateMatrix().entries.map(lambda e: (e.i, e.j, e.value))
+    return spark.createDataFrame(product, "row long, col long, v double").where("v <> 0").select("row", "col", F.round("v").cast("long").alias("v"))

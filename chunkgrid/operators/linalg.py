@@ -1,12 +1,10 @@
-"""Matrices as cells (row, col, v) or blocks: products by several strategies, vectors on either side, Gram."""
+"""Matrices as triples (row, col, v): the forms that products of chunks are compared with, and semirings."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -26,17 +24,6 @@ class Vec:
         return replace(self, orientation="row" if self.orientation == "column" else "column")
 
 
-def elementwise(a: DataFrame, b: DataFrame, op: str) -> DataFrame:
-    """add and sub keep cells valid in either side, product those valid in both; zeros are dropped."""
-    right = b.select("row", "col", F.col("v").alias("w"))
-    if op == "product":
-        out = a.join(right, ["row", "col"]).select("row", "col", (F.col("v") * F.col("w")).alias("v"))
-    else:
-        sign = 1 if op == "add" else -1
-        out = a.join(right, ["row", "col"], "full").select("row", "col", (F.coalesce("v", F.lit(0)) + F.coalesce("w", F.lit(0)) * sign).alias("v"))
-    return out.where("v <> 0")
-
-
 def scale(a: DataFrame, k: int) -> DataFrame:
     return a.select("row", "col", (F.col("v") * k).alias("v"))
 
@@ -47,103 +34,26 @@ def coo_matmul(a: DataFrame, b: DataFrame, mul: Callable[[Column, Column], Colum
     return a.join(right, F.col("col") == F.col("k")).groupBy("row", F.col("out").alias("col")).agg(add(mul(F.col("v"), F.col("w"))).alias("v"))
 
 
-def blocks(m: DataFrame, size: int, key: str) -> DataFrame:
-    """br, bc and the block's cells; key: the block index that the product contracts, to deal by."""
-    div = lambda c: F.call_function("div", F.col(c).cast("long"), F.lit(size).cast("long"))
-    rem = lambda c: F.pmod(F.col(c), F.lit(size)).cast("int")
-    cells = m.select(div("row").alias("br"), div("col").alias("bc"), rem("row").alias("r"), rem("col").alias("c"), "v")
-    return cells.groupBy("br", "bc").agg(F.collect_list("r").alias("r"), F.collect_list("c").alias("c"), F.collect_list("v").alias("v"))
-
-
-def _extremes(column: pa.ListArray) -> tuple[int, int]:
-    flat = column.flatten().to_numpy(zero_copy_only=False)
-    return (int(flat.min()), int(flat.max())) if len(flat) else (0, 0)
-
-
-def _product(left: pa.Table, right: pa.Table, size: int, integer: bool) -> pa.Table:
-    """All block products of one contraction block; both sides' masks decide which terms are multiplied."""
-    # doubles hold the sums exactly, and multiply faster, as long as the numbers are small
-    small = not integer or all(abs(v) < 1 << 21 for t in (left, right) for c in t["v"].chunks for v in _extremes(c))
-    kind = np.float64 if small else np.int64
-    sums: dict[tuple[int, int], np.ndarray] = {}
-
-    def dense(t: pa.Table, k: int) -> np.ndarray:
-        out = np.zeros((size, size), dtype=kind)
-        out[t["r"][k].values.to_numpy(), t["c"][k].values.to_numpy()] = t["v"][k].values.to_numpy()
-        return out
-
-    rights = [(right["bc"][k].as_py(), dense(right, k)) for k in range(right.num_rows)]
-    for k in range(left.num_rows):
-        a = dense(left, k)
-        rows, inner = np.flatnonzero(a.any(axis=1)), np.flatnonzero(a.any(axis=0))
-        for bc, b in rights:
-            shared = inner[b[inner].any(axis=1)]
-            if len(shared):
-                part = a[np.ix_(rows, shared)] @ b[shared]
-                key = (left["br"][k].as_py(), bc)
-                whole = sums.setdefault(key, np.zeros((size, size), dtype=kind))
-                whole[rows] += part
-    out = [(br, bc, *np.nonzero(s), s[np.nonzero(s)]) for (br, bc), s in sums.items()]
-    t = pa.int64() if integer else pa.float64()
-    if integer:
-        out = [(br, bc, r, c, np.rint(v).astype(np.int64) if small else v) for br, bc, r, c, v in out]
-    return pa.table({
-        "row": pa.array(np.concatenate([br * size + r for br, _, r, _, _ in out]) if out else [], pa.int64()),
-        "col": pa.array(np.concatenate([bc * size + c for _, bc, _, c, _ in out]) if out else [], pa.int64()),
-        "v": pa.array(np.concatenate([v for *_, v in out]) if out else [], t),
-    })
-
-
-def matmul(a: DataFrame, b: DataFrame, size: int = 128, strategy: str = "shuffle") -> DataFrame:
-    """Block product. shuffle: join pairs of blocks, multiply, reduce; local: both sides are dealt by the contracted
-    block and one cogroup multiplies and pre-adds, so that only partial results are exchanged; broadcast: the
-    right side's triples go to every task, if a count finds them few enough.
-    """
-    integer = a.schema["v"].dataType.simpleString() == "bigint" and b.schema["v"].dataType.simpleString() == "bigint"
-    kind = "long" if integer else "double"
-    if strategy == "broadcast":
-        if b.count() > BROADCAST_MOST:
-            return matmul(a, b, size, "local")
-        return coo_matmul(a, F.broadcast(b))
-    left, right = blocks(a, size, "bc"), blocks(b, size, "br")
-    schema = f"row long, col long, v {kind}"
-    if strategy == "local":
-        done = left.groupBy("bc").cogroup(right.groupBy("br")).applyInArrow(lambda x, y: _product(x, y, size, integer), schema)
-    else:
-        named = right.select(F.col("br").alias("k"), F.col("bc").alias("bc2"), F.col("r").alias("r2"), F.col("c").alias("c2"), F.col("v").alias("v2"))
-
-        def pairs(batches):  # noqa: ANN001, ANN202
-            for batch in batches:
-                for k in range(batch.num_rows):
-                    one = pa.Table.from_batches([batch.slice(k, 1)])
-                    other = one.select(["bc2", "r2", "c2", "v2"]).rename_columns(["bc", "r", "c", "v"])
-                    yield from _product(one, other, size, integer).to_batches()
-
-        done = left.join(named, F.col("bc") == F.col("k")).mapInArrow(pairs, schema)
-    return done.groupBy("row", "col").agg(F.sum("v").alias("v")).where("v <> 0")
-
-
-def mv(m: DataFrame, x: DataFrame, size: int | None = None) -> DataFrame:
-    """M x: join on the column, sum by row; x (idx, v) is broadcast only when its count allows."""
-    few = (x.count() if size is None else size) <= BROADCAST_MOST
+def broadcast_matmul(a: DataFrame, b: DataFrame, most: int = BROADCAST_MOST) -> DataFrame:
+    """The right side's triples go to every task, if a count finds them few enough; else both sides are joined."""
+    return coo_matmul(a, F.broadcast(b) if b.count() <= most else b)
+
+
+def coo_mv(m: DataFrame, x: DataFrame) -> DataFrame:
+    """M x on triples: join on the column, sum by row."""
     vec = x.select(F.col("idx").alias("k"), F.col("v").alias("w"))
-    return m.join(F.broadcast(vec) if few else vec, F.col("col") == F.col("k")).groupBy(F.col("row").alias("idx")).agg(F.sum(F.col("v") * F.col("w")).alias("v"))
+    return m.join(vec, F.col("col") == F.col("k")).groupBy(F.col("row").alias("idx")).agg(F.sum(F.col("v") * F.col("w")).alias("v"))
 
 
-def vm(x: DataFrame, m: DataFrame, size: int | None = None) -> DataFrame:
-    """x' M without transposing M: join on the row, sum by column."""
-    few = (x.count() if size is None else size) <= BROADCAST_MOST
+def coo_vm(x: DataFrame, m: DataFrame) -> DataFrame:
+    """x' M on triples: join on the row, sum by column."""
     vec = x.select(F.col("idx").alias("k"), F.col("v").alias("w"))
-    return m.join(F.broadcast(vec) if few else vec, F.col("row") == F.col("k")).groupBy(F.col("col").alias("idx")).agg(F.sum(F.col("v") * F.col("w")).alias("v"))
+    return m.join(vec, F.col("row") == F.col("k")).groupBy(F.col("col").alias("idx")).agg(F.sum(F.col("v") * F.col("w")).alias("v"))
 
 
 def gram(m: DataFrame) -> DataFrame:
-    """M' M: the upper triangle by a self-join on the row, then mirrored."""
+    """M' M on triples: the upper triangle by a self-join on the row, then mirrored."""
     right = m.select(F.col("row").alias("k"), F.col("col").alias("col2"), F.col("v").alias("w"))
     upper = m.join(right, (F.col("row") == F.col("k")) & (F.col("col") <= F.col("col2"))).groupBy("col", "col2").agg(F.sum(F.col("v") * F.col("w")).alias("v"))
     mirrored = upper.where("col <> col2").select(F.col("col2").alias("row"), "col", "v")
     return upper.select(F.col("col").alias("row"), F.col("col2").alias("col"), "v").unionByName(mirrored)
-
-
-def transpose(m: DataFrame) -> DataFrame:
-    return m.select(F.col("col").alias("row"), F.col("row").alias("col"), "v")

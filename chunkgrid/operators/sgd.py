@@ -17,11 +17,15 @@ LINKS: dict[str, Callable[[np.ndarray], np.ndarray]] = {
     "sigmoid": lambda z: 1 / (1 + np.exp(-np.clip(z, -700, 700))),
     "identity": lambda z: z,
 }
+#: Weights, which every task gets, take 256 MB at most.
+FEATURES_MOST = 1 << 25
 CHUNK = "chunk_id long, p_id int, r_id int, parts int, rows array<long>, row_at array<int>, cols array<int>, vals array<double>, y array<double>"
 
 
 def training_chunks(cells: DataFrame, labels: DataFrame, rows_per_chunk: int = 64, partitions: int = 4) -> DataFrame:
-    """Row chunks where the rows lie, numbered without a shuffle: id = partitions * count in the partition + partition.
+    """Row chunks, numbered where they lie: id = partitions * count in the partition + partition, so numbers need no exchange.
+
+    Gathering a row's cells and dealing rows to partitions are exchanges, once, before training.
 
     cells: row, col, v; labels: row, y. Ids are unique and tell partition and count back by mod and div.
     """
@@ -57,9 +61,14 @@ def training_chunks(cells: DataFrame, labels: DataFrame, rows_per_chunk: int = 6
 
 
 def sampled(chunks: DataFrame, step: int, every: int, seed: int = 0) -> DataFrame:
-    """Chunks of one step: each partition draws its own counts from the ids alone, so nothing moves."""
+    """Chunks of one step, one of every so many at random: from an id come its partition and its count there, by which
+    that partition draws for itself, so nothing moves. The same seed and step draw the same chunks.
+
+    In each run of `every` counts exactly one is drawn, so that the share is kept in every partition.
+    """
     r, p = F.call_function("div", F.col("chunk_id"), F.col("parts").cast("long")), F.pmod(F.col("chunk_id"), F.col("parts"))
-    return chunks.where(F.pmod(r * 31 + F.lit(step * 17 + seed) + p, F.lit(every)) == 0)
+    run = F.call_function("div", r, F.lit(every).cast("long"))
+    return chunks.where(F.pmod(r, F.lit(every)) == F.pmod(F.xxhash64(F.lit(seed), F.lit(step), p, run), F.lit(every)))
 
 
 @dataclass
@@ -89,14 +98,11 @@ def _gradient(chunks: DataFrame, x: np.ndarray, link: str) -> tuple[np.ndarray,
             yield pa.RecordBatch.from_arrays([pa.array(np.r_[some, -1], pa.int64()), pa.array(np.r_[g[some], float(n)], pa.float64())], ["j", "g"])
 
     got = chunks.mapInArrow(run, "j long, g double").groupBy("j").agg(F.sum("g").alias("g")).toArrow()
-    out, n = np.zeros(len(x)), 0
-    for j, v in zip(got["j"].to_pylist(), got["g"].to_pylist(), strict=True):
-        if j < 0:
-            n = int(v)
-        else:
-            out[j] = v
+    j, g = got["j"].to_numpy(), got["g"].to_numpy()
+    out = np.zeros(len(x))
+    out[j[j >= 0]] = g[j >= 0]
     sent.unpersist()
-    return out, n
+    return out, int(g[j < 0].sum())
 
 
 def _cells_of(chunks: DataFrame) -> DataFrame:
@@ -121,9 +127,9 @@ def _gradient_by_plans(chunks: DataFrame, x: np.ndarray, link: str, update: str)
     else:
         turned = r.repartition("i")
         g = m.join(turned, F.col("row") == F.col("i")).groupBy(F.col("col").alias("j")).agg(F.sum(F.col("v") * F.col("r")).alias("g"))
+    got = g.toArrow()
     out = np.zeros(len(x))
-    for row in g.toArrow().to_pylist():
-        out[row["j"]] = row["g"]
+    out[got["j"].to_numpy()] = got["g"].to_numpy()
     return out, labels.count()
 
 
@@ -134,6 +140,8 @@ def fit(chunks: DataFrame, features: int, batch: str | int = "all", step: float
     single-sample). combine model: each partition descends by itself and the weights are averaged once.
     normalize: mean divides by the rows used, sum does not.
     """
+    if features > FEATURES_MOST:
+        raise ValueError(f"{features} features: weights are held by every task, so at most {FEATURES_MOST} are taken")
     x, squares = np.zeros(features), np.zeros(features)
     done = Fit(x, 0)
     if combine == "model":
@@ -171,8 +179,8 @@ def _average(chunks: DataFrame, features: int, step: float, steps: int, link: st
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(features), pa.int64()), pa.array(x * rows), pa.array(np.full(features, float(rows)))], ["j", "g", "n"])
 
     out = np.zeros(features)
-    for r in chunks.mapInArrow(run, "j long, g double, n double").groupBy("j").agg((F.sum("g") / F.sum("n")).alias("g")).toArrow().to_pylist():
-        out[r["j"]] = r["g"]
+    got = chunks.mapInArrow(run, "j long, g double, n double").groupBy("j").agg((F.sum("g") / F.sum("n")).alias("g")).toArrow()
+    out[got["j"].to_numpy()] = got["g"].to_numpy()
     return Fit(out, steps)
 
 

@@ -70,13 +70,6 @@ class _Boxes:
             masks[k] &= self.cache[part]
 
 
-def _slices(batch: pa.RecordBatch, n_cells: int) -> Iterator[pa.RecordBatch]:
-    """Few enough chunks at a time that their unpacked bits take a few megabytes."""
-    step = max(1, (1 << 22) // n_cells)
-    for k in range(0, batch.num_rows, step):
-        yield batch.slice(k, step)
-
-
 @dataclass(frozen=True)
 class ChunkedArray:
     spec: ArraySpec
@@ -164,7 +157,7 @@ class ChunkedArray:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             boxes = _Boxes(spec, lo, hi)
             for batch in batches:
-                for part in _slices(batch, n):
+                for part in chunk.slices(batch, n, ()):
                     ids = part["chunk_id"].to_numpy()
                     own = [chunk.mask_matrix(part, n, f"t{k}_") for k in range(len(read))]
                     left = own[0].copy()
@@ -302,7 +295,7 @@ class ChunkedArray:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
-                for part in _slices(batch, n):
+                for part in chunk.slices(batch, n, ()):
                     ids = part["chunk_id"].to_numpy()
                     masks = [chunk.words_matrix(part[f"{p}words"], n) for p, _, _ in sides]
                     both = masks[0] & masks[1] if how == "and" else masks[0] | masks[1]

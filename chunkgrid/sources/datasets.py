@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from chunkgrid.operators import blocks
+from chunkgrid.operators import graph as graphs
 from chunkgrid.plans.array import ChunkedArray
 from chunkgrid.plans.spec import ArraySpec, DimSpec
 from chunkgrid.sources import ingest
@@ -126,6 +128,35 @@ MATRICES = {
 }
 
 
+def _extent(spark: SparkSession, sf_dir: str, name: str) -> tuple[int, int]:
+    """Rows and columns, from the dimension tables."""
+    top = lambda t, c: table(spark, sf_dir, t).agg(F.max(c)).first()[0] + 1
+    parts = lambda: top("part", "p_partkey")
+    return {
+        "m_supp_part": lambda: (top("supplier", "s_suppkey"), parts()), "m_order_part": lambda: (top("orders", "o_orderkey"), parts()),
+        "m_stretch": lambda: (top("orders", "o_orderkey") * 4096, parts() * 4096), "m_emb": lambda: (top("embeddings", "vec_id"), 64), "m_follow": lambda: (parts(), parts()),
+    }[name]()
+
+
+#: Chunk lengths: square where both sides are contracted, wide where rows are many and nearly empty.
+MATRIX_CHUNKS = {"m_supp_part": (512, 512), "m_follow": (512, 512), "m_order_part": (512, 1 << 15), "m_stretch": (4096, 1 << 18), "m_emb": (128, 64)}
+
+
+def matrix(spark: SparkSession, sf_dir: str, name: str) -> blocks.Matrix:
+    """The chunks of a matrix, stored twice: in buckets of row blocks and of column blocks."""
+    rows, cols = _extent(spark, sf_dir, name)
+    spec = blocks.matrix_spec(rows, cols, MATRIX_CHUNKS[name])
+    build = lambda: blocks.Matrix.of(MATRICES[name](spark, sf_dir), rows, cols, MATRIX_CHUNKS[name]).chunks
+    by_row = stored(spark, sf_dir, f"{name}_by_row", build, "br")
+    return blocks.Matrix(spec, by_row, by_row, stored(spark, sf_dir, f"{name}_by_col", lambda: by_row, "bc"))
+
+
+def matrix_vector(spark: SparkSession, sf_dir: str, name: str, side: str) -> DataFrame:
+    """idx, v: a stored vector with an entry for each row or column that has a cell."""
+    cells = lambda: MATRICES[name](spark, sf_dir).select(F.col(side).alias("idx")).distinct().withColumn("v", vector_value(F.col("idx")))
+    return stored(spark, sf_dir, f"{name}_x_{side}", cells, "idx")
+
+
 def vector_value(j: Column) -> Column:
     """Deterministic entries in place of random ones."""
     return F.pmod(j * 7919, F.lit(101)).cast("long")
@@ -165,6 +196,16 @@ def vertices(spark: SparkSession, sf_dir: str, graph: str) -> int:
     return sum(sizes.values())
 
 
+def graph(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """The stored edges of a graph."""
+    return stored(spark, sf_dir, name, lambda: GRAPHS[name][0](spark, sf_dir), "src")
+
+
+def graph_chunks(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """The stored adjacency chunks of a graph, in buckets of their source block."""
+    return stored(spark, sf_dir, f"{name}_bits", lambda: graphs.adjacency(graph(spark, sf_dir, name), vertices(spark, sf_dir, name)), "bs")
+
+
 VERTICES_SQL = {"g_part": "(select count(*) from part)", "g_supp": "(select count(*) from supplier)", "g_cust_part": "((select count(*) from customer) + (select count(*) from part))"}
 
 

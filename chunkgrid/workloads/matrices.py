@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from chunkgrid.operators import graph, linalg, sgd
+from chunkgrid.operators import baselines, blocks, graph, linalg, sgd
 from chunkgrid.sources import datasets, ingest
 from chunkgrid.sources.datasets import GRAPH_SQL, MATRIX_SQL, VECTOR_SQL, VERTICES_SQL
 from chunkgrid.workloads.registry import query
@@ -28,10 +28,18 @@ _ELEMENT = {
     "mat_sub": ("sub", f"with {M1}, {_B} select * from (select row, col, cast(coalesce(v, 0) - coalesce(w, 0) as bigint) as v from m full join b using (row, col)) where v <> 0"),
     "mat_hadamard": ("product", f"with {M1}, {_B} select row, col, v * w as v from m join b using (row, col)"),
 }
+
+
+def _two(s: SparkSession, d: str) -> tuple[blocks.Matrix, blocks.Matrix]:
+    a = datasets.matrix(s, d, "m_supp_part")
+    rows, cols = (x.size for x in a.spec.dims)
+    return a, blocks.Matrix.of(a.cells().where("v % 3 <> 0").withColumn("v", F.col("v") * 2), rows, cols, a.lengths)
+
+
 for _name, (_op, _sql) in _ELEMENT.items():
-    query(_name, _sql)(lambda s, d, op=_op: linalg.elementwise(m := datasets.m_supp_part(s, d), m.where("v % 3 <> 0").withColumn("v", F.col("v") * 2), op))
-query("mat_scale", f"with {M1} select row, col, v * 7 as v from m")(lambda s, d: linalg.scale(datasets.m_supp_part(s, d), 7))
-query("transpose", f"with {M1} select col as row, row as col, v from m")(lambda s, d: linalg.transpose(datasets.m_supp_part(s, d)))
+    query(_name, _sql)(lambda s, d, op=_op: blocks.elementwise(*_two(s, d), op))
+query("mat_scale", f"with {M1} select row, col, v * 7 as v from m")(lambda s, d: linalg.scale(datasets.matrix(s, d, "m_supp_part").cells(), 7))
+query("transpose", f"with {M1} select col as row, row as col, v from m")(lambda s, d: datasets.matrix(s, d, "m_supp_part").transposed().cells())
 
 
 @query("vec_transpose_noop", f"with {M1} select distinct col as idx, {VECTOR_SQL.format('col')} as v from m")
@@ -44,8 +52,9 @@ def _(s: SparkSession, d: str) -> DataFrame:
 
 
 _MATMUL = f"with {M1}, f as (select row as k, col as col2, v as w from ({M2[6:-1]})) select row, col2 as col, cast(sum(v * w) as bigint) as v from m join f on col = k group by 1, 2"
-for _strategy in ("shuffle", "local", "broadcast"):
-    query(f"matmul_{_strategy}", _MATMUL)(lambda s, d, st=_strategy: linalg.matmul(datasets.m_supp_part(s, d), datasets.m_follow(s, d), 512, st))
+for _strategy in ("shuffle", "local"):
+    query(f"matmul_{_strategy}", _MATMUL)(lambda s, d, st=_strategy: datasets.matrix(s, d, "m_supp_part").matmul(datasets.matrix(s, d, "m_follow"), st == "local"))
+query("matmul_broadcast", _MATMUL)(lambda s, d: linalg.broadcast_matmul(datasets.m_supp_part(s, d), datasets.m_follow(s, d)))
 query("coo_matmul", _MATMUL)(lambda s, d: linalg.coo_matmul(datasets.m_supp_part(s, d), datasets.m_follow(s, d)))
 query("matmul_minplus", _MATMUL.replace("cast(sum(v * w) as bigint)", "min(v + w)"))(lambda s, d: linalg.coo_matmul(datasets.m_supp_part(s, d), datasets.m_follow(s, d), lambda x, y: x + y, F.min))
 
@@ -54,10 +63,15 @@ def _vector_products(name: str) -> None:
     make, sql = datasets.MATRICES[name], MATRIX_SQL[name]
     mx = f"with {sql} select row as idx, cast(sum(v * {VECTOR_SQL.format('col')}) as bigint) as v from m group by 1"
     xm = f"with {sql} select col as idx, cast(sum(v * {VECTOR_SQL.format('row')}) as bigint) as v from m group by 1"
-    query(f"mxv_{name}", mx)(lambda s, d: linalg.mv(m := make(s, d), _vector(m, "col")))
-    query(f"vtxm_{name}", xm)(lambda s, d: linalg.vm(_vector(m := make(s, d), "row"), m))
-    query(f"coo_mxv_{name}", mx)(lambda s, d: linalg.mv(m := make(s, d), _vector(m, "col"), size=1 << 40))
-    query(f"coo_vtxm_{name}", xm)(lambda s, d: linalg.vm(_vector(m := make(s, d), "row"), m, size=1 << 40))
+    query(f"mxv_{name}", mx)(lambda s, d: datasets.matrix(s, d, name).times(datasets.matrix_vector(s, d, name, "col")))
+    query(f"vtxm_{name}", xm)(lambda s, d: datasets.matrix(s, d, name).under(datasets.matrix_vector(s, d, name, "row")))
+    query(f"coo_mxv_{name}", mx)(lambda s, d: linalg.coo_mv(make(s, d), datasets.matrix_vector(s, d, name, "col")))
+    query(f"coo_vtxm_{name}", xm)(lambda s, d: linalg.coo_vm(datasets.matrix_vector(s, d, name, "row"), make(s, d)))
+
+
+    query(f"csc_mxv_{name}", mx)(lambda s, d: baselines.csc_mv(make(s, d), datasets.matrix_vector(s, d, name, "col")))
+    query(f"csc_vtxm_{name}", xm)(lambda s, d: baselines.csc_vm(datasets.matrix_vector(s, d, name, "row"), make(s, d)))
+    query(f"vtxm_by_transpose_{name}", xm)(lambda s, d: datasets.matrix(s, d, name).transposed().times(datasets.matrix_vector(s, d, name, "row")))
 
 
 for _name in datasets.MATRICES:
@@ -68,25 +82,23 @@ def _gram_sql(name: str) -> str:
     return f"with {MATRIX_SQL[name]} select a.col as row, b.col as col, cast(sum(a.v * b.v) as bigint) as v from m a join m b on a.row = b.row group by 1, 2"
 
 
-for _name in ("m_emb", "m_follow", "m_order_part", "m_stretch"):
-    query(f"mtm_{_name}", _gram_sql(_name))(lambda s, d, n=_name: linalg.gram(datasets.MATRICES[n](s, d)))
+for _name in ("m_supp_part", "m_emb", "m_follow", "m_order_part", "m_stretch"):
+    query(f"mtm_{_name}", _gram_sql(_name))(lambda s, d, n=_name: datasets.matrix(s, d, n).gram())
+query("coo_gram", _gram_sql("m_emb"))(lambda s, d: linalg.gram(datasets.m_emb(s, d)))
 query("coo_mtm", _gram_sql("m_emb"))(lambda s, d: linalg.coo_matmul(linalg.transpose(m := datasets.m_emb(s, d)), m))
 
 
 @query("mxv_offsets", f"with {M2} select row as idx, cast(sum(v * {VECTOR_SQL.format('col')}) as bigint) as v from m group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
     """M x on chunks whose masks were changed for offset arrays, as for matrices that don't change."""
-    n = datasets.vertices(s, d, "g_part")
-    spec = graph.ArraySpec((graph.DimSpec("row", 0, n, 128), graph.DimSpec("col", 0, n, 128)), (("v", "long"),), zero_is_null=True)
-    chunks = ingest.to_chunks(datasets.m_follow(s, d), spec, "v", "offset")
-    return linalg.mv(ingest.to_cells(chunks, spec, "v").select("row", "col", "v"), _vector(datasets.m_follow(s, d), "col"))
+    m = datasets.matrix(s, d, "m_follow")
+    rows, cols = (x.size for x in m.spec.dims)
+    return blocks.Matrix.of(m.cells(), rows, cols, 128, "offset").times(datasets.matrix_vector(s, d, "m_follow", "col"))
 
 
 @query("products_avoided", f"with {M1}, {_B} select (select count(*) from m) as candidates, count(*) as performed from m join b using (row, col)")
 def _(s: SparkSession, d: str) -> DataFrame:
-    m = datasets.m_supp_part(s, d)
-    done = linalg.elementwise(m, m.where("v % 3 <> 0"), "product").agg(F.count("*").alias("performed"))
-    return m.agg(F.count("*").alias("candidates")).join(done)
+    return blocks.both_valid(*_two(s, d))
 
 
 # ---- graphs ---------------------------------------------------------------------------------------------
@@ -130,8 +142,15 @@ def pagerank_sql(name: str, rounds: int = 20) -> str:
 
 
 def _ranks(name: str, form: str):  # noqa: ANN202
-    make = datasets.GRAPHS[name][0]
-    return lambda s, d: graph.pagerank(make(s, d), datasets.vertices(s, d, name), form).select("v", F.round("rank", 9).alias("rank"))
+    return lambda s, d: graph_ranks(s, d, name, form).select("v", F.round("rank", 9).alias("rank"))
+
+
+def graph_ranks(s: SparkSession, d: str, name: str, form: str, **options) -> DataFrame:  # noqa: ANN003
+    """PageRank over stored edges, or for bits over stored chunks in buckets of their source block."""
+    n, edges = datasets.vertices(s, d, name), datasets.graph(s, d, name)
+    if form == "bits":
+        return graph.pagerank_on(datasets.graph_chunks(s, d, name), graph.out_weight(edges), n, **options)
+    return graph.pagerank(edges, n, form, **options)
 
 
 for _name in ("g_part", "g_supp", "g_cust_part"):
@@ -188,15 +207,16 @@ def _(s: SparkSession, d: str) -> DataFrame:
     return c.agg((F.count("*") == F.count_distinct("chunk_id")).alias("ids_unique"), F.bool_and(inverse).alias("inverse_holds"), F.sum(F.size("rows")).alias("n_rows"))
 
 
-@query("sgd_sample_chunks", "select true as disjoint_steps, true as all_drawn")
+@query("sgd_sample_chunks", "select true as known_ids, true as repeatable, true as steps_differ, true as share_kept")
 def _(s: SparkSession, d: str) -> DataFrame:
-    c = doc_chunks(s, d)
-    drawn = None
-    for step in range(4):
-        one = sgd.sampled(c, step, 4).select("chunk_id")
-        drawn = one if drawn is None else drawn.unionByName(one)
-    both = drawn.agg(F.count("*").alias("n"), F.count_distinct("chunk_id").alias("u"))
-    return both.join(c.agg(F.count("*").alias("whole"))).select((F.col("n") == F.col("u")).alias("disjoint_steps"), (F.col("u") == F.col("whole")).alias("all_drawn"))
+    """What holds for random draws: ids exist, one seed draws the same, steps draw differently, one of four or the rest of a run is drawn."""
+    c = doc_chunks(s, d, rows_per_chunk=4)
+    draw = lambda step: sgd.sampled(c, step, 4, seed=7).select("chunk_id")
+    one, again, next_ = draw(0), draw(0), draw(1)
+    per = c.groupBy("p_id").agg(F.count("*").alias("n")).agg(F.sum(F.floor(F.col("n") / 4)).alias("low"), F.sum(F.ceil(F.col("n") / 4)).alias("high"))
+    count = lambda f, name: f.agg(F.count("*").alias(name))
+    told = count(one.join(c, "chunk_id", "left_anti"), "unknown").join(count(one.join(again, "chunk_id", "full").where(one["chunk_id"].isNull() | again["chunk_id"].isNull()), "apart")).join(count(one.join(next_, "chunk_id", "left_anti"), "changed")).join(count(one, "drawn")).join(per)
+    return told.select((F.col("unknown") == 0).alias("known_ids"), (F.col("apart") == 0).alias("repeatable"), (F.col("changed") > 0).alias("steps_differ"), F.col("drawn").between(F.col("low"), F.col("high")).alias("share_kept"))
 
 
 @query("sgd_accuracy", sgd_sql(5, rows="row % 5 <> 0", last="select count(*) as n_test, cast(sum(case when (z > 0) = (y = 1) then 1 else 0 end) as bigint) as n_correct from (select y.row, any_value(y) as y, coalesce(sum(w), 0) as z from y left join dm on dm.row = y.row left join w{k} on j = col where y.row % 5 = 0 group by 1)"))
@@ -230,10 +250,11 @@ def _(s: SparkSession, d: str) -> DataFrame:
 @query("csc_mtm", _gram_sql("m_emb"))
 def _(s: SparkSession, d: str) -> DataFrame:
     """The library's Gram matrix of rows; its result is columns squared, which must stay few."""
-    from pyspark.mllib.linalg import Vectors
-    from pyspark.mllib.linalg.distributed import RowMatrix
+    return baselines.library_gram(s, datasets.m_emb(s, d), 64)
 
-    rows = datasets.m_emb(s, d).groupBy("row").agg(F.sort_array(F.collect_list(F.struct("col", "v"))).alias("e"))
-    g = RowMatrix(rows.select("e").rdd.map(lambda r: Vectors.sparse(64, [(x["col"], float(x["v"])) for x in r["e"]]))).computeGramianMatrix().toArray()
-    i, j = np.nonzero(np.ones_like(g))
-    return s.createDataFrame(pa.table({"row": pa.array(i, pa.int64()), "col": pa.array(j, pa.int64()), "v": pa.array(np.rint(g[i, j]).astype(np.int64))}))
+
+@query("lib_matmul", _MATMUL)
+def _(s: SparkSession, d: str) -> DataFrame:
+    """The library's distributed matrix in blocks, from the same cells."""
+    a, b = datasets.matrix(s, d, "m_supp_part"), datasets.matrix(s, d, "m_follow")
+    return baselines.library_matmul(s, a, b)

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from chunkgrid.functions import mapper
-from chunkgrid.operators import arrays, graph, linalg, sgd
+from chunkgrid.operators import arrays, blocks, graph, linalg, sgd
 from chunkgrid.plans.array import ChunkedArray
 from chunkgrid.plans.spec import ArraySpec, DimSpec
 from chunkgrid.sources import ingest
@@ -59,15 +59,30 @@ def test_async_reaches_sync(cells, direction):
         assert full != _rows(arrays.accumulate(cells, SPEC, "v", direction, "async", 0), "x", "y", "running")
 
 
-def test_matmul_strategies(spark):
+@pytest.mark.parametrize("mode", ["auto", "dense", "sparse", "super", "offset"])
+@pytest.mark.parametrize("size", [4, (3, 5)])
+def test_matrix_products(spark, mode, size):
     rng = np.random.default_rng(2)
-    a, b = (rng.integers(0, 4, (9, 7)), rng.integers(0, 4, (7, 5)))
+    a, b = rng.integers(-3, 4, (9, 7)), rng.integers(0, 4, (7, 5))
     frame = lambda m: spark.createDataFrame([(int(i), int(j), int(m[i, j])) for i, j in zip(*np.nonzero(m))], "row long, col long, v long")
-    want = sorted((int(i), int(j), int((a @ b)[i, j])) for i, j in zip(*np.nonzero(a @ b)))
-    for strategy in ("shuffle", "local", "broadcast"):
-        assert _rows(linalg.matmul(frame(a), frame(b), 4, strategy), "row", "col", "v") == want
-    g = a.T @ a
-    assert _rows(linalg.gram(frame(a)), "row", "col", "v") == sorted((int(i), int(j), int(g[i, j])) for i, j in zip(*np.nonzero(g)))
+    told = lambda m: sorted((int(i), int(j), int(m[i, j])) for i, j in zip(*np.nonzero(m)))
+    one = blocks.Matrix.of(frame(a), 9, 7, size, mode)
+    other = blocks.Matrix.of(frame(b), 7, 5, size if isinstance(size, int) else (5, 2), mode)
+    assert _rows(one.cells(), "row", "col", "v") == told(a)
+    assert _rows(one.matmul(other), "row", "col", "v") == told(a @ b)
+    assert _rows(one.gram(), "row", "col", "v") == told(a.T @ a) == _rows(linalg.gram(frame(a)).where("v <> 0"), "row", "col", "v")
+    assert _rows(one.transposed().cells(), "row", "col", "v") == told(a.T)
+    x = spark.createDataFrame([(j, j + 2) for j in range(7) if j != 3], "idx long, v long")
+    dense = np.array([j + 2 if j != 3 else 0 for j in range(7)])
+    hit = (a != 0) @ (dense != 0) > 0
+    assert dict(_rows(one.times(x), "idx", "v")) == {i: int(v) for i, v in enumerate(a @ dense) if hit[i]}
+    assert dict(_rows(one.transposed().under(x), "idx", "v")) == {i: int(v) for i, v in enumerate(a @ dense) if hit[i]}
+    c = rng.integers(0, 3, (9, 7))
+    second = blocks.Matrix.of(frame(c), 9, 7, size, mode)
+    for op, want in (("add", a + c), ("sub", a - c), ("product", a * c)):
+        assert _rows(blocks.elementwise(one, second, op), "row", "col", "v") == told(want)
+    both = blocks.both_valid(one, second).first()
+    assert both.candidates == (a != 0).sum() and both.performed == ((a != 0) & (c != 0)).sum()
 
 
 def test_pagerank_forms(spark):
