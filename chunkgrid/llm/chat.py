@@ -38,36 +38,51 @@ def unescaped(text: str) -> str:
     return _ESCAPE.sub(lambda m: "\n" if m[1] == "n" else m[1], text)
 
 
-def root_paths(messages: DataFrame, max_rounds: int = 40) -> DataFrame:
-    """tree, leaf, path (array of message numbers from root to leaf) of every leaf.
+def ancestors(messages: DataFrame, max_rounds: int = 40) -> DataFrame:
+    """tree, leaf, at, up: every message on each leaf's path, with its distance up from the leaf.
 
     messages: tree, msg, parent (null at a root). A parent that doesn't exist makes a root; a repeated
-    (tree, msg) counts once, the one with the smallest parent; messages on a cycle have no root and so
-    no path. Ends when no message has unknown ancestors left, or none but those on cycles.
+    (tree, msg) counts once, the one with the smallest parent; messages on a cycle, and those under one, have no
+    root and so no path. Rounds of self-joins make pointers that jump 1, 2, 4, ... messages, one number a message
+    and round; they end when none is left, or none but those on cycles. Paths are then spread from leaves
+    alone, longest jump first, so that each message of a path comes up once.
     """
     nodes = messages.groupBy("tree", "msg").agg(F.min("parent").alias("parent"))
     known = nodes.select(F.col("tree").alias("p_tree"), F.col("msg").alias("p_msg"))
-    reach = (
-        nodes.join(known, (F.col("tree") == F.col("p_tree")) & (F.col("parent") == F.col("p_msg")), "left")
-        .select("tree", "msg", F.col("p_msg").alias("up"), F.array("msg").alias("path"))
-    )
-    reach = common.materialise(reach, "paths")
-    with_child = reach.where("up is not null").select(F.col("tree").alias("c_tree"), F.col("up").alias("c_msg")).distinct()
-    leaves = reach.join(with_child, (F.col("tree") == F.col("c_tree")) & (F.col("msg") == F.col("c_msg")), "left_anti").select("tree", "msg")
-    leaves = common.materialise(leaves, "leaves")
-    before = None
-    for _ in range(max_rounds):
-        open_ends = reach.where("up is not null").count()
-        if not open_ends or open_ends == before:
-            break
-        before = open_ends
-        above = reach.select(F.col("tree").alias("a_tree"), F.col("msg").alias("a_msg"), F.col("up").alias("a_up"), F.col("path").alias("a_path"))
-        grown = reach.where("up is not null").join(above, (F.col("tree") == F.col("a_tree")) & (F.col("up") == F.col("a_msg")))
-        step = reach.where("up is null").unionByName(grown.select("tree", "msg", F.col("a_up").alias("up"), F.concat("a_path", "path").alias("path")))
-        following = common.materialise(step, "paths")
-        common.drop_table(reach)
-        reach = following
-    return reach.where("up is null").join(leaves, ["tree", "msg"]).select("tree", F.col("msg").alias("leaf"), "path")
+    reach = nodes.join(known, (F.col("tree") == F.col("p_tree")) & (F.col("parent") == F.col("p_msg")), "left").select("tree", "msg", F.col("p_msg").alias("up"))
+    reach = common.materialise(reach, "reach")
+    jumps = [common.materialise(reach.where("up is not null"), "jumps")]
+    leaves = reach.select("tree", "msg").join(jumps[0].select(F.col("tree").alias("c_tree"), F.col("up").alias("c_msg")), (F.col("tree") == F.col("c_tree")) & (F.col("msg") == F.col("c_msg")), "left_anti")
+    left, endless = jumps[0].count(), False
+    while left and not endless:
+        if len(jumps) > max_rounds:
+            raise RuntimeError(f"ancestors: paths are longer than 2 ** {max_rounds} messages")
+        far = jumps[-1].select(F.col("tree").alias("a_tree"), F.col("msg").alias("a_msg"), F.col("up").alias("a_up"))
+        longer = jumps[-1].join(far, (F.col("tree") == F.col("a_tree")) & (F.col("up") == F.col("a_msg"))).select("tree", "msg", F.col("a_up").alias("up"))
+        jumps.append(common.materialise(longer, "jumps"))
+        before, left = left, jumps[-1].count()
+        # on a path fewer messages have the longer jump; only cycles keep all
+        endless = left == before
+    if endless:
+        lost = jumps[-1].select(F.col("tree").alias("c_tree"), F.col("msg").alias("c_msg"))
+        leaves = leaves.join(lost, (F.col("tree") == F.col("c_tree")) & (F.col("msg") == F.col("c_msg")), "left_anti")
+    paths = common.materialise(leaves.select("tree", F.col("msg").alias("leaf"), F.col("msg").alias("at"), F.lit(0).cast("long").alias("up")), "paths")
+    for k in range(len(jumps) - 1, -1, -1):
+        by = jumps[k].select(F.col("tree").alias("j_tree"), F.col("msg").alias("j_msg"), F.col("up").alias("j_up"))
+        over = paths.join(by, (F.col("tree") == F.col("j_tree")) & (F.col("at") == F.col("j_msg"))).select("tree", "leaf", F.col("j_up").alias("at"), (F.col("up") + (1 << k)).alias("up"))
+        following = common.materialise(paths.unionByName(over), "paths") if k < len(jumps) - 1 or left else paths
+        if following is not paths:
+            common.drop_table(paths)
+        paths = following
+    for old in (reach, *jumps):
+        common.drop_table(old)
+    return paths
+
+
+def root_paths(messages: DataFrame) -> DataFrame:
+    """tree, leaf, path (array of message numbers from root to leaf) of every leaf; as ancestors() in odd cases."""
+    placed = ancestors(messages).groupBy("tree", "leaf").agg(F.array_sort(F.collect_list(F.struct((-F.col("up")).alias("place"), "at"))).alias("p"))
+    return placed.select("tree", "leaf", F.transform("p", lambda x: x["at"]).alias("path"))
 
 
 def conversations(messages: DataFrame) -> DataFrame:
@@ -76,8 +91,7 @@ def conversations(messages: DataFrame) -> DataFrame:
     messages: tree, msg, parent, role, text, score. branch ranks a tree's paths by mean score, best
     first, ties to the longer path, then to the smaller leaf; null scores count as 0.
     """
-    paths = root_paths(messages)
-    turns = paths.select("tree", "leaf", F.posexplode("path").alias("place", "at"))
+    turns = ancestors(messages).select("tree", "leaf", (-F.col("up")).alias("place"), "at")
     said = (
         messages.groupBy(F.col("tree").alias("m_tree"), F.col("msg").alias("m_msg"))
         .agg(F.min(F.struct("parent", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"), F.coalesce(F.col("score").cast("double"), F.lit(0.0)).alias("score"))).alias("m"))
