@@ -104,8 +104,8 @@ def _best(found: DataFrame, k: int) -> DataFrame:
 
 
 def _query_blocks(queries: DataFrame, width: int) -> tuple[DataFrame, int]:
-    """Queries by their id, once each, in numbered blocks of about QUERY_BLOCK rows."""
-    single = queries.dropDuplicates(["vec_id"])
+    """Queries by their id, once each, in numbered blocks of about QUERY_BLOCK rows; of a repeated id the least vector asks."""
+    single = queries.groupBy("vec_id").agg(F.min("vector").alias("vector"))
     blocks = max(1, math.ceil(single.count() / QUERY_BLOCK))
     return packed(single.repartition(blocks, "vec_id") if blocks > 1 else single.coalesce(1), 0, width, numbered=True), blocks
 
@@ -141,6 +141,8 @@ def _exact_match(k: int, only_other: bool = True) -> Callable:
         levels = [(segment_statistics(q, s), segment_statistics(c, s)) for s in _levels(q.shape[1])]
         scale = np.abs(q).max(initial=0) * np.abs(c).max(initial=0) * q.shape[1]
         fits = scale < 2**53  # then doubles hold every product and sum exactly
+        if scale >= 2**62:
+            raise OverflowError("an inner product of these vectors may not fit 64 bits")
         exact_c = c if fits else c.astype(np.int64)
         slack = 1e-9 * max(scale, 1.0)
         out_q, out_v, out_s = [], [], []
