@@ -650,3 +650,20 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
 def op1_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents, 3-word n-grams, a Jaccard similarity of 0.9."""
     return link_components(common.table(spark, sf_dir, "documents").select("doc_id", "text"), Rule(3, 90, 100))
+
+
+OP1_SQL = r"""
+with recursive w as materialized (
+    select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents
+), g as materialized (
+    select doc_id, case when len(w) = 0 then [] when len(w) < 3 then [array_to_string(w, ' ')] else list_distinct(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])) end as s from w
+), e as materialized (
+    select doc_id, len(s) as n, hash(gram) as h, gram from g, unnest(s) as u(gram)
+), links as materialized (
+    select a.doc_id as a, b.doc_id as b from e a join e b on a.h = b.h and a.gram = b.gram and a.doc_id <> b.doc_id and 10 * least(a.n, b.n) >= 9 * greatest(a.n, b.n)
+    group by a.doc_id, b.doc_id, a.n, b.n having 100 * count(*) >= 90 * (a.n + b.n - count(*))
+), reach(a, b) as (
+    select doc_id, doc_id from g union select r.a, l.b from reach r join links l on l.a = r.b
+)
+select doc_id, cast(len(s) as bigint) as n_shingles, (select min(b) from reach where a = doc_id) as component_id from g
+"""

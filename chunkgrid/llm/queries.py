@@ -22,5 +22,8 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLE_SQL: dict[str, str] = {
+    "op1_ngram_jaccard": ngram_join.OP1_SQL,
+    "op3_reply_trees": chat.OP3_SQL,
+    "op7_super_kmers": substrings.OP7_SQL,
     "op9_segment_top_k": vectors.OP9_SQL,
 }

@@ -314,3 +314,19 @@ def removed(docs: DataFrame, window: int = WINDOW, piece: int = PIECE, digest: b
 def op7_super_kmers(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Every whole text of documents, windows of 35 words."""
     return removed(common.table(spark, sf_dir, "documents"), digest=True)
+
+
+OP7_SQL = r"""
+with w as materialized (
+    select row_number() over () as rid, doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as w from documents
+), p as materialized (
+    select rid, i, array_to_string(w[i : i + 34], ' ') as win from w, unnest(range(1, len(w) - 33)) as u(i)
+), again as materialized (
+    select win from p group by win having count(*) > 1
+), gone as materialized (
+    select distinct rid, i + j as k from (select rid, i from p semi join again using (win)), range(35) as r(j)
+), kept as materialized (
+    select rid, count(*) as n, string_agg(word, ' ' order by k) as rest from (select rid, k, w[k] as word from w, unnest(range(1, len(w) + 1)) as u(k)) anti join gone using (rid, k) group by rid
+)
+select doc_id, cast(len(w) as bigint) as n_words, cast(len(w) - coalesce(n, 0) as bigint) as n_removed, sha256(coalesce(rest, '')) as kept_sha256 from w left join kept using (rid)
+"""
