@@ -41,7 +41,7 @@ FREQUENT, FREQUENT_MOST = 128, 1 << 16
 #: Members, and n-grams of members, that a block of a group holds, about; a larger group is scanned by pairs of blocks.
 BLOCK, TOGETHER = 8192, 1 << 21
 #: Rows and n-grams that a task takes up before it scans the whole groups among them.
-ROWS, GRAMS = 20_000, 1 << 21
+ROWS, GRAMS = 10_000, 1 << 20
 #: Documents whose n-grams a task holds at once.
 SLICE = 256
 #: The bitmap of wanted documents has about 16 bits for each, and this many (32 MB) at most: past that more sets travel.

@@ -38,7 +38,7 @@ class _Hashes(dict):
     """64-bit hashes of words, remembered up to a fixed number."""
 
     def __missing__(self, word: str) -> int:
-        if len(self) > 400_000:
+        if len(self) > 100_000:
             self.clear()
         h = self[word] = xxhash.xxh3_64_intdigest(word)
         return h
@@ -81,9 +81,9 @@ def _repeated_bitmap(keyed: DataFrame, window: int, piece: int) -> np.ndarray:
     """Bits of the minimisers that two runs of windows share."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for part in (batch.slice(k, 256) for batch in batches for k in range(0, batch.num_rows, 256)):
             found = []
-            for text in batch["text"].to_pylist():
+            for text in part["text"].to_pylist():
                 words = common.words_of(text)
                 if len(words) >= window:
                     found.append(super_kmers(words, window, piece)[2])
@@ -97,7 +97,7 @@ def _repeated_bitmap(keyed: DataFrame, window: int, piece: int) -> np.ndarray:
 STRINGS = "doc_id long, text_key long, start int, h1 long, h2 long, v long, packed string, copies long"
 
 
-def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int, held: int = 200_000) -> DataFrame:
+def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int, held: int = 50_000) -> DataFrame:
     """Two kinds of rows: each run's place with its string's hashes, and each different string of a task with
     its copies there. A task forgets its strings when it has sent so many; a string may then come again.
     """
@@ -118,8 +118,8 @@ def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int, held:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bits, strings = sent.value, {}
         for batch in batches:
-            for k in range(0, batch.num_rows, 256):
-                part = batch.slice(k, 256)
+            for k in range(0, batch.num_rows, 64):
+                part = batch.slice(k, 64)
                 out: list[list] = [[] for _ in names]
                 for doc, key, text in zip(part["doc_id"].to_pylist(), part["text_key"].to_pylist(), part["text"].to_pylist(), strict=True):
                     words = common.words_of(text)
