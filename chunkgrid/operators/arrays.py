@@ -1,4 +1,4 @@
-"""Array operators on cells: regrid, density, focal windows, polygons, rechunking, running values."""
+"""Array operators on cells: focal windows, polygons, user aggregates, running values."""
 
 from __future__ import annotations
 
@@ -9,24 +9,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from chunkgrid.functions import mapper
 from chunkgrid.plans.spec import ArraySpec
 from chunkgrid.sources import ingest
 
 
-def _bin(name: str, g: int) -> Column:
-    return F.call_function("div", F.col(name).cast("long"), F.lit(g).cast("long"))
-
-
-def regrid(cells: DataFrame, factors: dict[str, int], keep: list[str], aggs: dict[str, Column]) -> DataFrame:
-    """Tiles of g x g cells, partially aggregated where the cells lie."""
-    return cells.groupBy(*keep, *[_bin(d, g).alias(f"g{d}") for d, g in factors.items()]).agg(*[c.alias(a) for a, c in aggs.items()])
-
-
-def density(cells: DataFrame, bins: dict[str, int], keep: list[str], more_than: int) -> DataFrame:
-    return cells.groupBy(*keep, *[_bin(d, g).alias(f"b{d}") for d, g in bins.items()]).agg(F.count("*").alias("n")).where(F.col("n") > more_than)
-
-
 def within_polygon(vertices: list[tuple[float, float]], x: str = "x", y: str = "y") -> Column:
     """Ray casting over a literal list of edges; the bounding box comes first, for pruning."""
     px, py = F.col(x).cast("double"), F.col(y).cast("double")
@@ -184,36 +170,41 @@ def _line(names: list[str], direction: dict[str, int]) -> tuple[list[Column], Co
     return keys, F.col(lead) * (1 if step > 0 else -1)
 
 
-def accumulate(cells: DataFrame, spec: ArraySpec, attr: str, direction: dict[str, int], mode: str = "sync", rounds: int = 1) -> DataFrame:
-    """Running sums along a direction, in two passes: totals of each chunk's stretch, then a local scan.
+#: Running functions: how a stretch is summed up, and how what came before meets it. A user's own is such a pair.
+RUNNING: dict[str, tuple[Callable[[Column], Column], Callable[[Column, Column], Column]]] = {
+    "sum": (F.sum, lambda a, b: F.coalesce(a, F.lit(0)) + b), "max": (F.max, F.greatest), "min": (F.min, F.least),
+}
+
+
+def accumulate(cells: DataFrame, spec: ArraySpec, attr: str, direction: dict[str, int], mode: str = "sync", rounds: int = 1, how: str | tuple[Callable, Callable] = "sum") -> DataFrame:
+    """Running values along a direction, in two passes: the value of each chunk's stretch, then a local scan.
 
-    sync carries the totals of all earlier stretches; async those of the last rounds ones only, as after so
-    many boundary exchanges (0: each stretch by itself; as many as there are chunks: the same as sync).
+    sync carries the values of all earlier stretches; async those of the last rounds ones only, as after so
+    many boundary exchanges (0: each stretch by itself; as many as there are chunks: the same as sync). how: a name
+    in RUNNING, or a pair of an aggregate that is associative and a function that joins two of its values.
     """
+    total, meet = RUNNING[how] if isinstance(how, str) else how
     keys, place = _line(spec.names, direction)
     lead = next(d for d in spec.names if direction.get(d))
     dim = spec.dim(lead)
     stretch = F.call_function("div", (F.col(lead) - dim.start).cast("long"), F.lit(dim.chunk_len).cast("long")) * (1 if direction[lead] > 0 else -1)
     rows = cells.select(*spec.names, attr, *[k.alias(f"_k{n}") for n, k in enumerate(keys)], place.alias("_at"), stretch.alias("_q"))
     line = [f"_k{n}" for n in range(len(keys))]
-    totals = rows.groupBy(*line, "_q").agg(F.sum(attr).alias("_total"))
+    totals = rows.groupBy(*line, "_q").agg(total(F.col(attr)).alias("_total"))
     reach = Window.unboundedPreceding if mode == "sync" else -rounds
     earlier = Window.partitionBy(*line).orderBy("_q").rangeBetween(reach, -1) if reach != 0 else None
-    carry = F.coalesce(F.sum("_total").over(earlier), F.lit(0)) if earlier is not None else F.lit(0)
+    carry = total(F.col("_total")).over(earlier) if earlier is not None else F.lit(None).cast(cells.schema[attr].dataType)
     carried = totals.select(*[F.col(c).alias(f"t{c}") for c in [*line, "_q"]], carry.alias("_carry"))
     inside = Window.partitionBy(*line, "_q").orderBy("_at").rowsBetween(Window.unboundedPreceding, 0)
-    scanned = rows.withColumn("_local", F.sum(attr).over(inside))
+    scanned = rows.withColumn("_local", total(F.col(attr)).over(inside))
     on = [F.col(c) == F.col(f"t{c}") for c in [*line, "_q"]]
-    return scanned.join(carried, on).select(*spec.names, (F.col("_local") + F.col("_carry")).alias("running"))
+    running = F.when(F.col("_carry").isNull(), F.col("_local")).otherwise(meet(F.col("_carry"), F.col("_local")))
+    return scanned.join(carried, on).select(*spec.names, running.alias("running"))
 
 
 # ---- forms -----------------------------------------------------------------------------------------------
 
 
-def transpose(cells: DataFrame, a: str, b: str) -> DataFrame:
-    return cells.withColumnsRenamed({a: "_t", b: a}).withColumnRenamed("_t", b)
-
-
 def concat(cells: DataFrame, other: DataFrame, along: str, by: int) -> DataFrame:
     return cells.unionByName(other.withColumn(along, F.col(along) + by))
 

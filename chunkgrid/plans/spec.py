@@ -48,10 +48,6 @@ class ArraySpec:
     def dim(self, name: str) -> DimSpec:
         return next(d for d in self.dims if d.name == name)
 
-    def project_dims(self, names: list[str], attrs: list[tuple[str, str]]) -> ArraySpec:
-        """The schema an aggregate along names derives."""
-        return ArraySpec(tuple(d for d in self.dims if d.name in names), tuple(attrs))
-
     def join(self, other: ArraySpec) -> ArraySpec:
         """Attributes of both; the right side's clashing names get a suffix. Dimensions must conform."""
         if [(d.name, d.start, d.size) for d in self.dims] != [(d.name, d.start, d.size) for d in other.dims]:

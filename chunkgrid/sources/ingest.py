@@ -167,12 +167,6 @@ def load(spark: SparkSession, path: str) -> tuple[DataFrame, ArraySpec]:
     return spark.read.parquet(f"{path}/cells"), ArraySpec.from_json(spark.read.text(f"{path}/spec").first()[0])
 
 
-def save_bucketed(chunks: DataFrame, name: str, buckets: int, key: str = "chunk_id") -> DataFrame:
-    """A table bucketed and sorted by key: joins of such tables on it move nothing."""
-    chunks.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)
-    return chunks.sparkSession.table(name)
-
-
 def mask_of(cells: DataFrame, spec: ArraySpec) -> DataFrame:
     """The native bitmap encoding: one BINARY of 4 KiB for 32,768 consecutive cell numbers."""
     number = mapper.chunk_id(spec) * F.lit(spec.cells_per_chunk).cast("long") + mapper.offset(spec) + 1

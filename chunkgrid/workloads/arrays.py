@@ -224,6 +224,31 @@ def _(s: SparkSession, d: str) -> DataFrame:
     return left.join(right, "chunk_id", "full").select("chunk_id", bitmask.popcount_words(bitmask.or_(F.coalesce("words", zero), F.coalesce("other", zero))).alias("bits"))
 
 
+@query("mask_andnot", f"{WITH} select chunk_id, count(*) as bits from a where u >= 30 and not r >= 5 group by 1")
+def _(s: SparkSession, d: str) -> DataFrame:
+    left, right = _two_masks(s, d)
+    none = F.transform("words", lambda w: F.lit(0).cast("long"))
+    return left.join(right, "chunk_id", "left").select("chunk_id", bitmask.popcount_words(bitmask.andnot("words", F.coalesce("other", none))).alias("bits")).where("bits > 0")
+
+
+@query("ingest_fold", "select year(l_shipdate) - 1995 as img, l_suppkey as y, l_partkey as x, max(cast(l_quantity as bigint)) as u from lineitem group by 1, 2, 3")
+def _(s: SparkSession, d: str) -> DataFrame:
+    """Repeated coordinates are folded before anything is packed."""
+    spec = sky_spec(s, d)
+    rows = datasets.table(s, d, "lineitem").select((F.year("l_shipdate") - 1995).cast("long").alias("img"), F.col("l_suppkey").alias("y"), F.col("l_partkey").alias("x"), F.col("l_quantity").cast("long").alias("u"))
+    one = ArraySpec(spec.dims, (("u", "long"),))
+    return ingest.to_cells(ingest.to_chunks(ingest.fold_cells(rows, one, "max"), one, "u"), one, "u").select("img", "y", "x", "u")
+
+
+@query("mode_choice", f"""{WITH}, c as (select chunk_id, count(*) as v, count(distinct off // 64) as w1 from a group by 1),
+    b as (select *, v * 8 + {N} // 8 + 16 as sp, v * 8 + 32 + w1 * 8 as su, v * 12 as o from c)
+    select chunk_id, case when v >= {N} * 0.5 then 0 when sp <= su and sp <= o then 1 when su <= o then 2 else 3 end as mode from b""")
+def _(s: SparkSession, d: str) -> DataFrame:
+    """The choice as a Column, from counts alone, before any chunk is made."""
+    per = ingest.addressed(sky(s, d), sky_spec(s, d)).groupBy("chunk_id").agg(F.count("*").alias("v"), ingest.nonzero_words(F.col("off")).alias("w1"))
+    return per.select("chunk_id", chunk.choose_mode(F.lit(N).cast("long"), F.col("v"), F.col("w1"), 8).alias("mode"))
+
+
 @query("zero_is_null", f"with {SKY_SQL} select img, count(*) as n from sky where r <> 0 group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
     spec = sky_spec(s, d)
@@ -507,6 +532,12 @@ def _(s: SparkSession, d: str) -> DataFrame:
     return arrays.accumulate(sky(s, d), sky_spec(s, d), "z", {"x": -1}).select("img", "y", "x", "running")
 
 
+@query("accumulate_max", f"with {SKY_SQL} select img, y, x, max(u) over (partition by img, y order by x rows unbounded preceding) as running from sky")
+def _(s: SparkSession, d: str) -> DataFrame:
+    """Another running function: the largest value so far."""
+    return arrays.accumulate(sky(s, d), sky_spec(s, d), "u", {"x": 1}, how="max").select("img", "y", "x", "running")
+
+
 @query("density_measure", f"{WITH} select img, count(*) as valid, (max(kx) * 0 + (select max(p_partkey) + 1 from part) * (select max(s_suppkey) + 1 from supplier)) as cells from a group by 1")
 def _(s: SparkSession, d: str) -> DataFrame:
     spec = sky_spec(s, d)
