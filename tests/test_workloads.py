@@ -1,5 +1,8 @@
 """Some workloads against their SQL on the smallest tables, the golden average, plans, and what may import what."""
 
+import ast
+import importlib
+import inspect
 import math
 import os
 import re
@@ -82,3 +85,24 @@ def test_array_queries_read_stored_chunks(spark):
         assert "l_partkey" not in plan, name
         if name.endswith("_range"):
             assert "chunk_id" in plan.split("PushedFilters: ")[1].split("]")[0], name
+
+
+def test_gram_matrix_of_triples(spark):
+    test_against_sql(spark, "coo_mtm")
+
+
+def test_names_taken_from_modules_exist():
+    """A query's lambda finds out only when it runs that a function is gone."""
+    for p in [*(ROOT / "chunkgrid").rglob("*.py"), *ROOT.glob("*.py")]:
+        tree, modules = ast.parse(p.read_text()), {}
+        for n in ast.walk(tree):
+            if isinstance(n, ast.ImportFrom) and not n.level and (n.module or "").split(".")[0] == "chunkgrid":
+                home = importlib.import_module(n.module)
+                for a in n.names:
+                    if not hasattr(home, a.name):
+                        importlib.import_module(f"{n.module}.{a.name}")
+                    if inspect.ismodule(getattr(home, a.name)):
+                        modules[a.asname or a.name] = getattr(home, a.name)
+        for n in ast.walk(tree):
+            if isinstance(n, ast.Attribute) and isinstance(n.value, ast.Name) and n.value.id in modules:
+                assert hasattr(modules[n.value.id], n.attr), f"{p}:{n.lineno} {n.value.id}.{n.attr}"
