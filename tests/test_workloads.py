@@ -106,3 +106,21 @@ def test_names_taken_from_modules_exist():
         for n in ast.walk(tree):
             if isinstance(n, ast.Attribute) and isinstance(n.value, ast.Name) and n.value.id in modules:
                 assert hasattr(modules[n.value.id], n.attr), f"{p}:{n.lineno} {n.value.id}.{n.attr}"
+
+
+def test_library_baseline_after_tags_and_observations(spark):
+    """Both stay in the session, which must not be sent to tasks then."""
+    from pyspark.sql import Observation
+    from pyspark.sql import functions as F
+
+    from chunkgrid.workloads import QUERIES
+
+    own = spark.newSession()
+    own.addTag("before")
+    own.clearTags()
+    seen = Observation("rows")
+    own.range(3).observe(seen, F.count("*").alias("n")).collect()
+    assert seen.get == {"n": 3}
+    (row,) = QUERIES["base_ml_logreg"](own, SF).collect()
+    assert row.n_test == own.read.parquet(f"{SF}/documents.parquet").where("doc_id % 5 = 0").count()
+    assert row.n_correct > 0.9 * row.n_test
