@@ -204,7 +204,7 @@ def sets_of(docs: DataFrame, rule: Rule) -> DataFrame:
                 ["doc_id", "n", "sig_a", "sig_b", "sketch", "wide", "prefix", "small"],
             )
 
-    return docs.select("doc_id", "text").mapInArrow(run, SETS)
+    return docs.select("doc_id", "text").mapInArrow(common.lean(run), SETS)
 
 
 def tag_of(sig: np.ndarray) -> np.ndarray:
@@ -253,7 +253,7 @@ def entries_of(docs: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarr
             columns = [pa.array(flat[keep].view(np.int64)), part["doc_id"].cast(pa.int64()).take(pa.array(of[keep])), pa.array(tag_of(sig)[of[keep]]), pa.array(n[of[keep]].astype(np.int32)), pa.array(at[keep].astype(np.int32))]
             yield pa.RecordBatch.from_arrays(columns, [x.split()[0] for x in ENTRIES.split(", ")])
 
-    return _hashed(docs, "text").mapInArrow(run, ENTRIES)
+    return _hashed(docs, "text").mapInArrow(common.lean(run), ENTRIES)
 
 
 def boundary(sizes: dict[int, int], rule: Rule, length: float) -> int:
@@ -294,7 +294,7 @@ def light_links(nodes: DataFrame, rule: Rule, most: int) -> DataFrame:
             if out:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x), pa.int64()) for x in zip(*out, strict=True)], ["ka", "kb", "c", "node", "n"])
 
-    subsets = nodes.where((F.col("n") > 0) & (F.col("n") <= most)).select("node", "small").mapInArrow(run, "ka long, kb long, c long, node long, n long")
+    subsets = nodes.where((F.col("n") > 0) & (F.col("n") <= most)).select("node", "small").mapInArrow(common.lean(run), "ka long, kb long, c long, node long, n long")
     smallest = subsets.groupBy("ka", "kb", "c").agg(F.min(F.struct("n", "node")).alias("m"), F.count("*").alias("held")).where("held > 1").drop("held")
     met = subsets.join(smallest, ["ka", "kb", "c"]).where(F.col("node") != F.col("m.node"))
     return met.where((rule.num + rule.den) * F.col("c") >= rule.num * (F.col("n") + F.col("m.n"))).select(F.col("m.node").alias("a"), F.col("node").alias("b")).distinct()
@@ -323,7 +323,7 @@ def met_by_size(entries: DataFrame, rule: Rule) -> DataFrame:
         if held is not None and before:
             yield from held.combine_chunks().to_batches()
 
-    return entries.repartition("gram").sortWithinPartitions("gram", "n").mapInArrow(run, ENTRIES)
+    return entries.repartition("gram").sortWithinPartitions("gram", "n").mapInArrow(common.lean(run), ENTRIES)
 
 
 def _dealt(rows: DataFrame, key: str, sized: DataFrame, by: str) -> DataFrame:
@@ -543,7 +543,7 @@ def met_by_sketch(entries: DataFrame, sketches: DataFrame, rule: Rule) -> DataFr
                 yield from table.select(names).filter(pa.array(found)).combine_chunks().to_batches()
 
     dealt = _dealt(told, "gram", sized, "node").repartition("gram", "p", "q").sortWithinPartitions("gram", "p", "q", "n")
-    return dealt.mapInArrow(run, ENTRIES).distinct()
+    return dealt.mapInArrow(common.lean(run), ENTRIES).distinct()
 
 
 def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
@@ -584,7 +584,7 @@ def exact_links(members: DataFrame, texts: DataFrame, rule: Rule) -> DataFrame:
 
     sent = members.join(texts, (F.col("node") == F.col("w_doc")) & (F.col("tag") == F.col("w_tag"))).drop("w_doc", "w_tag")
     dealt = sent.repartition("grp", "p", "q").sortWithinPartitions("grp", "p", "q", "node")
-    return dealt.mapInArrow(run, "a long, b long")
+    return dealt.mapInArrow(common.lean(run), "a long, b long")
 
 
 def tagged_texts(docs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
@@ -596,7 +596,7 @@ def tagged_texts(docs: DataFrame, nodes: DataFrame, rule: Rule) -> DataFrame:
             tags = tag_of(_signatures(*shingle_sets(part["text"], rule.words))[0])
             yield pa.RecordBatch.from_arrays([part["doc_id"].cast(pa.int64()), pa.array(tags), part["text"]], ["w_doc", "w_tag", "text"])
 
-    return _hashed(docs, "text").mapInArrow(run, "w_doc long, w_tag int, text string")
+    return _hashed(docs, "text").mapInArrow(common.lean(run), "w_doc long, w_tag int, text string")
 
 
 def heavy_links(docs: DataFrame, sets: DataFrame, nodes: DataFrame, rule: Rule, frequent: np.ndarray, least: int, repeated: bool = True) -> DataFrame:
@@ -627,7 +627,7 @@ def link_components(docs: DataFrame, rule: Rule = Rule()) -> DataFrame:  # noqa:
     repeated = not sets.groupBy("doc_id").count().where("doc_id is not null and count > 1").isEmpty()
     seen = Observation("lists")
     among = _Among(named)
-    prefixes = _hashed(sets, "prefix").mapInArrow(lambda batches: (among.rows(b) for b in batches), "doc_id long, prefix array<long>")
+    prefixes = _hashed(sets, "prefix").mapInArrow(common.lean(lambda batches: (among.rows(b) for b in batches)), "doc_id long, prefix array<long>")
     grams = prefixes.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("held"))
     often = common.materialise(grams.observe(seen, F.sum(F.when(F.col("held") < FREQUENT, F.col("held"))).alias("entries"), F.sum(F.when(F.col("held") < FREQUENT, F.col("held") * F.col("held"))).alias("squares")).where(F.col("held") >= FREQUENT), "frequent")
     frequent = np.sort(np.array([r.gram for r in often.orderBy(F.col("held").desc(), "gram").limit(FREQUENT_MOST).collect()], dtype=np.int64).view(np.uint64))

@@ -215,6 +215,7 @@ def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int = 1) -> DataFrame
         key = (SparkFiles.get(name), end_id)
         if key not in _tokens:
             _tokens[key] = Tokens(*key)
+            common.give_back()  # the tokenizer's file, as it was read
         tokens, row = _tokens[key], TaskContext.get().partitionId() << 36
         size = tokens.kind.itemsize
         for batch in batches:
@@ -229,7 +230,7 @@ def tokenise(docs: DataFrame, tokenizer_path: str, end_id: int = 1) -> DataFrame
                 row += len(ids)
 
     source = F.col("source") if "source" in docs.columns else F.lit(None).cast("string")
-    return docs.select("doc_id", "text", source.alias("source")).mapInArrow(run, "doc_id long, source string, row long, n long, ids binary")
+    return docs.select("doc_id", "text", source.alias("source")).mapInArrow(common.lean(run), "doc_id long, source string, row long, n long, ids binary")
 
 
 class RoundRobin:

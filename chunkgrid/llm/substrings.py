@@ -90,7 +90,7 @@ def _repeated_bitmap(keyed: DataFrame, window: int, piece: int) -> np.ndarray:
             if found:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64), pa.int64())], ["v"])
 
-    twice = keyed.select("text").mapInArrow(run, "v long").groupBy("v").agg(F.count("*").alias("n")).where("n > 1")
+    twice = keyed.select("text").mapInArrow(common.lean(run), "v long").groupBy("v").agg(F.count("*").alias("n")).where("n > 1")
     return common.bitmap_of(twice, "v", BITS)
 
 
@@ -143,7 +143,7 @@ def _packed(keyed: DataFrame, bitmap: np.ndarray, window: int, piece: int, held:
                     strings = {}
         yield from known(strings)
 
-    return keyed.mapInArrow(run, STRINGS)
+    return keyed.mapInArrow(common.lean(run), STRINGS)
 
 
 BUCKETS = "bucket array<long>, h1 long, h2 long, packed string, copies long, shift int"
@@ -229,7 +229,7 @@ def _split(rows: DataFrame, window: int, piece: int, level: int) -> DataFrame:
                 kinds = [pa.list_(pa.int64()), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int32()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), kinds, strict=True)], batch.schema.names)
 
-    return rows.mapInArrow(run, BUCKETS)
+    return rows.mapInArrow(common.lean(run), BUCKETS)
 
 
 def repeated_spans(docs: DataFrame, window: int = WINDOW, piece: int = PIECE) -> DataFrame:
@@ -246,7 +246,7 @@ def repeated_spans(docs: DataFrame, window: int = WINDOW, piece: int = PIECE) ->
         sized = level_rows.withColumn("held", F.count("*").over(Window.partitionBy("deal")))
         full = F.col("held") > (BUCKET if level < LEVELS else (1 << 62))  # always of held: else its window is pruned, and the order with it
         # the window leaves each partition in the order of its buckets
-        counted = sized.withColumn("full", full).drop("held").mapInArrow(_count_buckets(window), BUCKETS + ", mask long")
+        counted = sized.withColumn("full", full).drop("held").mapInArrow(common.lean(_count_buckets(window)), BUCKETS + ", mask long")
         counted = common.materialise(counted, f"buckets-{level}")
         masks.append(counted.where("mask is not null").select("h1", "h2", "mask"))
         left = counted.where("mask is null").drop("mask")
@@ -308,7 +308,7 @@ def removed(docs: DataFrame, window: int = WINDOW, piece: int = PIECE, digest: b
                 yield pa.RecordBatch.from_arrays([*[part[c] for c in kept], pa.array(n_words, pa.int64()), pa.array(n_removed, pa.int64()), pa.array(rests, pa.string())], [*kept, *told])
 
     schema = StructType([*docs.select(*kept).schema.fields, StructField("n_words", LongType()), StructField("n_removed", LongType()), StructField(last, StringType())])
-    return joined.select(*dict.fromkeys([*kept, "text", "_spans"])).mapInArrow(run, schema)
+    return joined.select(*dict.fromkeys([*kept, "text", "_spans"])).mapInArrow(common.lean(run), schema)
 
 
 def op7_super_kmers(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -47,6 +47,7 @@ ZERO_WIDTH = "​‌‍⁠﻿­"
 #: a word, written with a star, has this many letters or more.
 SUPPORT, LEAST_ODDS, LEAST_PREFIX = 5, 2.5, 5
 HELD_ENTRIES = 500_000  #: counts that a task holds before it hands them on
+SLICE = 512  #: texts that a task takes up at once
 
 _LEET = str.maketrans(SUBSTITUTES)
 _LEET_L = str.maketrans(SUBSTITUTES | {"1": "l", "!": "l"})
@@ -165,7 +166,7 @@ def hits_of(rows: DataFrame, terms: dict[str, float]) -> DataFrame:
                 ["doc_id", "toxic", "hits", "n_words"],
             )
 
-    return rows.select("doc_id", "toxic", "text").mapInArrow(run, "doc_id long, toxic int, hits array<string>, n_words long")
+    return rows.select("doc_id", "toxic", "text").mapInArrow(common.lean(run, SLICE), "doc_id long, toxic int, hits array<string>, n_words long")
 
 
 def entries_of(plain: str) -> set[str]:
@@ -200,7 +201,7 @@ def learned(rows: DataFrame) -> dict[str, float]:
                     yield handed()
         yield handed()
 
-    counts = rows.select("toxic", "text").mapInArrow(run, "entry string, pos long, neg long").groupBy("entry").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
+    counts = rows.select("toxic", "text").mapInArrow(common.lean(run, SLICE), "entry string, pos long, neg long").groupBy("entry").agg(F.sum("pos").alias("pos"), F.sum("neg").alias("neg"))
     held = common.materialise(counts.where(f"entry = '' or pos >= {SUPPORT}"), "terms")
     texts = held.where("entry = ''").first()
     if texts is None:
@@ -310,7 +311,7 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
     needed = docs.select(*dict.fromkeys([*kept, "text"]))
     fields = [f for f in docs.select(*kept).schema.fields]
     schema = StructType([*fields, StructField("n_words", LongType()), StructField("n_hits", LongType()), StructField("score", DoubleType())])
-    return needed.mapInArrow(run, schema)
+    return needed.mapInArrow(common.lean(run, SLICE), schema)
 
 
 def held_out() -> F.Column:
