@@ -166,3 +166,12 @@ def test_access_follows_mode_and_number():
         for some in (np.array([5, 700, 2999]), np.arange(0, 3000, 2)):
             assert (chunk.values_at(row, off[some]) == values[some]).all()
     assert bitmask.words_touched("milestone", 64 * 65) == 1
+
+
+def test_many_runs_of_chunks(spark):
+    """A box that leaves out most of one dimension is many runs; the predicate must not be as deep as they are many."""
+    ids = spark.range(5000).withColumnRenamed("id", "chunk_id")
+    for count in (1, 2, 7, 999, 1000):
+        runs = [(5 * k, 5 * k + (k % 2)) for k in range(count)]
+        got = [r.chunk_id for r in ids.where(mapper.in_runs(F.col("chunk_id"), runs)).orderBy("chunk_id").collect()]
+        assert got == [c for a, b in runs for c in range(a, b + 1)]
