@@ -124,3 +124,22 @@ def test_library_baseline_after_tags_and_observations(spark):
     (row,) = QUERIES["base_ml_logreg"](own, SF).collect()
     assert row.n_test == own.read.parquet(f"{SF}/documents.parquet").where("doc_id % 5 = 0").count()
     assert row.n_correct > 0.9 * row.n_test
+
+
+def test_masks_are_not_broadcast(spark):
+    """Spark takes a list of words for one word: it would send gigabytes of masks to the driver and every task."""
+    from chunkgrid.workloads import QUERIES
+
+    own = spark.newSession()
+    own.conf.set("spark.sql.autoBroadcastJoinThreshold", "100m")
+    for name in ("mask_and", "mask_andnot"):
+        assert "Broadcast" not in QUERIES[name](own, SF)._jdf.queryExecution().executedPlan().toString(), name
+        test_against_sql(spark, name)
+
+
+def test_library_product_without_pickling(spark):
+    from chunkgrid.workloads import QUERIES
+
+    test_against_sql(spark, "lib_matmul")
+    lines = QUERIES["lib_matmul"](spark, SF)._jdf.queryExecution().toRdd().toDebugString()
+    assert "PythonRDD" not in lines
