@@ -175,3 +175,22 @@ def test_many_runs_of_chunks(spark):
         runs = [(5 * k, 5 * k + (k % 2)) for k in range(count)]
         got = [r.chunk_id for r in ids.where(mapper.in_runs(F.col("chunk_id"), runs)).orderBy("chunk_id").collect()]
         assert got == [c for a, b in runs for c in range(a, b + 1)]
+
+
+@pytest.mark.parametrize("dense", [False, True])
+@pytest.mark.parametrize("kind", ["long", "double"])
+def test_gram_by_pieces(spark, monkeypatch, dense, kind):
+    """Large results are summed where they are made: no exchange stands above the products, and every sum is right."""
+    monkeypatch.setattr(blocks, "TILE", 8)
+    rng = np.random.default_rng(5)
+    m = rng.integers(-9, 10, (23, 45)) * (1 if dense else rng.random((23, 45)) < 0.15)
+    m[:, 20:30] = 0
+    rows = [(int(i), int(j), m[i, j].item() if kind == "long" else float(m[i, j])) for i, j in zip(*np.nonzero(m), strict=True)]
+    a = blocks.Matrix.of(spark.createDataFrame(rows, f"row long, col long, v {kind}").repartition(3), 23, 45, 4)
+    g = m.T @ m
+    told = sorted((int(i), int(j), float(g[i, j])) for i, j in zip(*np.nonzero(g), strict=True))
+    out = a.gram()
+    assert sorted((r.row, r.col, float(r.v)) for r in out.collect()) == told
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert "HashAggregate" not in plan.split("MapInArrow")[0]
+    assert sorted((r.row, r.col, float(r.v)) for r in a.gram(local=False).collect()) == told
