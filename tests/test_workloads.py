@@ -143,3 +143,14 @@ def test_library_product_without_pickling(spark):
     test_against_sql(spark, "lib_matmul")
     lines = QUERIES["lib_matmul"](spark, SF)._jdf.queryExecution().toRdd().toDebugString()
     assert "PythonRDD" not in lines
+
+
+def test_gram_stores_row_blocks_alone(spark):
+    from chunkgrid.workloads import QUERIES
+
+    own = spark.newSession()
+    own.conf.set("spark.sql.shuffle.partitions", "3")
+    QUERIES["mtm_m_follow"](own, SF)
+    names = [t.name for t in own.catalog.listTables() if t.name.startswith("cg_m_follow_by") and t.name.endswith("_3")]
+    assert [n.split("_")[4] for n in names] == ["row"]
+    test_against_sql(own, "mtm_m_follow")
